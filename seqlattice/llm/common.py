@@ -56,17 +56,8 @@ def words_of(text) -> list[bytes]:
     return text.encode().split() if isinstance(text, str) and text else []
 
 
-class _WordHashes(dict):
-    def __missing__(self, word):
-        if len(self) > 400_000:
-            self.clear()
-        value = self[word] = xxhash.xxh64_intdigest(word)
-        return value
-
-
 def word_hashes(words: list[bytes]) -> np.ndarray:
-    table = worker_cache("word_hashes", _WordHashes)
-    return np.fromiter(map(table.__getitem__, words), np.uint64, len(words))
+    return np.fromiter(map(xxhash.xxh64_intdigest, words), np.uint64, len(words))
 
 
 U = np.uint64
