@@ -84,22 +84,31 @@ def search(vectors: DataFrame, queries: Column, k: int = 20, confidence: float =
         begin = np.cumsum(sizes) - sizes
         codes, q_ids, q = OneBitCodes(distinct), right["vec_id"].to_numpy(np.int64), np.stack(right["embedding"].to_numpy())
         kept = np.minimum(sizes, k + 1)  # copies tie, so at most k + 1 of them can matter
-        out = []
+        out, found = [], 0
         for i in range(0, len(q), 256):
             est, err = codes.estimate(q[i : i + 256], confidence)
-            low, high = est - err, est + err
-            for j in range(low.shape[1]):
-                by = np.argsort(-low[:, j], kind="stable")[: k + 1]
-                enough = by[np.searchsorted(np.cumsum(kept[by]), k + 1).clip(max=len(by) - 1)] if kept[by].sum() > k else None
-                near = np.flatnonzero(high[:, j] >= low[enough, j]) if enough is not None else np.arange(len(distinct))
-                score = exact_products(distinct[near], q[i + j])
+            high = est + err
+            for j in range(est.shape[1]):
+                ask, near = q[i + j], np.arange(len(distinct))
+                if len(distinct) > 2 * (k + 1):
+                    best = np.argpartition(est[:, j], -2 * (k + 1))[-2 * (k + 1) :]
+                    reached = np.partition(distinct[best] @ ask, -(k + 1))[-(k + 1)]
+                    near = np.flatnonzero(high[:, j] >= reached)
+                    rough = distinct[near] @ ask
+                    if len(near) > k + 1:
+                        least = np.partition(rough, -(k + 1))[-(k + 1)]
+                        near = near[rough >= least - 1e-9 * (1 + np.abs(rough).max())]
+                score = exact_products(distinct[near], ask)
                 rows = np.concatenate([members[begin[g] : begin[g] + kept[g]] for g in near])
                 score, mine = np.repeat(score, kept[near]), ids[rows]
                 ok = mine != q_ids[i + j]
                 score, mine = score[ok], mine[ok]
                 top = np.lexsort((mine, -score))[:k]
-                out.append(pd.DataFrame({"query_id": np.full(len(top), q_ids[i + j]), "vec_id": mine[top], "score": score[top]}))
-        return pd.concat(out) if out else empty
+                found += len(top)
+                out.append((np.full(len(top), q_ids[i + j]), mine[top], score[top]))
+        if not found:
+            return empty
+        return pd.DataFrame(dict(zip(("query_id", "vec_id", "score"), map(np.concatenate, zip(*out)))))
 
     keys = ("dim", "block", "q_block")
     near = data.groupBy(*keys).cogroup(asked.groupBy(*keys)).applyInPandas(nearest, "query_id long, vec_id long, score double")
