@@ -25,11 +25,12 @@ WORD = re.compile(r"[^\W\d_]+")
 _RANGES = ((0x0, "Latin"), (0x370, "Greek"), (0x400, "Cyrillic"), (0x530, "Armenian"), (0x590, "Hebrew"), (0x600, "Arabic"), (0x780, "Other"), (0x900, "Devanagari"), (0x980, "Indic"), (0xE00, "Thai"), (0xE80, "Other"), (0x10A0, "Georgian"), (0x1100, "Hangul"), (0x1200, "Other"), (0x1E00, "Latin"), (0x1F00, "Greek"), (0x2000, "Other"), (0x3040, "Kana"), (0x3100, "Other"), (0x3400, "Han"), (0xA000, "Other"), (0xAC00, "Hangul"), (0xD7B0, "Other"), (0xF900, "Han"), (0xFB00, "Latin"), (0xFB13, "Other"), (0xFF21, "Latin"), (0xFF66, "Kana"), (0xFFA0, "Other"), (0x20000, "Han"))
 _STARTS = [a for a, _ in _RANGES]
 SCRIPTS = sorted({s for _, s in _RANGES})
+_SCRIPT_AT = [SCRIPTS.index(s) for _, s in _RANGES]
 _BITS = 15
 
 
 def script_of(word: str) -> int:
-    return SCRIPTS.index(_RANGES[bisect_right(_STARTS, ord(word[0])) - 1][1])
+    return _SCRIPT_AT[bisect_right(_STARTS, ord(word[0])) - 1]
 
 
 def grams(word: str) -> list[int]:
@@ -44,11 +45,14 @@ class LanguageModel:
         self.langs = langs
         gram, script = counts[:, : 1 << _BITS].astype(float), counts[:, 1 << _BITS :].astype(float)
         self.logp = np.log((gram + 0.5) / (gram.sum(1, keepdims=True) + 0.5 * gram.shape[1])) if len(langs) else gram
+        self.by_gram = np.ascontiguousarray(self.logp.T)
         self.uses = script >= 0.01 * np.maximum(script.sum(1, keepdims=True), 1)
 
     def word(self, word: str) -> np.ndarray:
-        score = self.logp[:, grams(word)].sum(1)
+        score = self.by_gram[grams(word)].sum(0)
         allowed = self.uses[:, script_of(word)]
+        if allowed.all():
+            return score
         return np.where(allowed, score, score.min() - 100.0) if allowed.any() else np.zeros(len(self.langs))
 
 
@@ -140,7 +144,7 @@ def spans_of(text: str, model: LanguageModel, penalty: float = 12.0) -> list[tup
     return out
 
 
-def labeller(docs: DataFrame, model: LanguageModel, penalty: float = 12.0, cache_words: int = 300_000):
+def labeller(docs: DataFrame, model: LanguageModel, penalty: float = 12.0, cache_words: int = 600_000):
     """A column function: text to struct(lang_pred, score)."""
     shared = docs.sparkSession.sparkContext.broadcast((model.langs, model.logp, model.uses))
 
@@ -149,7 +153,7 @@ def labeller(docs: DataFrame, model: LanguageModel, penalty: float = 12.0, cache
 
         def make():
             m = LanguageModel.__new__(LanguageModel)
-            m.langs, m.logp, m.uses = langs, logp, uses
+            m.langs, m.by_gram, m.uses = langs, np.ascontiguousarray(logp.T), uses
             return _Scores(m)
 
         scores = worker_cache(("languages", zlib.crc32(logp.tobytes()), repr(langs)), make)
