@@ -9,8 +9,8 @@ no sum of piece scores reproduces; there a piece may follow another exactly if t
 standing alone, would be merged into just these two, so an arc weighs nothing or infinity
 and one path of finite weight is left: the model's own segmentation.
 
-No piece holds the mark after another character, so texts fall apart in front of marks and
-each chunk is composed once per worker and kept in a bounded cache.
+Texts fall apart between characters that no piece holds side by side, marks always, so each
+chunk is composed once per worker and kept in a bounded cache.
 """
 
 from __future__ import annotations
@@ -21,6 +21,7 @@ import re
 import struct
 from array import array
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -31,6 +32,9 @@ MARK = "▁"
 #: Piece types and fields of the model format; fixed values.
 _NORMAL, _UNKNOWN, _CONTROL, _USER, _UNUSED, _BYTE = 1, 2, 3, 4, 5, 6
 _PIECES, _TRAINER, _NORMALISER = 1, 2, 3
+_NONE: dict = {}
+#: Tropical weight of a character that no piece covers.
+_NO_PIECE = 1e6
 
 
 def _fields(data: bytes):
@@ -63,10 +67,28 @@ def _fields(data: bytes):
             at += size
 
 
+class _Paths(dict):
+    """Packed ids by chunk, in two generations: what is still asked for outlives the turn."""
+
+    def __init__(self, transducer, most: int):
+        self.transducer, self.most, self.old = transducer, most, {}
+
+    def __missing__(self, chunk: str) -> bytes:
+        if len(self) >= self.most:
+            self.old = dict(self)
+            self.clear()
+        got = self.old.get(chunk)
+        if got is None:
+            parts = self.transducer.parts(chunk)
+            got = self.transducer.compose(chunk) if len(parts) == 1 else b"".join(map(self.__getitem__, parts))
+        self[chunk] = got
+        return got
+
+
 class PieceTransducer:
     """Normaliser, pieces and byte fallback of a model file, and shortest paths through them."""
 
-    def __init__(self, model: bytes, cache_size: int = 300_000):
+    def __init__(self, model: bytes, cache_size: int = 400_000):
         self.ids: dict[str, int] = {}
         self.scores: dict[str, float] = {}
         self.byte_ids, self.spelled = [-1] * 256, []
@@ -91,10 +113,13 @@ class PieceTransducer:
                 self.prefix_mark, self.squeeze = bool(part.get(3, 1)), bool(part.get(4, 1))
         if any(MARK in p.lstrip(MARK) for p in self.ids):
             raise ValueError("a piece holds the mark after another character")
-        self.prefixes = {p[:i] for p in self.ids for i in range(1, len(p) + 1)}
-        self.follows: dict[tuple[str, str], bool] = {}
-        self.paths: dict[str, bytes] = {}
-        self.cache_size = cache_size
+        self.arcs = {p[:i]: False for p in self.ids for i in range(1, len(p) + 1)} | dict.fromkeys(self.ids, True)
+        self.chunks = re.compile(f"{MARK}*[^{MARK}]+|{MARK}+").findall
+        self.joined = {p[i : i + 2] for p in self.ids for i in range(len(p) - 1)}
+        self.longest = max(map(len, self.ids), default=1)
+        self.follows: dict[str, dict[str, bool]] = {}
+        self.n_follows = 0
+        self.paths = _Paths(self, cache_size)
 
     def normalise(self, text: str) -> str:
         if self.squeeze:
@@ -115,33 +140,32 @@ class PieceTransducer:
                 return parts
             parts[at : at + 2] = [parts[at] + parts[at + 1]]
 
-    def _arc(self, last: str, piece: str) -> float:
-        """Tropical weight of reading piece after last."""
-        if self.unigram:
-            return -self.scores[piece] if piece in self.scores else 1e6
-        key = (last, piece)
-        ok = self.follows.get(key)
-        if ok is None:
-            if len(self.follows) > 2_000_000:
-                self.follows.clear()
-            ok = self.follows[key] = self.merged(last + piece) == ([last, piece] if last else [piece])
-        return 0.0 if ok else math.inf
+    def _may_follow(self, last: str, piece: str) -> bool:
+        """Are last and piece, standing alone, merged into just these two?"""
+        self.n_follows += 1
+        if self.n_follows > 2_000_000:
+            self.follows.clear()
+            self.n_follows = 0
+        ok = self.merged(last + piece) == ([last, piece] if last else [piece])
+        self.follows.setdefault(last, {})[piece] = ok
+        return ok
 
     def shortest_path(self, chunk: str) -> list[str]:
         """Pieces on the path of least weight; characters that no piece covers stand alone."""
-        n, ids, prefixes, arc = len(chunk), self.ids, self.prefixes, self._arc
-        weight: list[float] = [0.0] + [math.inf] * n
-        last: list[str] = [""] * (n + 1)
+        return self._least_sum(chunk) if self.unigram else self._only_finite(chunk)
+
+    def _least_sum(self, chunk: str) -> list[str]:
+        n, arcs = len(chunk), self.arcs
+        last: list = [None] * (n + 1)
+        weight = [0.0] + [math.inf] * n
         for i in range(n):
-            if weight[i] == math.inf:
-                continue
-            before, w = last[i], weight[i]
             for j in range(i + 1, n + 1):
                 piece = chunk[i:j]
-                if j > i + 1 and piece not in prefixes:
+                whole = arcs.get(piece)
+                if whole is None and j > i + 1:
                     break
-                if piece in ids or j == i + 1:
-                    total = w + arc(before, piece)
+                if whole or j == i + 1:
+                    total = weight[i] + (-self.scores[piece] if whole else _NO_PIECE)
                     if total < weight[j]:
                         weight[j], last[j] = total, piece
         out, at = [], n
@@ -150,25 +174,52 @@ class PieceTransducer:
             at -= len(last[at])
         return out[::-1]
 
-    def chunk_ids(self, chunk: str) -> bytes:
-        got = self.paths.get(chunk)
-        if got is None:
-            if len(self.paths) > self.cache_size:
-                self.paths.clear()
-            ids = array("i")
-            for piece in self.shortest_path(chunk):
-                if piece in self.ids:
-                    ids.append(self.ids[piece])
-                elif min(self.byte_ids) < 0:
-                    ids.append(self.unknown)
-                else:
-                    ids.extend(self.byte_ids[b] for b in piece.encode())
-            got = self.paths[chunk] = ids.tobytes()
-        return got
+    def _only_finite(self, chunk: str) -> list[str]:
+        """Weights are nothing or infinity. Each place is reached by one finite path at most, so
+        longest arcs are tried first and a place that leads nowhere is left for good."""
+        n, ids, most = len(chunk), self.ids, self.longest
+        path: list[str] = []
+        dead = bytearray(n + 1)
+        at, before, end = 0, "", min(n, most)
+        while at < n:
+            row = self.follows.get(before, _NONE)
+            for j in range(end, at, -1):
+                piece = chunk[at:j]
+                if (piece in ids or j == at + 1) and not dead[j]:
+                    ok = row.get(piece)
+                    if ok or (ok is None and self._may_follow(before, piece)):
+                        path.append(piece)
+                        at, before, end = j, piece, min(n, j + most)
+                        break
+            else:
+                dead[at] = 1
+                piece = path.pop()
+                end = at - 1
+                at -= len(piece)
+                before = path[-1] if path else ""
+        return path
+
+    def parts(self, chunk: str) -> list[str]:
+        """The chunk, cut where no piece can reach across."""
+        joined = self.joined
+        cuts = [i for i in range(1, len(chunk)) if chunk[i - 1 : i + 1] not in joined]
+        return [chunk[i:j] for i, j in zip([0, *cuts], [*cuts, len(chunk)])] if cuts else [chunk]
+
+    def compose(self, chunk: str) -> bytes:
+        """Ids of the chunk's shortest path, byte fallback applied, as packed 32-bit integers."""
+        ids = array("i")
+        for piece in self.shortest_path(chunk):
+            if piece in self.ids:
+                ids.append(self.ids[piece])
+            elif min(self.byte_ids) < 0:
+                ids.append(self.unknown)
+            else:
+                ids.extend([self.byte_ids[b] for b in piece.encode()])
+        return ids.tobytes()
 
     def encode(self, text: str) -> bytes:
         """Piece ids as packed 32-bit integers."""
-        return b"".join(map(self.chunk_ids, _CHUNK.findall(self.normalise(text))))
+        return b"".join(map(self.paths.__getitem__, self.chunks(self.normalise(text))))
 
     def decode(self, ids: bytes) -> str:
         """The inverted transducers: pieces to text, bytes to characters, no mark in front."""
@@ -178,9 +229,6 @@ class PieceTransducer:
         return data.decode(errors="replace")
 
 
-_CHUNK = re.compile(f"{MARK}*[^{MARK}]+|{MARK}+")
-
-
 def encode_documents(docs: DataFrame, model_file: str, with_ids: bool = False) -> DataFrame:
     """doc_id, n_pieces, n_byte_pieces, ids_sha256, round_trip (and ids, decoded); a row per row.
 
@@ -193,8 +241,8 @@ def encode_documents(docs: DataFrame, model_file: str, with_ids: bool = False) -
     def run(batches):
         data = shared.value
         t = worker_cache(("pieces", hashlib.md5(data).digest()), lambda: PieceTransducer(data))
-        is_byte = {b for b in t.byte_ids if b >= 0}
-        low, high = (min(is_byte), max(is_byte)) if is_byte else (0, -1)
+        is_byte = np.zeros(len(t.spelled), bool)
+        is_byte[[b for b in t.byte_ids if b >= 0]] = True
         for pdf in batches:
             rows = []
             for text in pdf["text"]:
@@ -203,9 +251,8 @@ def encode_documents(docs: DataFrame, model_file: str, with_ids: bool = False) -
                 back = t.decode(ids)
                 whole = t.normalise(text).replace(MARK, " ")
                 whole = whole[1:] if t.prefix_mark and whole[:1] == " " else whole
-                view = memoryview(ids).cast("i")
-                n_bytes = sum(1 for x in view if low <= x <= high and x in is_byte)
-                rows.append((len(view), n_bytes, hashlib.sha256(ids).hexdigest(), back == whole, *[list(view), back] * with_ids))
+                view = np.frombuffer(ids, np.int32)
+                rows.append((len(view), int(is_byte[view].sum()), hashlib.sha256(ids).hexdigest(), back == whole, *[view.tolist(), back] * with_ids))
             out = pd.DataFrame(rows, columns=["n_pieces", "n_byte_pieces", "ids_sha256", "round_trip"] + ["ids", "decoded"] * with_ids)
             out.insert(0, "doc_id", pdf["doc_id"].astype("Int64").to_numpy(dtype=object, na_value=None))
             yield out.astype({"doc_id": "Int64"})
