@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import WS
+from .common import WS, checkpoint
 
 AXES = ("source", "lang", "topic")
 OTHER = "(other)"
@@ -80,7 +80,7 @@ def fit_mix(docs: DataFrame, targets: dict[str, dict[str, float]] | None = None,
     most most_values + 1 values an axis reach the driver. keep: share of tokens wanted; a cell
     that would need more than all its documents gives all, the others fill in.
     """
-    d = _labels(docs, topic).drop("text")
+    d = checkpoint(_labels(docs, topic).groupBy(*AXES).agg(F.sum("n_words").alias("n_words")))
     named: dict[str, list[str]] = {}
     for axis in AXES:
         fixed = (targets or {}).get(axis)
