@@ -16,7 +16,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import checkpoint, tokens_lower
+from .common import checkpoint, shuffle_parts, tokens_lower
 
 RADIUS = 4
 _SMALL = 1024
@@ -147,7 +147,7 @@ def components(edges: DataFrame, most: int = 60) -> DataFrame:
     return e.select(F.col("u").alias("node"), F.col("v").alias("root"))
 
 
-def near_duplicates(docs: DataFrame, width: int = 4, radius: int = RADIUS, sample_rows: int = 20_000, shard_rows: int = 8192) -> DataFrame:
+def near_duplicates(docs: DataFrame, width: int = 4, radius: int = RADIUS, sample_rows: int = 20_000, shard_rows: int = 2048) -> DataFrame:
     """doc_id, fingerprint, component_id; a row per row of docs.
 
     Fingerprints that differ in at most radius bits are linked, all of them (no band or bucket
@@ -174,7 +174,9 @@ def near_duplicates(docs: DataFrame, width: int = 4, radius: int = RADIUS, sampl
         linked = np.flatnonzero(root != np.arange(len(points)))
         return pd.DataFrame({"u": points[linked].view(np.int64), "v": points[root[linked]].view(np.int64)})
 
-    edges = classes.select("fp").mapInPandas(deal, "leaf int, fp long").groupBy("leaf").applyInPandas(link, "u long, v long")
+    tasks = max(shuffle_parts(docs.sparkSession), n // (4 * shard_rows))
+    dealt = classes.select("fp").mapInPandas(deal, "leaf int, fp long").repartition(tasks, "leaf")
+    edges = dealt.groupBy("leaf").applyInPandas(link, "u long, v long")
     roots = components(edges)
     least = classes.join(roots, classes.fp == roots.node, "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
     smallest = least.groupBy("root").agg(F.min("least").alias("component_id"))
