@@ -46,7 +46,7 @@ MINING = {
     "mine_prune_class": ("user_weeks", w.user_weeks, 0.1, 5, {"prune": "class"}),
     "mine_prune_full": ("user_weeks", w.user_weeks, 0.1, 5, {"prune": "full"}),
     "mine_prune_class_local": ("user_weeks", w.user_weeks, 0.1, 5, {"search": "dfs", "prune": "class"}),
-    "mine_low_support": ("purchases", w.purchases, 0.01, 3, {}),
+    "mine_low_support": ("purchases", w.purchases, 0.02, 3, {}),
     "mine_small_alphabet": ("purchases_type", lambda s, d: w.purchases(s, d, "p_type"), 0.9, 4, {}),
     "mine_large_alphabet": ("purchases_part", lambda s, d: w.purchases(s, d, "l_partkey"), 30, 3, {}),
     "mine_segment": ("purchases_building", lambda s, d: w.purchases(s, d, "p_type", "BUILDING"), 0.8, 3, {}),
@@ -56,7 +56,7 @@ MINING = {
     "mine_windows": ("windows_10", lambda s, d: w.windows(s, d, 10), 0.3, 4, {}),
     "mine_plans": ("order_plans", w.order_plans, 0.3, 3, {}),
     "mine_plans_bad": ("plans_bad", lambda s, d: w.order_plans(s, d).join(w.plan_labels(s, d).where("is_bad").select(F.col("sid").cast("long").alias("sid")), "sid", "left_semi"), 0.3, 3, {}),
-    "mine_documents": ("document_lines", w.document_lines, 0.6, 3, {}),
+    "mine_documents": ("document_lines", w.document_lines, 0.4, 3, {}),
     "mine_documents_good": ("documents_good", lambda s, d: w.documents_of(s, d, False), 0.6, 3, {}),
     "mine_conversations": ("conversations", w.conversations, 0.5, 2, {}),
     "mine_page_tags": ("page_tags", w.page_tags, 0.99, 2, {}),
@@ -92,6 +92,15 @@ def _selection(step):
     return run
 
 
+def _labelled_documents(s, d):
+    return interest.mine_labelled(w.document_lines(s, d), w.document_labels(s, d), 0.15, max_k=2)
+
+
+def _selected_documents(s, d):
+    found, n = _labelled_documents(s, d)
+    return _shown(interest.select_predictive(found, n)[0])
+
+
 def _counts(s, d):
     found, n = _labelled(s, d)
     return interest.select_predictive(found, n)[1]
@@ -183,6 +192,8 @@ OPERATORS = {
     "prune_redundant": (_selection(2), "LAB s2"),
     "prune_dominated": (_selection(3), "LAB s3"),
     "selection_counts": (_counts, "LAB counts"),
+    "labelled_documents": (lambda s, d: _shown(_labelled_documents(s, d)[0]), "DOC lab"),
+    "selected_documents": (_selected_documents, "DOC s3"),
     "monitor_alarms": (_alarms, ALARMS_SQL + " SELECT sid, pattern, epoch_us(eid) AS eid FROM alarms"),
     "monitor_quality": (_quality, QUALITY_SQL),
     # what a user of the miner needs around it
@@ -215,12 +226,13 @@ def queries() -> dict:
 def oracle_sql() -> dict:
     found = {name: oracle.mine(spec[0], spec[2], spec[3]) for name, spec in MINING.items()}
     lab = oracle.labelled_cte("plans_bad", f"SELECT p.* FROM ({w.SQL['order_plans']}) p JOIN orders ON sid = o_orderkey WHERE o_orderstatus <> 'F'", 0.3, 3)
+    doc = oracle.labelled_cte("documents_bad", w.SQL["documents_good"], 0.15, 2)
     for name, (_, sql) in OPERATORS.items():
         if sql is None:
             continue
         if sql == "LAB counts":
             sql = lab + " SELECT 0 AS step, 'mined' AS name, count(*) AS patterns FROM lab UNION ALL SELECT 1, 'normative', count(*) FROM s1 UNION ALL SELECT 2, 'redundant', count(*) FROM s2 UNION ALL SELECT 3, 'dominated', count(*) FROM s3"
-        elif sql.startswith("LAB "):
-            sql = f"{lab} SELECT pattern, k, sup_bad, sup_good, round(confidence, 6) AS confidence FROM {sql[4:]}"
+        elif sql.startswith(("LAB ", "DOC ")):
+            sql = f"{lab if sql.startswith('LAB') else doc} SELECT pattern, k, sup_bad, sup_good, round(confidence, 6) AS confidence FROM {sql[4:]}"
         found[name] = sql
     return found
