@@ -117,7 +117,8 @@ def fit(docs: DataFrame, folds: int = 4, fold: int = 2, docs_per_lang: int = 150
                 words = WORD.findall(text)
                 np.add.at(into, np.fromiter((g for w in words for g in grams(w)), np.int64), 1)
                 np.add.at(into, np.fromiter(((1 << _BITS) + script_of(w) for w in words), np.int64), 1)
-        yield pd.DataFrame({"lang": list(sums), "counts": [c.tobytes() for c in sums.values()]}, columns=["lang", "counts"])
+        if sums:
+            yield pd.DataFrame({"lang": list(sums), "counts": [c.tobytes() for c in sums.values()]}, columns=["lang", "counts"])
 
     def merge(pdf):
         return pd.DataFrame({"lang": [pdf["lang"].iloc[0]], "counts": [sum(np.frombuffer(c, np.int64) for c in pdf["counts"]).tobytes()]})

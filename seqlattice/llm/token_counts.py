@@ -59,7 +59,8 @@ def frequent_pretokens(docs: DataFrame, fit_docs: int = 2000, table_size: int =
             for text in pdf["text"]:
                 seen.update(find(text or ""))
         top = seen.most_common(table_size)
-        yield pd.DataFrame({"word": [w for w, _ in top], "n": [c for _, c in top]})
+        if top:
+            yield pd.DataFrame({"word": [w for w, _ in top], "n": [c for _, c in top]})
 
     part = docs.select("text").where(F.rand(11) < min(1.0, fit_docs / max(1, n)))
     counted = part.mapInPandas(count, "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
@@ -110,6 +111,8 @@ def count_tokens(docs: DataFrame, tokenizer_json: str, limit: int = 1024, table:
             return sum(n for n in got if n is not None) + sum(map(rare.__getitem__, left))
 
         for pdf in batches:
+            if pdf.empty:
+                continue
             sizes, tokens = [], []
             for text in pdf["text"]:
                 text = text if isinstance(text, str) else ""

@@ -389,3 +389,10 @@ def test_oracle_sql_on_edges(spark, sf):
         want = con.execute(sql).fetchall()
         columns = [c[0] for c in con.description]
         assert Counter(map(tuple, got.select(*columns).collect())) == Counter(want), name
+
+
+def test_partitions_without_rows(edge):
+    sparse = edge.where("doc_id in (7, 8)").repartition(12)
+    assert langid.identify(sparse).count() == token_counts.count_tokens(sparse, tokenizer("byte_bpe_50k.json")).count() == 2
+    assert lm.score_documents(sparse).count() == substring_dedup.remove_repeated_windows(sparse).count() == simhash.near_duplicates(sparse).count() == 2
+    assert wfst.encode_documents(sparse, tokenizer("piece_bpe_32k.model")).count() == mixing.sample_probabilities(sparse).count() == 2
