@@ -8,6 +8,9 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..lattice import generators
+from ..model import Pattern
+
 
 def equality_eids(left: Column, right: Column) -> Column:
     """Times that both lists hold: the right item joins the left pattern's last event."""
@@ -85,3 +88,34 @@ def naive_temporal_join(left: DataFrame, right: DataFrame) -> DataFrame:
 def naive_event_join(left: DataFrame, right: DataFrame) -> DataFrame:
     both = left.select("sid", F.col("eids").alias("l")).join(right.select(F.col("sid").alias("s"), F.col("eid").alias("r")), (F.col("sid") == F.col("s")) & (F.element_at("l", -1) == F.col("r")))
     return both.select("sid", F.array_append("l", F.col("r")).alias("eids"))
+
+
+def idlist_of(pattern: Pattern, lists: dict[str, DataFrame]) -> DataFrame:
+    """(sid, eids) of a pattern from its items' lists alone, joined from left to right.
+
+    lists: item -> (sid, eids). An item is first placed after the events before it, then met with
+    the other items of its own event.
+    """
+    found = None
+    for event in pattern:
+        before = found
+        for i, item in enumerate(event):
+            own = lists[item].select("sid", "eids")
+            found = own if before is None and i == 0 else equality_join(found, own) if i else temporal_join(before, own)
+    return found
+
+
+def idlist_from_generators(pattern: Pattern, lists: dict[str, DataFrame], known: dict | None = None) -> DataFrame:
+    """(sid, eids) of a pattern from those of its two generators; shared ones are built once.
+
+    The generators lack the last and the last but one item; their lists hold the times of the
+    two last items, so one equality or temporal join is all that is left.
+    """
+    known = {} if known is None else known
+    if pattern not in known:
+        if sum(map(len, pattern)) == 1:
+            known[pattern] = lists[pattern[0][0]].select("sid", "eids")
+        else:
+            left, right = (idlist_from_generators(g, lists, known) for g in generators(pattern))
+            known[pattern] = equality_join(left, right) if len(pattern[-1]) > 1 else temporal_join(left, right)
+    return known[pattern]

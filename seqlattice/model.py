@@ -89,6 +89,11 @@ def validate_events(log: DataFrame, on_null: str = "drop") -> DataFrame:
     return out.na.drop()
 
 
+def checkpoint_home(spark) -> str:
+    """The shared folder of the cluster, or a temporary one where none is set."""
+    return spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or tempfile.mkdtemp(prefix="store-")
+
+
 def checkpoint(df: DataFrame) -> DataFrame:
     """Reliable checkpoint in the shared folder; a temporary one is set only where none is."""
     sc = df.sparkSession.sparkContext

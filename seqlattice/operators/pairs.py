@@ -52,14 +52,40 @@ def by_pairwise_lists(idlists: DataFrame, items: list[str], min_sup: int) -> Dat
 
 
 def build_store(idlists: DataFrame, lower_bound: int, path: str) -> None:
-    """Write the pairs of at least lower_bound sequences once, for later runs."""
-    by_extent(idlists, lower_bound).withColumn("lower_bound", F.lit(lower_bound)).write.mode("overwrite").partitionBy("relation").parquet(path)
+    """Write the items and pairs of at least lower_bound sequences once, for later runs.
+
+    Relation ONE holds items; one row of relation META counts all sequences and keeps the bound.
+    """
+    name = F.col("item")
+    ones = idlists.groupBy(name).agg(F.count("*").alias("support")).where(F.col("support") >= lower_bound)
+    meta = idlists.agg(F.lit(None).cast("string").alias("first"), F.lit(None).cast("string").alias("second"), F.lit("META").alias("relation"), F.count_distinct("sid").alias("support"))
+    rows = by_extent(idlists, lower_bound).unionByName(ones.select(name.alias("first"), name.alias("second"), F.lit("ONE").alias("relation"), "support")).unionByName(meta)
+    rows.withColumn("lower_bound", F.lit(lower_bound)).write.mode("overwrite").partitionBy("relation").parquet(path)
+
+
+def _read_store(spark, path: str, item_type: str = "string") -> DataFrame:
+    return spark.read.schema(f"first {item_type}, second {item_type}, support long, lower_bound int, relation string").parquet(path)
+
+
+def stored_sequences(spark, path: str) -> int:
+    """Number of sequences of the log that the store was built of."""
+    return _read_store(spark, path).where("relation = 'META'").first()["support"]
+
+
+def items_from_store(spark, path: str, min_sup: int) -> DataFrame:
+    """(item, support) of stored items of at least min_sup sequences."""
+    _check_bound(_read_store(spark, path), min_sup)
+    return _read_store(spark, path).where((F.col("relation") == "ONE") & (F.col("support") >= min_sup)).select(F.col("first").alias("item"), "support")
+
+
+def _check_bound(store: DataFrame, min_sup: int) -> None:
+    bound = store.where("relation = 'META'").first()["lower_bound"]
+    if min_sup < bound:
+        raise ValueError(f"the store holds pairs of at least {bound} sequences, {min_sup} were asked for")
 
 
 def from_store(spark, path: str, min_sup: int, item_type: str = "string") -> DataFrame:
     """Stored pairs of at least min_sup; a run below the store's bound is refused."""
-    store = spark.read.schema(f"first {item_type}, second {item_type}, support long, lower_bound int, relation string").parquet(path)
-    bound = store.agg(F.max("lower_bound")).first()[0]
-    if bound is not None and min_sup < bound:
-        raise ValueError(f"the store holds pairs of at least {bound} sequences, {min_sup} were asked for")
-    return store.where(F.col("support") >= min_sup).select("first", "second", "relation", "support")
+    store = _read_store(spark, path, item_type)
+    _check_bound(store, min_sup)
+    return store.where(F.col("relation").isin("SEQ", "SET") & (F.col("support") >= min_sup)).select("first", "second", "relation", "support")

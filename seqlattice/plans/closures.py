@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..model import checkpoint
+
 
 def events_of(pattern: Column) -> Column:
     return F.transform(F.split(pattern, " -> "), lambda e: F.split(e, r"(?<!\\) "))
@@ -33,3 +35,22 @@ def check_monotone(patterns: DataFrame) -> DataFrame:
     less = patterns.select(F.col("pattern").alias("longer"), F.col("support").alias("longer_support"), F.explode(immediate(F.col("pattern"))).alias("pattern"))
     both = less.join(patterns.select("pattern", "support"), "pattern", "left")
     return both.where(F.col("support").isNull() | (F.col("support") < F.col("longer_support")))
+
+
+def downward_closure(patterns: DataFrame) -> DataFrame:
+    """(pattern): the lattice that the patterns induce, all their subsequences and themselves.
+
+    One round drops one item from every pattern of the last round, each kept once.
+    """
+    level = checkpoint(patterns.select("pattern").distinct())
+    found = level
+    while not level.isEmpty():
+        level = checkpoint(level.select(F.explode(immediate(F.col("pattern"))).alias("pattern")).distinct())
+        found = found.unionAll(level)
+    return found.distinct()
+
+
+def covers(patterns: DataFrame) -> DataFrame:
+    """(lower, upper): pairs of the patterns where upper has one item more than its subsequence lower."""
+    above = patterns.select(F.col("pattern").alias("upper"), F.explode(immediate(F.col("pattern"))).alias("lower"))
+    return above.join(patterns.select(F.col("pattern").alias("lower")).distinct(), "lower", "left_semi").select("lower", "upper").distinct()

@@ -45,18 +45,24 @@ def mine_sequences(
 ) -> DataFrame:
     """PATTERNS: every sequence of item sets that at least min_sup input-sequences hold.
 
-    log: sid, eid, item. pairs: 'extent', 'horizontal' or 'store' (with the store's path) for
-    the frequent pairs. engine: 'relational', 'local' or 'auto'; search 'dfs' means local.
+    log: sid, eid, item. pairs: 'extent', 'horizontal' or 'store' (with the path of a store built
+    of the same log, so that items and pairs need no scan) for the frequent pairs. engine: 'relational', 'local' or 'auto'; search 'dfs' means local.
     prune: 'none', 'class' or 'full' (relational only). Rows with a null are left out; ties on
     (sid, eid) are one event; an empty log gives no patterns.
     """
     report = report or MiningReport()
     began = perf_counter()
     lists = checkpoint(layout.to_vertical(validate_events(log)))
-    report.sequences = lists.select("sid").distinct().count()
+    if pairs == "store":
+        report.sequences = pair_ops.stored_sequences(lists.sparkSession, store)
+    else:
+        report.sequences = lists.select("sid").distinct().count()
     report.min_sup = threshold = resolve_support(min_sup, report.sequences)
-    report.scans = 1
-    items = checkpoint(layout.dictionary(layout.frequent_items(lists, threshold)))
+    if pairs == "store":
+        frequent = pair_ops.items_from_store(lists.sparkSession, store, threshold)
+    else:
+        frequent, report.scans = layout.frequent_items(lists, threshold), 1
+    items = checkpoint(layout.dictionary(frequent))
     report.frequent[1] = items.count()
     coded = checkpoint(lists.join(F.broadcast(items.select("code", "item")), "item").select("code", "sid", "eids"))
     report.list_rows[1] = coded.count()

@@ -2,15 +2,14 @@
 
 from __future__ import annotations
 
-import tempfile
-
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import oracle
 from . import workloads as w
 from .functions import joins
-from .model import checkpoint, escaped, validate_events, wall_micros
+from .experiments import EXPERIMENTS, stream_alarms
+from .model import checkpoint, checkpoint_home, escaped, validate_events, wall_micros
 from .operators import layout
 from .operators import pairs as pair_ops
 from .operators import counting
@@ -21,14 +20,10 @@ from .streaming import monitor
 OUT = ["pattern", "k", "n_events", "support"]
 
 
-def _home(spark) -> str:
-    return spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or tempfile.mkdtemp(prefix="store-")
-
-
 def _store(spark, log: DataFrame, bound: int) -> str:
     import uuid
 
-    path = f"{_home(spark)}/pairs-{uuid.uuid4().hex}"
+    path = f"{checkpoint_home(spark)}/pairs-{uuid.uuid4().hex}"
     pair_ops.build_store(layout.to_vertical(validate_events(log)), bound, path)
     return path
 
@@ -196,6 +191,7 @@ OPERATORS = {
     "selected_documents": (_selected_documents, "DOC s3"),
     "monitor_alarms": (_alarms, ALARMS_SQL + " SELECT sid, pattern, epoch_us(eid) AS eid FROM alarms"),
     "monitor_quality": (_quality, QUALITY_SQL),
+    "monitor_stream_alarms": (lambda s, d: stream_alarms(s, d, ERROR_PATTERNS), ALARMS_SQL + " SELECT sid, pattern, epoch_us(eid) AS eid FROM alarms"),
     # what a user of the miner needs around it
     "asof_previous": (lambda s, d: _ev(s, d).select("event_id", F.last(F.when(F.col("event_type") == "click", F.col("event_id")), True).over(Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1)).alias("last_click")), "SELECT event_id, last_value(CASE WHEN event_type = 'click' THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS last_click FROM events"),
     "window_gaps": (lambda s, d: _ev(s, d).withColumn("gap", wall_micros("ts") - F.lag(wall_micros("ts")).over(Window.partitionBy("user_id").orderBy("ts", "event_id"))).groupBy("user_id").agg(F.min("gap").alias("least_gap"), F.max("gap").alias("most_gap")), "SELECT user_id, min(g) AS least_gap, max(g) AS most_gap FROM (SELECT user_id, epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS g FROM events) GROUP BY user_id"),
@@ -216,7 +212,7 @@ OPERATORS = {
     "set_difference": (lambda s, d: _weeks(s, d, 0.1).select("pattern").exceptAll(_weeks(s, d, 0.25).select("pattern")), f"{oracle.mined_cte(w.SQL['user_weeks'], 0.1, 4)} SELECT pattern FROM mined WHERE support < (SELECT CAST(ceil(0.25 * count(DISTINCT sid)) AS BIGINT) FROM log)"),
     "semi_anti": (lambda s, d: _ev(s, d, "orders").join(_ev(s, d, "lineitem"), F.col("o_orderkey") == F.col("l_orderkey"), "left_anti").select("o_orderkey"), "SELECT o_orderkey FROM orders WHERE o_orderkey NOT IN (SELECT l_orderkey FROM lineitem)"),
     "sequence_sample": (lambda s, d: _ev(s, d).where(F.pmod(F.crc32(F.col("user_id").cast("string").cast("binary")), F.lit(3)) == 0).groupBy("user_id").agg(F.count("*").alias("n")), None),
-}
+} | EXPERIMENTS
 
 
 def queries() -> dict:

@@ -28,8 +28,8 @@ def monitor_batch(log: DataFrame, patterns: DataFrame) -> DataFrame:
 def monitor_stream(events: DataFrame, patterns: list[str], watermark: str = "1 day", idle_ms: int = 7 * 86_400_000) -> DataFrame:
     """(sid, pattern, eid) as a stream from (sid string, ts timestamp, items array<string>).
 
-    One row is one event; rows of a sequence are taken in time order within a micro-batch, and
-    rows that come later than the watermark are dropped. State per sequence: for each pattern
+    Rows of one time in a micro-batch are one event. Events of a sequence are taken in time order
+    within a micro-batch, and rows that come later than the watermark are dropped. State per sequence: for each pattern
     the events matched so far and the time of the last one; it goes after idle_ms of silence.
     """
     wanted = [(p, [frozenset(e) for e in parse_key(p)]) for p in sorted(set(patterns))]
@@ -42,13 +42,15 @@ def monitor_stream(events: DataFrame, patterns: list[str], watermark: str = "1 d
         when = list(state.get[1]) if state.exists else [-(1 << 62)] * len(wanted)
         rows, latest = pd.concat(list(batches)), 0
         out = []
-        for ts, items in sorted(zip(rows["ts"], rows["items"]), key=lambda x: x[0]):
-            t, have = int(ts.value // 1000), set(items)
+        events: dict[int, set] = {}
+        for ts, items in zip(rows["ts"], rows["items"]):
+            events.setdefault(int(ts.value // 1000), set()).update(items)
+        for t, have in sorted(events.items()):
             latest = max(latest, t // 1000)
-            for i, (name, events) in enumerate(wanted):
-                if at[i] < len(events) and t > when[i] and events[at[i]] <= have:
+            for i, (name, steps) in enumerate(wanted):
+                if at[i] < len(steps) and t > when[i] and steps[at[i]] <= have:
                     at[i], when[i] = at[i] + 1, t
-                    if at[i] == len(events):
+                    if at[i] == len(steps):
                         out.append((key[0], name, t))
         state.update((at, when))
         state.setTimeoutTimestamp(max(latest + idle_ms, state.getCurrentWatermarkMs() + 1))

@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from .model import wall_micros
+
 BLANKS = r"[\x20\x09-\x0D]+"
 
 
@@ -45,7 +47,7 @@ def windows(spark, d, days: int, slots: int | None = None) -> DataFrame:
     sid = F.concat_ws("#", "user_id", F.floor(day / days).cast("string"))
     if slots is None:
         return e.select(sid.alias("sid"), day.cast("long").alias("eid"), F.col("event_type").alias("item"))
-    slot = F.floor(F.unix_micros("ts") / F.lit(days * 86_400_000_000 // slots))
+    slot = F.floor(wall_micros("ts") / F.lit(days * 86_400_000_000 // slots))
     return e.select(sid.alias("sid"), slot.alias("eid"), F.concat("event_type", F.get_json_object("props", "$.k")).alias("item"))
 
 
@@ -61,6 +63,20 @@ def order_plans(spark, d) -> DataFrame:
     return rows.select(F.col("l_orderkey").alias("sid"), F.col("l_shipdate").alias("eid"), F.explode(items).alias("item"))
 
 
+def before_first_error(spark, d, odd_users: bool) -> DataFrame:
+    """user_days of users of one parity: what happened before a day's first error; failing days and others."""
+    e = _table(spark, d, "events").where(F.pmod("user_id", F.lit(2)) == int(odd_users))
+    log = e.select(F.concat_ws("#", "user_id", F.to_date("ts").cast("string")).alias("sid"), F.col("ts").alias("eid"), F.col("event_type").alias("item"))
+    first = F.min(F.when(F.col("item") == "error", F.col("eid"))).over(Window.partitionBy("sid"))
+    return log.withColumn("first", first).where(F.col("first").isNull() | (F.col("eid") < F.col("first"))).withColumn("is_bad", F.col("first").isNotNull()).drop("first")
+
+
+def failing_days(spark, d, odd_users: bool) -> DataFrame:
+    """(sid, is_bad) of all user-days of users of one parity; is_bad: the day has an error."""
+    e = _table(spark, d, "events").where(F.pmod("user_id", F.lit(2)) == int(odd_users))
+    return e.groupBy(F.concat_ws("#", "user_id", F.to_date("ts").cast("string")).alias("sid")).agg(F.bool_or(F.col("event_type") == "error").alias("is_bad"))
+
+
 def plan_labels(spark, d) -> DataFrame:
     return _table(spark, d, "orders").select(F.col("o_orderkey").cast("string").alias("sid"), (F.col("o_orderstatus") == "F").alias("is_bad"))
 
@@ -122,3 +138,15 @@ SQL["plans_bad"] = f"SELECT p.* FROM ({SQL['order_plans']}) p JOIN orders ON sid
 SQL["documents_good"] = f"SELECT p.* FROM ({SQL['document_lines']}) p JOIN labels ON sid = doc_id WHERE quality = 1"
 SQL["documents_bad"] = f"SELECT p.* FROM ({SQL['document_lines']}) p JOIN labels ON sid = doc_id WHERE quality = 0"
 SQL["purchases_building"] = SQL["purchases_type"] + " JOIN customer ON o_custkey = c_custkey WHERE c_mktsegment = 'BUILDING'"
+SQL["documents_toxic"] = f"SELECT p.* FROM ({SQL['document_lines']}) p JOIN labels ON sid = doc_id WHERE toxic = 1"
+SQL["documents_harmless"] = f"SELECT p.* FROM ({SQL['document_lines']}) p JOIN labels ON sid = doc_id WHERE toxic = 0"
+SEGMENTS = ("AUTOMOBILE", "BUILDING", "FURNITURE", "HOUSEHOLD", "MACHINERY")
+for _segment in SEGMENTS:
+    SQL[f"purchases_{_segment.lower()}"] = SQL["purchases_type"] + f" JOIN customer ON o_custkey = c_custkey WHERE c_mktsegment = '{_segment}'"
+for _days in (1, 5, 10, 15, 30):
+    SQL[f"windows_{_days}"] = SQL["windows_10"].replace("/ 10)", f"/ {_days})")
+    SQL[f"slots_{_days}"] = f"SELECT user_id || '#' || CAST(floor(date_diff('day', DATE '1970-01-01', CAST(ts AS DATE)) / {_days}) AS VARCHAR) AS sid, CAST(floor(epoch_us(ts) / {_days * 86_400_000_000 // 10}) AS BIGINT) AS eid, event_type || json_extract_string(props, '$.k') AS item FROM events"
+_DAYS = SQL["user_days"].replace("AS item FROM events", "AS item, min(CASE WHEN event_type = 'error' THEN ts END) OVER (PARTITION BY user_id, CAST(ts AS DATE)) AS first FROM events WHERE user_id % 2 = {0}")
+for _odd, _name in ((0, "even"), (1, "odd")):
+    SQL[f"failing_{_name}"] = f"SELECT sid, eid, item FROM ({_DAYS.format(_odd)}) WHERE eid < first"
+    SQL[f"sound_{_name}"] = f"SELECT sid, eid, item FROM ({_DAYS.format(_odd)}) WHERE first IS NULL"

@@ -50,7 +50,7 @@ def test_example_baselines(example, spark, tmp_path):
     pairs.build_store(layout.to_vertical(validate_events(example)), 2, store)
     report = MiningReport()
     assert as_dict(mine_sequences(example, 0.5, pairs="store", store=store, report=report)) == EXAMPLE
-    assert report.scans == 2 and report.frequent == {1: 4, 2: 8, 3: 5, 4: 1}
+    assert report.scans == 1 and report.frequent == {1: 4, 2: 8, 3: 5, 4: 1}
     with pytest.raises(ValueError):
         mine_sequences(example, 1, pairs="store", store=store)
 
@@ -120,6 +120,40 @@ def test_derived_sets(example):
     assert layout.length_bound(validate_events(example)).first()[0] == 16
 
 
+def test_lists_of_whole_patterns(example):
+    lists = layout.to_vertical(validate_events(example)).persist()
+    own = {x: lists.where(F.col("item") == x) for x in "ABDF"}
+    for key, support in EXAMPLE.items():
+        for build in (joins.idlist_of, joins.idlist_from_generators):
+            rows = build(P(key), own).collect()
+            assert len(rows) == len({r.sid for r in rows}) == support
+    assert {r.sid: r.eids for r in joins.idlist_of(P("D -> B F -> A"), own).collect()} == {"1": [25], "4": [25]}  # D at 10, B F at 20, A at 25
+
+
+def test_induced_lattice_and_covers(spark, example):
+    found = mine_sequences(example, 0.5)
+    top = closures.maximal_only(found)
+    assert {r.pattern for r in closures.downward_closure(top).collect()} == set(EXAMPLE)
+    pairs_above = {(r.lower, r.upper) for r in closures.covers(found).collect()}
+    assert pairs_above == {(a, b) for a in EXAMPLE for b in EXAMPLE if la.covers(P(a), P(b))}
+    assert closures.downward_closure(top.limit(0)).isEmpty()
+
+
+def test_candidates_of_each_level(example):
+    report = MiningReport()
+    mine_sequences(example, 0.5, report=report)
+    for k in (3, 4):
+        level = [P(p) for p in EXAMPLE if la.length(P(p)) == k - 1]
+        wanted = set()
+        for a in level:  # grow by one item; both generators and the last pair must be frequent
+            for x in "ABDF":
+                for new in ((*a[:-1], (*a[-1], x)) if x > a[-1][-1] else None, (*a, (x,))):
+                    if new and la.generators(new)[1] in level and key_of((new[-1][-2:],) if len(new[-1]) > 1 else ((new[-2][-1],), new[-1])) in EXAMPLE:
+                        wanted.add(new)
+        assert report.candidates[k] == len(wanted)
+        assert report.list_rows[k] >= sum(EXAMPLE[key_of(p)] for p in wanted if key_of(p) in EXAMPLE)
+
+
 def test_decomposition():
     items = {"A": 0, "B": 1, "D": 2, "F": 3}
     two = [(items[P(k)[0][0]], items[P(k)[-1][-1]], "SEQ" if len(P(k)) == 2 else "SET", s) for k, s in EXAMPLE.items() if la.length(P(k)) == 2]
