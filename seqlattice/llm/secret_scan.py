@@ -93,10 +93,14 @@ def log_ratio(value: Column, table: list[float]) -> Column:
 
 
 def samples_of(found: DataFrame, docs: DataFrame, sample_docs: int = 2000) -> DataFrame:
-    """Labelled samples: values of base spans, and long words of about sample_docs documents."""
+    """Labelled samples: values of base spans, and long words of about sample_docs documents.
+
+    Documents are drawn by hash, so that partitions and retries don't change the models.
+    """
     secrets = found.select(F.explode("base").alias("s")).select(F.col("s.value").alias("text"), F.lit(True).alias("is_secret"))
     n = docs.count()
-    some = docs.select("text").where(F.rand(23) < min(1.0, sample_docs / max(1, n)))
+    drawn = F.pmod(F.xxhash64("doc_id", F.octet_length("text"), F.lit(23)), F.lit(1 << 20)) < min(1.0, sample_docs / max(1, n)) * (1 << 20)
+    some = docs.where(drawn).select("text")
     words = some.select(F.explode(F.regexp_extract_all("text", F.lit(r"(?<![A-Za-z0-9+/_=-])[A-Za-z][A-Za-z_-]{7,}(?![A-Za-z0-9+/_=-])"), 0)).alias("text"))
     return secrets.unionByName(words.withColumn("is_secret", F.lit(False)))
 
