@@ -6,9 +6,8 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
-from seqlattice.llm import langid, mixing, secret_scan, simhash, wfst
+from seqlattice.llm import langid, mixing, near_copies, secret_scan, wfst
 from seqlattice.llm.queries import tokenizer
 
 
@@ -21,12 +20,11 @@ def identify_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of linked fingerprints stays: the one of smallest doc_id.
+    """One document of each group of near copies stays: the one of smallest doc_id.
 
-    Documents without an id stay.
+    Near copies share at least 0.8 of all their five-word shingles, or are linked by such pairs.
     """
-    groups = simhash.near_duplicates(docs).where(F.col("doc_id") != F.col("component_id")).select(F.col("doc_id").alias("__gone")).distinct()
-    return docs.join(groups, docs.doc_id == groups["__gone"], "left_anti").select(*docs.columns)
+    return near_copies.keep_one_of_each(docs)
 
 
 def redact_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
