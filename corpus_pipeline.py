@@ -33,7 +33,7 @@ def redact_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents drawn so that source, language and topic shares meet their targets."""
+    """Documents drawn so that source, language and topic shares meet their targets where the documents reach."""
     return mixing.sample_mix(docs)
 
 

@@ -3,11 +3,13 @@
 Documents are put in cells by source, language and topic. Cells are bounded by what the
 targets name: a value that they do not name counts as other. Raking scales the cells' token
 weights to the source, language and topic marginals in turn until all hold. A document is then
-kept with the probability that its cell's weight asks for.
+kept with the probability that its cell's weight asks for. No cell can give more than it has,
+so the tokens to draw are raked under that bound; targets out of reach are reported.
 """
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -59,6 +61,72 @@ def rake(cells: dict[tuple, float], targets: list[dict[str, float]], rounds: int
     return weights
 
 
+def _fill(base: np.ndarray, most: np.ndarray, want: float) -> np.ndarray:
+    """base times the factor at which the sum of min(most, base) is want; most where that is too little."""
+    at = np.flatnonzero((base > 0) & (most > 0))
+    out = np.zeros_like(base)
+    if not len(at) or want <= 0:
+        return out
+    b, m = base[at], most[at]
+    if want >= m.sum():
+        out[at] = b * (m / b).max()
+        return out
+    order = np.argsort(m / b)
+    full = np.concatenate(([0.0], np.cumsum(m[order])[:-1]))  # taken up by the cells that fill up first
+    factor = (want - full) / np.cumsum(b[order][::-1])[::-1]
+    i = np.argmax(factor * b[order] <= m[order] * (1 + 1e-12))
+    out[at] = b * factor[i]
+    return out
+
+
+def _reachable(want: dict[str, float], most: dict[str, float], total: float) -> dict[str, float]:
+    """Tokens wanted of each value, total in all: values short of their share give all, the others fill in."""
+    got, free, left = {}, {v for v in want if want[v] > 0 and most.get(v)}, total
+    while free:
+        scale = left / sum(want[v] for v in free)
+        full = {v for v in free if want[v] * scale >= most[v]}
+        if not full:
+            return got | {v: want[v] * scale for v in free}
+        got |= {v: most[v] for v in full}
+        left -= sum(most[v] for v in full)
+        free -= full
+    return got
+
+
+def rake_bounded(cells: dict[tuple, float], targets: list[dict[str, float]], total: float, rounds: int = 2000, tolerance: float = 1e-9) -> dict[tuple, float]:
+    """Tokens to draw of each cell: no more than it has, total in all, marginals as the targets have them.
+
+    Each step scales the cells of one value by the factor at which their bounded sum is the
+    wanted one, so what full cells cannot give comes from the free cells of the same value. A
+    value whose target is above all its tokens gives all, and the others of its axis share the rest.
+    """
+    names = [c for c, n in cells.items() if n > 0]
+    if not names or total <= 0:
+        return dict.fromkeys(cells, 0.0)
+    most = np.array([cells[c] for c in names])
+    total = min(total, most.sum())
+    steps = []
+    for i, target in enumerate(targets):
+        at: dict[str, list[int]] = {}
+        for j, c in enumerate(names):
+            at.setdefault(c[i], []).append(j)
+        want = _reachable({v: target.get(v, 0.0) for v in at}, {v: float(most[j].sum()) for v, j in at.items()}, total)
+        steps += [(np.array(j), want.get(v, 0.0)) for v, j in at.items()]
+    base, before = most.copy(), np.zeros_like(most)
+    for _ in range(rounds):
+        if np.abs(np.minimum(most, base) - before).max() <= 1e-13 * total:
+            break  # targets that exclude each other settle without being met
+        before = np.minimum(most, base)
+        off = max(abs(np.minimum(most[j], base[j]).sum() - want) for j, want in steps)
+        if off <= tolerance * total:
+            break
+        for j, want in steps:
+            base[j] = np.clip(_fill(base[j], most[j], want), 0.0, 1e200)
+    drawn = np.minimum(most, base)
+    drawn = np.minimum(most, _fill(drawn, most, total))
+    return dict.fromkeys(cells, 0.0) | dict(zip(names, drawn.tolist()))
+
+
 def tempered(tokens: dict[str, float], power: float) -> dict[str, float]:
     """Target shares that flatten (power < 1) the observed ones."""
     raised = {v: t**power for v, t in tokens.items() if t}
@@ -73,12 +141,13 @@ def _labels(docs: DataFrame, topic: Column | None) -> DataFrame:
 
 
 def fit_mix(docs: DataFrame, targets: dict[str, dict[str, float]] | None = None, power: float = 0.7, keep: float = 0.7, topic: Column | None = None, most_values: int = 1000) -> dict:
-    """named values of each axis, and the keep probability of each cell.
+    """named values of each axis, the keep probability of each cell, and the targets missed.
 
     targets: axis -> value -> share; an axis without one is tempered by power. Only the
     most_values values with most tokens of an axis are named, the rest share one cell, so at
-    most most_values + 1 values an axis reach the driver. keep: share of tokens wanted; a cell
-    that would need more than all its documents gives all, the others fill in.
+    most most_values + 1 values an axis reach the driver. keep: share of tokens wanted. The
+    probabilities are raked under the bound that no cell gives more than it has; shares that
+    cannot be met at this keep are listed in missed with what is drawn instead.
     """
     d = checkpoint(_labels(docs, topic).groupBy(*AXES).agg(F.sum("n_words").alias("n_words")))
     named: dict[str, list[str]] = {}
@@ -103,20 +172,22 @@ def _fit_cells(d: DataFrame, named: dict, targets: dict, power: float, keep: flo
             sums[c[i]] = sums.get(c[i], 0.0) + n
         wanted.append({**targets[axis]} if axis in targets else tempered(sums, power))
     weights = rake(cells, wanted)
-    left, free = keep * sum(cells.values()), {c for c in cells if cells[c] and weights[c]}
-    chance = dict.fromkeys(cells, 0.0)
-    while free:  # cells that would need more than they have give all
-        scale = left / sum(weights[c] for c in free)
-        full = {c for c in free if weights[c] * scale >= cells[c]}
-        for c in full:
-            chance[c] = 1.0
-            left -= cells[c]
-        if not full:
-            for c in free:
-                chance[c] = max(0.0, weights[c] * scale / cells[c])
-            break
-        free -= full
-    return {"named": named, "chance": chance, "weights": weights, "tokens": cells}
+    drawn = rake_bounded(cells, wanted, keep * sum(cells.values()))
+    chance = {c: min(1.0, drawn[c] / n) if n else 0.0 for c, n in cells.items()}
+    return {"named": named, "chance": chance, "weights": weights, "tokens": cells, "missed": _missed(cells, drawn, wanted)}
+
+
+def _missed(cells: dict, drawn: dict, wanted: list[dict[str, float]], tolerance: float = 1e-6) -> dict:
+    """axis -> value -> (target share, share to be drawn), where the bounds keep them apart."""
+    total, missed = sum(drawn.values()), {}
+    for i, (axis, target) in enumerate(zip(AXES, wanted)):
+        sums: dict[str, float] = {}
+        for c, n in drawn.items():
+            sums[c[i]] = sums.get(c[i], 0.0) + n / (total or 1.0)
+        mass = sum(target.get(v, 0.0) for v in sums) or 1.0
+        off = {v: (target.get(v, 0.0) / mass, x) for v, x in sums.items() if abs(target.get(v, 0.0) / mass - x) > tolerance}
+        missed |= {axis: off} if off else {}
+    return missed
 
 
 def _chance(mix: dict, prefix: str = "") -> Column:
