@@ -55,3 +55,10 @@ def test_similarity_is_checked_on_both_sides(spark):
         far[i] = "y"
     rows = [(1, " ".join(words)), (2, " ".join(near)), (3, " ".join(far))]
     assert sorted(r.doc_id for r in kept(spark, rows).collect()) == [1, 3]
+
+
+def test_repeated_and_null_ids_are_decided_by_row(spark):
+    copy, other = " ".join(f"w{i}" for i in range(60)), " ".join(f"v{i}" for i in range(60))
+    rows = [(4, copy), (4, copy), (7, copy), (None, copy), (None, copy + " end"), (7, other), (None, "alone"), (None, "alone")]
+    got = [(r.doc_id, r.text) for r in kept(spark, rows).collect()]
+    assert sorted(got, key=str) == sorted([(4, copy), (7, other), (None, "alone")], key=str)
