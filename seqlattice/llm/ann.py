@@ -58,8 +58,10 @@ def search(vectors: DataFrame, queries: Column, k: int = 20, confidence: float =
     """query_id, rank, vec_id, score: each query's k nearest rows other than itself.
 
     vectors has vec_id and embedding; queries selects query rows. Ties go to the smaller
-    vec_id; rows of equal vec_id are candidates each but never of a query of that id. Unusable
-    vectors and null vec_ids take no part; a query meets only vectors of its own dimension.
+    vec_id; rows of equal vec_id are candidates each but never of a query of that id. A query
+    that is repeated with the same vector is asked once; different vectors of one query id are
+    queries of their own, each with its own ranks. Unusable vectors and null vec_ids take no
+    part; a query meets only vectors of its own dimension.
     """
     v = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("embedding"), queries.alias("is_query"))
     v = v.where(F.col("vec_id").isNotNull() & usable(F.col("embedding"))).withColumn("dim", F.size("embedding"))
@@ -68,10 +70,12 @@ def search(vectors: DataFrame, queries: Column, k: int = 20, confidence: float =
     q_blocks = max(1, -(-nq // 8192))
     hashed = F.xxhash64("vec_id", "embedding")
     data = v.select("dim", F.pmod(hashed, F.lit(blocks)).alias("block"), F.explode(F.sequence(F.lit(0), F.lit(q_blocks - 1)).cast("array<long>")).alias("q_block"), "vec_id", "embedding")
-    asked = v.where("is_query").select("dim", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)).cast("array<long>")).alias("block"), F.pmod(hashed, F.lit(q_blocks)).alias("q_block"), "vec_id", "embedding")
+    asked = v.where("is_query").select("dim", "vec_id", "embedding").distinct().withColumn("q_key", hashed)
+    asked = asked.select("dim", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)).cast("array<long>")).alias("block"), F.pmod("q_key", F.lit(q_blocks)).alias("q_block"), "vec_id", "embedding", "q_key")
 
     def nearest(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
-        empty = pd.DataFrame({"query_id": np.zeros(0, np.int64), "vec_id": np.zeros(0, np.int64), "score": np.zeros(0)})
+        columns = ("query_id", "q_key", "vec_id", "score")
+        empty = pd.DataFrame({c: np.zeros(0, np.float64 if c == "score" else np.int64) for c in columns})
         if left.empty or right.empty:
             return empty
         ids = left["vec_id"].to_numpy(np.int64)
@@ -83,34 +87,36 @@ def search(vectors: DataFrame, queries: Column, k: int = 20, confidence: float =
         sizes = np.bincount(group)
         begin = np.cumsum(sizes) - sizes
         codes, q_ids, q = OneBitCodes(distinct), right["vec_id"].to_numpy(np.int64), np.stack(right["embedding"].to_numpy())
-        kept = np.minimum(sizes, k + 1)  # copies tie, so at most k + 1 of them can matter
+        q_keys, kept = right["q_key"].to_numpy(np.int64), np.minimum(sizes, k)  # copies tie, so the first k decide
+        own_from, own_to = np.searchsorted(ids, q_ids, "left"), np.searchsorted(ids, q_ids, "right")
         out, found = [], 0
         for i in range(0, len(q), 256):
             est, err = codes.estimate(q[i : i + 256], confidence)
             high = est + err
             for j in range(est.shape[1]):
-                ask, near = q[i + j], np.arange(len(distinct))
-                if len(distinct) > 2 * (k + 1):
-                    best = np.argpartition(est[:, j], -2 * (k + 1))[-2 * (k + 1) :]
-                    reached = np.partition(distinct[best] @ ask, -(k + 1))[-(k + 1)]
+                ask, near, me = q[i + j], np.arange(len(distinct)), q_ids[i + j]
+                mixed = set(group[own_from[i + j] : own_to[i + j]].tolist())  # vectors that the query's own id has, too
+                need = k + len(mixed)  # so many distinct vectors hold k that are not the query's
+                if len(distinct) > 2 * need:
+                    best = np.argpartition(est[:, j], -2 * need)[-2 * need :]
+                    reached = np.partition(distinct[best] @ ask, -need)[-need]
                     near = np.flatnonzero(high[:, j] >= reached)
                     rough = distinct[near] @ ask
-                    if len(near) > k + 1:
-                        least = np.partition(rough, -(k + 1))[-(k + 1)]
+                    if len(near) > need:
+                        least = np.partition(rough, -need)[-need]
                         near = near[rough >= least - 1e-9 * (1 + np.abs(rough).max())]
-                score = exact_products(distinct[near], ask)
-                rows = np.concatenate([members[begin[g] : begin[g] + kept[g]] for g in near])
-                score, mine = np.repeat(score, kept[near]), ids[rows]
-                ok = mine != q_ids[i + j]
-                score, mine = score[ok], mine[ok]
+                rows = [members[begin[g] : begin[g] + (sizes if g in mixed else kept)[g]] for g in near]
+                rows = [r[ids[r] != me][:k] if g in mixed else r for g, r in zip(near.tolist(), rows)]
+                score = np.repeat(exact_products(distinct[near], ask), list(map(len, rows)))
+                mine = ids[np.concatenate(rows)]
                 top = np.lexsort((mine, -score))[:k]
                 found += len(top)
-                out.append((np.full(len(top), q_ids[i + j]), mine[top], score[top]))
+                out.append((np.full(len(top), me), np.full(len(top), q_keys[i + j]), mine[top], score[top]))
         if not found:
             return empty
-        return pd.DataFrame(dict(zip(("query_id", "vec_id", "score"), map(np.concatenate, zip(*out)))))
+        return pd.DataFrame(dict(zip(columns, map(np.concatenate, zip(*out)))))
 
     keys = ("dim", "block", "q_block")
-    near = data.groupBy(*keys).cogroup(asked.groupBy(*keys)).applyInPandas(nearest, "query_id long, vec_id long, score double")
-    place = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
+    near = data.groupBy(*keys).cogroup(asked.groupBy(*keys)).applyInPandas(nearest, "query_id long, q_key long, vec_id long, score double")
+    place = F.row_number().over(Window.partitionBy("query_id", "q_key").orderBy(F.desc("score"), "vec_id"))
     return near.withColumn("rank", place).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")

@@ -11,6 +11,7 @@ from __future__ import annotations
 import sys
 import tempfile
 import types
+import uuid
 
 import numpy as np
 import xxhash
@@ -24,15 +25,48 @@ def spark_of(df: DataFrame) -> SparkSession:
     return df.sparkSession
 
 
+def shared_home(spark: SparkSession) -> str:
+    """The folder that all workers share; a temporary one serves only where they are this machine."""
+    home = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if not home and not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+    return home or tempfile.mkdtemp(prefix="shared-")
+
+
 def checkpoint(df: DataFrame) -> DataFrame:
-    """Reliable checkpoint in the shared folder; a temporary one is set only where none is."""
-    spark = df.sparkSession
-    sc = spark.sparkContext
+    """Reliable checkpoint in the shared folder."""
+    sc = df.sparkSession.sparkContext
     if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoints-"))
+        sc.setCheckpointDir(shared_home(df.sparkSession))
     return df.checkpoint()
 
 
+def written(df: DataFrame) -> DataFrame:
+    """The rows written to the shared folder and read again; unlike a checkpoint it has true sizes."""
+    path = f"{shared_home(df.sparkSession)}/rows-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+#: Rows of two or three small columns that are sent to all tasks, at most.
+BROADCAST_ROWS = 300_000
+_SALTS = 16
+
+
+def join_hot(left: DataFrame, right: DataFrame, key: str, how: str = "inner") -> DataFrame:
+    """left joined to right on key, of which right has each value once and left any number of times.
+
+    right is broadcast once it has been counted and found small. Else each of its rows is copied
+    to 16 salts and left's rows are dealt over them, so that no value of key meets in one task.
+    """
+    if right.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS:
+        return left.join(F.broadcast(right), key, how)
+    rest = [c for c in left.columns if c != key]
+    salted = left.withColumn("__salt", F.pmod(F.xxhash64(*rest), F.lit(_SALTS)).cast("int"))
+    copies = right.withColumn("__salt", F.explode(F.array(*[F.lit(i) for i in range(_SALTS)])))
+    return salted.join(copies, [key, "__salt"], how).drop("__salt")
+
+
 def worker_cache(key, make):
     """A value kept for the life of a Python worker, whatever module copy asks for it."""
     home = sys.modules.setdefault("_worker_values", types.ModuleType("_worker_values")).__dict__

@@ -9,6 +9,7 @@ spans of one language; a text's language is the one with most letters.
 from __future__ import annotations
 
 import re
+import unicodedata
 import zlib
 from bisect import bisect_right
 from collections.abc import Iterator
@@ -18,9 +19,20 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import crc_mod, worker_cache
+from .common import checkpoint, crc_mod, join_hot, worker_cache
 
-WORD = re.compile(r"[^\W\d_]+")
+
+
+def _class(*categories: str) -> str:
+    """Ranges of a character class for the Unicode categories."""
+    points = [c for c in range(128, 0x110000) if unicodedata.category(chr(c)) in categories]
+    cuts = [0, *(i for i in range(1, len(points)) if points[i] != points[i - 1] + 1), len(points)]
+    return "".join(f"{chr(points[i])}-{chr(points[j - 1])}" for i, j in zip(cuts, cuts[1:]))
+
+
+_LETTER = rf"[^\W\d_{_class('No', 'Nl')}]"
+#: A letter, then letters and marks.
+WORD = re.compile(f"{_LETTER}+(?:[{_class('Mn', 'Mc', 'Me')}]+{_LETTER}*)*")
 #: First code points of script ranges, and their names; fixed values.
 _RANGES = ((0x0, "Latin"), (0x370, "Greek"), (0x400, "Cyrillic"), (0x530, "Armenian"), (0x590, "Hebrew"), (0x600, "Arabic"), (0x780, "Other"), (0x900, "Devanagari"), (0x980, "Indic"), (0xE00, "Thai"), (0xE80, "Other"), (0x10A0, "Georgian"), (0x1100, "Hangul"), (0x1200, "Other"), (0x1E00, "Latin"), (0x1F00, "Greek"), (0x2000, "Other"), (0x3040, "Kana"), (0x3100, "Other"), (0x3400, "Han"), (0xA000, "Other"), (0xAC00, "Hangul"), (0xD7B0, "Other"), (0xF900, "Han"), (0xFB00, "Latin"), (0xFB13, "Other"), (0xFF21, "Latin"), (0xFF66, "Kana"), (0xFFA0, "Other"), (0x20000, "Han"))
 _STARTS = [a for a, _ in _RANGES]
@@ -99,15 +111,15 @@ def _held_out(folds: int, fold: int):
     return crc_mod(F.col("doc_id"), folds) == fold
 
 
-def fit(docs: DataFrame, folds: int = 4, fold: int = 2, docs_per_lang: int = 1500, most_langs: int = 1000) -> LanguageModel:
-    """Learned from about docs_per_lang labelled documents of each language outside the fold."""
+def fit(docs: DataFrame, folds: int = 4, fold: int = 2, docs_per_lang: int = 1500) -> LanguageModel:
+    """Learned from about docs_per_lang labelled documents of each language outside the fold.
+
+    Every language with a label is learned; the model holds one row of trigram bins for each.
+    """
     labelled = docs.select("doc_id", "text", "lang").where(~_held_out(folds, fold) & F.col("lang").isNotNull() & F.col("text").isNotNull())
-    sizes = {r["lang"]: r["n"] for r in labelled.groupBy("lang").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "lang").limit(most_langs).collect()}
-    if not sizes:
-        return LanguageModel([], np.zeros((0, (1 << _BITS) + len(SCRIPTS))))
-    langs = sorted(sizes)
-    share = F.create_map(*[F.lit(x) for lang in langs for x in (lang, docs_per_lang / sizes[lang])])
-    chosen = labelled.where(F.pmod(F.xxhash64("doc_id", F.lit(5)), F.lit(1 << 20)) < F.coalesce(F.try_element_at(share, F.col("lang")), F.lit(0.0)) * (1 << 20))
+    sizes = checkpoint(labelled.groupBy("lang").agg(F.count("*").alias("n")))
+    place = F.pmod(F.xxhash64("doc_id", F.lit(5)), F.lit(1 << 20))
+    chosen = join_hot(labelled, sizes, "lang").where(place < docs_per_lang / F.col("n") * (1 << 20))
 
     def count(batches):
         sums = {}
@@ -126,7 +138,7 @@ def fit(docs: DataFrame, folds: int = 4, fold: int = 2, docs_per_lang: int = 150
     merged = chosen.select("lang", "text").mapInPandas(count, "lang string, counts binary").groupBy("lang").applyInPandas(merge, "lang string, counts binary")
     got = {r["lang"]: np.frombuffer(r["counts"], np.int64) for r in merged.collect()}
     langs = sorted(got)
-    return LanguageModel(langs, np.array([got[x] for x in langs]).reshape(len(langs), -1))
+    return LanguageModel(langs, np.array([got[x] for x in langs]).reshape(len(langs), (1 << _BITS) + len(SCRIPTS)))
 
 
 def spans_of(text: str, model: LanguageModel, penalty: float = 12.0) -> list[tuple[int, int, str]]:

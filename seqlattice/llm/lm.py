@@ -1,14 +1,17 @@
 """Language-model scores from a weighted backoff automaton.
 
-Counts of words and word pairs come from all training documents through the block exchange,
-so no vocabulary meets in one place. Each block compiles the part of the automaton that its
-own texts can reach. A state is a context (the document's start, one word, or none); an arc
-reads a word whose pair with the context was seen; where there is none, the failure arc pays
-the context's backoff weight and leads to the state without context, which reads any word.
+Counts of words, pairs and triples come from all training documents through the block exchange,
+so no vocabulary meets in one place. Each block compiles the part of the automaton that its own
+texts can reach. A state is a context: none (the root), one word or the start of a text, or two
+words; contexts that training lacks are no states. An arc reads a word seen after the context
+and leads to the longest context that ends there. Where a word has no arc, the failure arc pays
+the state's backoff weight and leads to the context without its first word, without reading. The
+root reads any word. A text's score is the sum of weights along its one path from the start.
 
 Smoothing is hierarchical: with m prior tokens spread as the next lower order has them,
-    P(w)     = (c(w) + 1) / (N + V + 1)          unknown words share the last unit
-    P(w | v) = (c(v w) + m P(w)) / (c(v) + m)    so the failure arc weighs m / (c(v) + m)
+    P(w)       = (c(w) + 1) / (N + V + 1)            unknown words share the last unit
+    P(w | v)   = (c(v w) + m P(w)) / (c(v) + m)      so its failure arc weighs m / (c(v) + m)
+    P(w | u v) = (c(u v w) + m P(w | v)) / (c(u v) + m)
 and every state's probabilities sum to one.
 """
 
@@ -23,62 +26,89 @@ from .common import U, blocked, bucket_slices, crc_mod, mix, pack, pack_sorted,
 
 #: Hashes that stand for the end and the start of a document; fixed values outside any word's role.
 END, START = U(0x243F6A8885A308D3), U(0x13198A2E03707344)
-_PAIR = 0x5851F42D
-
+_PAIR, _TRIPLE = 0x5851F42D, 0x2545F491
+#: Pairs and triples are known by the upper 52 bits of their hash: the rest would only take up disk.
+_KNOWN = U((1 << 64) - (1 << 12))
+#: Weight that marks a missing arc; weights of arcs are never above zero.
+_NO_ARC = 1.0
 
 
 class BackoffAutomaton:
-    """Compiled arcs: sorted word hashes with counts, sorted pair hashes with counts."""
-
-    def __init__(self, words, word_counts, pairs, pair_counts, total: int, vocabulary: int, starts: int, prior: float):
-        self.words, self.pairs, self.pair_counts, self.prior = words, pairs, pair_counts, prior
-        self.log_floor = np.log10(total + vocabulary + 1.0)
-        self.word_counts = word_counts
-        self.p_word = (word_counts + 1.0) / (total + vocabulary + 1.0)
-        self.p_unknown = 1.0 / (total + vocabulary + 1.0)
-        self.context_counts = np.append(word_counts, starts)  # the last state is the start
-        self.failure = np.log10(prior / (self.context_counts + prior))
-
-    def run(self, tokens: np.ndarray, state: int | None = None):
-        """Left to right over one text, one arc at a time: (state, log10 weight) after each token."""
-        state = len(self.words) if state is None else state  # -1: no context
-        for h in tokens:
-            i = int(np.searchsorted(self.words, h))
-            known = i < len(self.words) and self.words[i] == h
-            p = self.p_word[i] if known else self.p_unknown
-            if state < 0 or self.context_counts[state] == 0:
-                weight = np.log10(p)
-            else:
-                key = mix(np.atleast_1d(START if state == len(self.words) else self.words[state]), np.atleast_1d(h), _PAIR)[0]
-                j = int(np.searchsorted(self.pairs, key))
-                c = self.pair_counts[j] if j < len(self.pairs) and self.pairs[j] == key else 0
-                weight = np.log10((c + self.prior * p) / (self.context_counts[state] + self.prior)) if c else self.failure[state] + np.log10(p)
-            state = i if known else -1
-            yield state, float(weight)
-
-    def weights(self, word_at: np.ndarray, pair_at: np.ndarray, first: np.ndarray) -> np.ndarray:
-        """The same traversal for many texts at once; arcs are given by their places.
-
-        word_at, pair_at: each token's word and pair; first: the tokens that begin a text.
-        """
-        context = np.empty(len(word_at), np.int64)
-        context[1:] = word_at[:-1]
-        context[first] = len(self.words)
-        p, c = self.p_word[word_at], self.pair_counts[pair_at]
-        seen = np.log10((c + self.prior * p) / (self.context_counts[context] + self.prior))
-        return np.where(c > 0, seen, self.failure[context] + np.log10(p))
-
-
-def score_documents(docs: DataFrame, prior: float = 300.0, held_out: int = 2, folds: int = 7) -> DataFrame:
+    """Compiled states and arcs over the words, pairs and triples of some texts.
+
+    words, pairs and triples are numbered; counts are those of training. pair_words gives each
+    pair's first and second word, triple_pairs each triple's first and second pair. The start of
+    a text is the word numbered len(word_counts), seen starts times.
+
+    States: 0 is the root, 1 + i the context of word i, base + j that of pair j.
+    """
+
+    def __init__(self, word_counts, pair_counts, triple_counts, pair_words, triple_pairs, total: int, vocabulary: int, starts: int, prior: float):
+        n = len(word_counts)
+        context = np.append(np.asarray(word_counts, float), starts)
+        self.start, self.base = 1 + n, 2 + n
+        self.p_word = (np.asarray(word_counts, float) + 1.0) / (total + vocabulary + 1.0)
+        first, second = pair_words
+        p_pair = (pair_counts + prior * self.p_word[second]) / (context[first] + prior)
+        left, right = triple_pairs
+        p_triple = (triple_counts + prior * p_pair[right]) / (pair_counts[left] + prior)
+        # arcs by word, pair and triple: weight, and the state each leads to
+        self.weights = (np.log10(self.p_word), np.where(pair_counts > 0, np.log10(p_pair), _NO_ARC), np.where(triple_counts > 0, np.log10(p_triple), _NO_ARC))
+        self.word_state = np.where(np.asarray(word_counts) > 0, 1 + np.arange(n), 0)
+        self.pair_state = self.base + np.arange(len(pair_counts))
+        # failure arcs by state: weight and target
+        seen = np.concatenate(([0.0], context, pair_counts))
+        self.fail = np.log10(prior / (seen + prior))
+        self.back = np.concatenate((np.zeros(self.base, np.int64), 1 + second))
+
+    def labels(self, word_at, pair_at, triple_at):
+        """What the arcs of a text's tokens weigh and lead to; triple_at is -1 where there is none."""
+        w1, w2, w3 = self.weights
+        third = np.append(w3, _NO_ARC)[triple_at]
+        return third, w2[pair_at], w1[word_at], self.pair_state[pair_at], self.word_state[word_at]
+
+    def traverse(self, labels, state: int) -> tuple[float, int]:
+        """(log10 weight, state) after reading the tokens from left to right."""
+        total, base, fail, back = 0.0, self.base, self.fail, self.back
+        for third, second, first, pair, word in zip(*labels):
+            if state >= base:
+                if third <= 0.0:
+                    total += third
+                    state = pair
+                    continue
+                total += fail[state]
+                state = back[state]
+            if state:
+                if second <= 0.0:
+                    total += second
+                    state = pair
+                    continue
+                total += fail[state]
+            total += first
+            state = word
+        return total, state
+
+    def score(self, word_at, pair_at, triple_at, piece: int = 1 << 16) -> float:
+        """One text's log10 probability; long texts are read in pieces, the state goes on."""
+        total, state = 0.0, self.start
+        for i in range(0, len(word_at), piece):
+            labels = self.labels(word_at[i : i + piece], pair_at[i : i + piece], triple_at[i : i + piece])
+            more, state = self.traverse([x.tolist() for x in labels], state)
+            total += more
+        return total
+
+
+def score_documents(docs: DataFrame, prior: float = 100.0, held_out: int = 2, folds: int = 7) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score; a row per row of docs.
 
     Learns from the documents whose crc32(doc_id) modulo folds is not held_out. A-Z count as
     a-z; a document's tokens are its words and one end, so null and empty texts have one token.
-    base_score: add-one unigram log10 probability. Null doc_id: text of the empty id's fold,
+    base_score: add-one unigram log10 probability. score: the automaton's. Words are known by
+    64-bit hashes, pairs and triples by 52 bits. Null doc_id: text of the empty id's fold,
     returned as null. Repeated rows are counted and scored each. An empty table gives no rows.
     """
     docs = docs.select("doc_id", "text")
-    n_blocks, n_buckets = plan_blocks(docs, block_mb=32, fine=1)
+    n_blocks, n_buckets = plan_blocks(docs, block_mb=16, bucket_mb=24, fine=1)
     d = blocked(docs, n_blocks, (crc_mod(F.col("doc_id"), folds) == held_out).alias("held_out"))
 
     def load(pdf: pd.DataFrame):
@@ -90,7 +120,12 @@ def score_documents(docs: DataFrame, prior: float = 300.0, held_out: int = 2, fo
         begin = np.cumsum(sizes) - sizes
         before[begin] = START
         train = np.repeat(~pdf["held_out"].to_numpy(bool), sizes)
-        return flat, mix(before, flat, _PAIR), sizes, begin, train
+        pairs = mix(before, flat, _PAIR)
+        later = np.ones(len(flat), bool)  # a text's first token has but the start before it
+        later[begin] = False
+        at = np.flatnonzero(later)
+        triples = mix(pairs[at - 1], flat[at], _TRIPLE) & _KNOWN
+        return (flat, pairs & _KNOWN, triples), (train, train, train[at]), sizes, begin, at
 
     def table(keys, train):
         u, at = np.unique(keys, return_inverse=True)
@@ -98,10 +133,10 @@ def score_documents(docs: DataFrame, prior: float = 300.0, held_out: int = 2, fo
 
     def send(pdf: pd.DataFrame) -> pd.DataFrame:
         block = int(pdf["block"].iloc[0])
-        flat, pairs, _, _, train = load(pdf)
+        every, train, _, _, _ = load(pdf)
         rows = []
-        for kind, keys in enumerate((flat, pairs)):
-            u, _, counts = table(keys, train)
+        for kind, keys in enumerate(every):
+            u, _, counts = table(keys, train[kind])
             starts = int((~pdf["held_out"].to_numpy(bool)).sum())
             rows += [(b, block, kind, starts if not kind and not i else 0, pack_sorted(u[s]), pack(counts[s])) for i, (b, s) in enumerate(bucket_slices(u, n_buckets))]
         return pd.DataFrame(rows, columns=["bucket", "block", "kind", "starts", "keys", "counts"])
@@ -126,22 +161,30 @@ def score_documents(docs: DataFrame, prior: float = 300.0, held_out: int = 2, fo
         columns = ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"]
         if pdf.empty:
             return pd.DataFrame([], columns=columns)
-        flat, pairs, sizes, begin, train = load(pdf)
+        every, train, sizes, begin, later = load(pdf)
         total, vocabulary, starts = (int(replies[c].iloc[0]) for c in ("all_total", "all_vocabulary", "all_starts"))
         found = {}
-        for kind, keys in enumerate((flat, pairs)):
-            u, at, _ = table(keys, train)
+        for kind, keys in enumerate(every):
+            u, at = np.unique(keys, return_inverse=True)
             counts = np.zeros(len(u), np.float64)
             said = {b: unpack(x, np.int64 if wide else np.uint32) for k, b, wide, x in zip(replies["kind"], replies["bucket"], replies["wide"], replies["counts"]) if k == kind}
             for b, s in bucket_slices(u, n_buckets):
                 counts[s] = said[b]
-            found[kind] = u, at, counts
-        (words, word_at, word_counts), (pair_keys, pair_at, pair_counts) = found[0], found[1]
-        automaton = BackoffAutomaton(words, word_counts, pair_keys, pair_counts, total, vocabulary, starts, prior)
-        base = np.log10(automaton.p_word)[word_at]
-        model = automaton.weights(word_at, pair_at, begin)
+            found[kind] = at, counts
+        (word_at, word_counts), (pair_at, pair_counts), (later_at, triple_counts) = (found[k] for k in range(3))
+        triple_at = np.full(len(word_at), -1, np.int64)
+        triple_at[later] = later_at
+        before = np.empty_like(word_at)
+        before[1:] = word_at[:-1]
+        before[begin] = len(word_counts)
+        pair_words, triple_pairs = np.zeros((2, len(pair_counts)), np.int64), np.zeros((2, len(triple_counts)), np.int64)
+        pair_words[0][pair_at], pair_words[1][pair_at] = before, word_at
+        triple_pairs[0][later_at], triple_pairs[1][later_at] = pair_at[later - 1], pair_at[later]
+        automaton = BackoffAutomaton(word_counts, pair_counts, triple_counts, pair_words, triple_pairs, total, vocabulary, starts, prior)
+        base = automaton.weights[0][word_at]
+        model = [automaton.score(*(x[i : i + n] for x in (word_at, pair_at, triple_at))) for i, n in zip(begin.tolist(), sizes.tolist())]
         ids = pd.array([None if pd.isna(x) else int(x) for x in pdf["doc_id"]], dtype="Int64")
-        return pd.DataFrame({"doc_id": ids, "held_out": pdf["held_out"].to_numpy(bool), "n_tokens": sizes, "n_known": np.add.reduceat((word_counts[word_at] > 0).astype(np.int64), begin), "train_tokens": total, "base_score": np.add.reduceat(base, begin), "score": np.add.reduceat(model, begin)})
+        return pd.DataFrame({"doc_id": ids, "held_out": pdf["held_out"].to_numpy(bool), "n_tokens": sizes, "n_known": np.add.reduceat((word_counts[word_at] > 0).astype(np.int64), begin), "train_tokens": total, "base_score": np.add.reduceat(base, begin), "score": model})
 
     sent = d.groupBy("block").applyInPandas(send, "bucket int, block int, kind int, starts long, keys binary, counts binary")
     replies = sent.groupBy("bucket").applyInPandas(answer, "block int, bucket int, kind int, total long, vocabulary long, starts long, wide boolean, counts binary")

@@ -2,23 +2,13 @@
 
 from __future__ import annotations
 
-import glob
-import os
-
+from seqlattice import _tokenizer_assets
 from pyspark.sql import functions as F
 
 from . import ann, langid, lm, mixing, quality, secret_scan, simhash, substring_dedup, token_counts, wfst
 
-TOKENIZERS = os.environ.get("TOKENIZER_DIR", "/opt/tokenizers")
-
-
 def tokenizer(name: str) -> str:
-    try:
-        from seqlattice import _tokenizer_assets
-
-        return _tokenizer_assets.path(name)
-    except ImportError:
-        return (glob.glob(f"{TOKENIZERS}/{name}") + glob.glob(f"{TOKENIZERS}/**/{name}", recursive=True))[0]
+    return _tokenizer_assets.path(name)
 
 
 def _docs(spark, sf_dir):
@@ -56,9 +46,9 @@ FROM d LEFT JOIN kept USING (doc_id)
 OP2_SQL = """
 WITH v AS (SELECT vec_id, CAST(embedding AS DOUBLE[]) AS e FROM embeddings
            WHERE len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0 AND len(list_filter(embedding, lambda x: x <> 0)) > 0),
-s AS (SELECT q.vec_id AS query_id, v.vec_id, list_inner_product(q.e, v.e) AS score
-      FROM v AS q JOIN v ON q.vec_id <> v.vec_id AND len(q.e) = len(v.e) WHERE q.vec_id % 20 = 0),
-r AS (SELECT query_id, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS rank, vec_id, score FROM s)
+q AS (SELECT DISTINCT vec_id AS query_id, e AS qe FROM v WHERE vec_id % 20 = 0),
+s AS (SELECT query_id, qe, vec_id, list_inner_product(qe, e) AS score FROM q JOIN v ON query_id <> vec_id AND len(qe) = len(e)),
+r AS (SELECT query_id, row_number() OVER (PARTITION BY query_id, qe ORDER BY score DESC, vec_id) AS rank, vec_id, score FROM s)
 SELECT query_id, CAST(rank AS INTEGER) AS rank, vec_id, score FROM r WHERE rank <= 20
 """
 

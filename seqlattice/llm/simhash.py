@@ -16,7 +16,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import checkpoint, shuffle_parts, tokens_lower
+from .common import checkpoint, join_hot, shuffle_parts, tokens_lower
 
 RADIUS = 4
 _SMALL = 1024
@@ -50,22 +50,33 @@ def fingerprints(docs: DataFrame, width: int = 4) -> DataFrame:
 
 
 # ---------------------------------------------------------------- tree over a sample
-def fit_tree(sample: np.ndarray, leaves: int, seed: int = 7):
-    """Nested (vantage point, boundary, inside, outside); a leaf is its number."""
+def fit_tree(sample: np.ndarray, rows_a_point: float, shard_rows: int, radius: int = RADIUS, seed: int = 7):
+    """Nested (vantage point, boundary, inside, outside); a leaf is its number.
+
+    sample: points that stand for rows_a_point rows each. A node is split until the rows dealt to
+    it, those near the boundaries above it included, are estimated at shard_rows or less, or no
+    split that was tried makes both sides smaller by a tenth.
+    """
     rng, numbers = np.random.default_rng(seed), iter(range(1 << 30))
 
-    def grow(points, want):
-        if want <= 1 or len(points) < 8:
+    def grow(points):
+        if len(points) * rows_a_point <= shard_rows or len(points) < 8:
             return next(numbers)
-        v = points[rng.integers(len(points))]
-        d = np.bitwise_count(points ^ v)
-        m = int(np.median(d))
-        inside, outside = points[d <= m], points[d > m]
-        if not len(outside):
+        best = None
+        for v in rng.choice(points, 4):
+            d = np.bitwise_count(points ^ v).astype(np.int64)
+            for m in np.unique(np.quantile(d, (0.3, 0.4, 0.5), method="lower").astype(int)).tolist():
+                sides = int((d <= m + radius).sum()), int((d > m).sum())
+                work = sides[0] ** 2 + sides[1] ** 2  # a shard's comparisons grow with the square
+                if max(sides) <= 0.9 * len(points) and (best is None or work < best[0]):
+                    best = work, v, m
+        if best is None:
             return next(numbers)
-        return v, m, grow(inside, want / 2), grow(outside, want / 2)
+        _, v, m = best
+        d = np.bitwise_count(points ^ v).astype(np.int64)
+        return v, m, grow(points[d <= m + radius]), grow(points[d > m])
 
-    return grow(sample, leaves)
+    return grow(sample)
 
 
 def route(tree, points: np.ndarray, radius: int = RADIUS):
@@ -123,14 +134,14 @@ def local_groups(points: np.ndarray, radius: int = RADIUS) -> np.ndarray:
 
 
 # ---------------------------------------------------------------- components
-def components(edges: DataFrame, most: int = 60) -> DataFrame:
+def components(edges: DataFrame) -> DataFrame:
     """(node, root): root is the smallest node of each component; edges are (u, v) longs.
 
     Large-star and small-star rounds until nothing changes; a star needs no further round.
     """
     e = checkpoint(edges.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct())
     before = None
-    for _ in range(most):
+    while True:
         both = e.unionAll(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
         low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         large = both.join(low, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v"))
@@ -142,43 +153,50 @@ def components(edges: DataFrame, most: int = 60) -> DataFrame:
         if now == before:
             break
         before = now
-    else:
-        raise RuntimeError("components did not settle")
     return e.select(F.col("u").alias("node"), F.col("v").alias("root"))
 
 
-def near_duplicates(docs: DataFrame, width: int = 4, radius: int = RADIUS, sample_rows: int = 20_000, shard_rows: int = 2048) -> DataFrame:
+def near_duplicates(docs: DataFrame, width: int = 4, radius: int = RADIUS, sample_rows: int = 20_000, shard_rows: int = 32_768) -> DataFrame:
     """doc_id, fingerprint, component_id; a row per row of docs.
 
     Fingerprints that differ in at most radius bits are linked, all of them (no band or bucket
     is capped). component_id is the smallest doc_id reachable, null only if all ids of the
     component are null. Null, empty and blank texts share fingerprint zero and are linked like
-    any other. The tree is fitted on at most sample_rows fingerprints; it only shapes shards.
+    any other. The tree is fitted on about sample_rows fingerprints; it only shapes shards.
     """
     fps = checkpoint(fingerprints(docs, width))
-    classes = fps.groupBy("fp").agg(F.min("doc_id").alias("least"))
-    classes = checkpoint(classes)
-    n = classes.count()
-    sample = np.array([r[0] for r in classes.select("fp").sample(min(1.0, sample_rows / max(1, n)), seed=3).limit(2 * sample_rows).collect()], np.int64).view(np.uint64)
-    tree = fit_tree(np.sort(sample), n / shard_rows)
+    classes = checkpoint(fps.groupBy("fp").agg(F.min("doc_id").alias("least"), F.count("*").alias("docs")))
+    roots = components(linked_pairs(classes.select("fp"), radius, sample_rows, shard_rows))
+    least = classes.join(roots, classes.fp == roots.node, "left").select("fp", "least", "docs", F.coalesce("root", "fp").alias("root"))
+    groups = checkpoint(least.groupBy("root").agg(F.min("least").alias("smallest"), F.count("*").alias("members")).where("members > 1").drop("members"))
+    shared = join_hot(least, groups, "root", "left").where("docs > 1 or smallest is not null").select("fp", F.coalesce("smallest", "least").alias("component_id"))
+    every = join_hot(fps, checkpoint(shared), "fp", "left")
+    return every.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), F.coalesce("component_id", "doc_id").alias("component_id"))
+
+
+def linked_pairs(points: DataFrame, radius: int = RADIUS, sample_rows: int = 20_000, shard_rows: int = 32_768) -> DataFrame:
+    """(u, v) of the distinct longs fp: stars over each shard's groups of points within radius."""
+    n = points.count()
+    drawn = F.pmod(F.xxhash64("fp"), F.lit(1 << 30)) < min(1.0, sample_rows / max(1, n)) * (1 << 30)
+    sample = np.array([r[0] for r in points.where(drawn).collect()], np.int64).view(np.uint64)
+    tree = fit_tree(np.sort(sample), n / max(1, len(sample)), shard_rows, radius)
 
     def deal(batches):
         for pdf in batches:
-            points = pdf["fp"].to_numpy(np.int64).view(np.uint64)
-            for leaf, at in route(tree, points, radius):
-                yield pd.DataFrame({"leaf": leaf, "fp": points[at].view(np.int64)})
+            here = pdf["fp"].to_numpy(np.int64).view(np.uint64)
+            for leaf, at in route(tree, here, radius):
+                yield pd.DataFrame({"leaf": leaf, "fp": here[at].view(np.int64)})
 
     def link(pdf: pd.DataFrame) -> pd.DataFrame:
-        points = np.unique(pdf["fp"].to_numpy(np.int64).view(np.uint64))
-        root = local_groups(points, radius)
-        linked = np.flatnonzero(root != np.arange(len(points)))
-        return pd.DataFrame({"u": points[linked].view(np.int64), "v": points[root[linked]].view(np.int64)})
-
-    tasks = max(shuffle_parts(docs.sparkSession), n // (4 * shard_rows))
-    dealt = classes.select("fp").mapInPandas(deal, "leaf int, fp long").repartition(tasks, "leaf")
-    edges = dealt.groupBy("leaf").applyInPandas(link, "u long, v long")
-    roots = components(edges)
-    least = classes.join(roots, classes.fp == roots.node, "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
-    smallest = least.groupBy("root").agg(F.min("least").alias("component_id"))
-    by_fp = least.join(smallest, "root").select("fp", "component_id")
-    return fps.join(by_fp, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+        here = np.unique(pdf["fp"].to_numpy(np.int64).view(np.uint64))
+        root = local_groups(here, radius)
+        linked = np.flatnonzero(root != np.arange(len(here)))
+        return pd.DataFrame({"u": here[linked].view(np.int64), "v": here[root[linked]].view(np.int64)})
+
+    tasks = max(shuffle_parts(points.sparkSession), leaves_of(tree) // 2)
+    dealt = points.select("fp").mapInPandas(deal, "leaf int, fp long").repartition(tasks, "leaf")
+    return dealt.groupBy("leaf").applyInPandas(link, "u long, v long")
+
+
+def leaves_of(tree) -> int:
+    return 1 if isinstance(tree, int) else leaves_of(tree[2]) + leaves_of(tree[3])

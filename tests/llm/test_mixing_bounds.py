@@ -19,9 +19,8 @@ def drawn_shares(mix):
 
 def fit(spark, counts, targets, keep):
     rows = [(*cell, n) for cell, n in counts.items()]
-    d = spark.createDataFrame(rows, "source string, lang string, topic string, n_words long")
-    named = {a: sorted(targets[a]) for a in mixing.AXES}
-    return mixing._fit_cells(d, named, targets, 0.7, keep)
+    d = spark.createDataFrame(rows, "source string, lang string, topic string, n long")
+    return mixing.fit_cells(d, targets, 0.7, keep)
 
 
 def test_full_cells_do_not_shift_marginals(spark):
@@ -51,3 +50,39 @@ def test_every_reported_share_is_what_is_drawn(spark, sf):
     for axis in mixing.AXES:
         for v, (_, x) in mix["missed"].get(axis, {}).items():
             assert got[axis, v] == pytest.approx(x, abs=1e-9)
+
+
+def test_table_of_cells_gives_the_same_draw(spark):
+    counts = {(None if i == 3 else f"s{i}", f"l{j}", "p" if k else None): 10 + 97 * i + 31 * j * j + 57 * k for i in range(4) for j in range(2) for k in range(2)}
+    targets = {"lang": {"l0": 0.6, "l1": 0.4}}
+    rows = spark.createDataFrame([(*c, float(n)) for c, n in counts.items()], "source string, lang string, topic string, n double")
+    small, large = mixing.fit_cells(rows, targets, 0.7, 0.5), mixing.fit_cells(rows, targets, 0.7, 0.5, driver_cells=3)
+    got = {tuple(r)[:3]: r.chance for r in large["table"].collect()}
+    assert set(got) == set(small["chance"]) and large["missed"] < 1e-3
+    assert all(got[c] == pytest.approx(p, abs=1e-3) for c, p in small["chance"].items())
+
+
+def test_targets_that_exclude_each_other(spark):
+    cells = {("a", "x", "p"): 3.0, ("b", "y", "p"): 7.0}
+    targets = [{"a": 0.7, "b": 0.3}, {"x": 0.3, "y": 0.7}, {"p": 1.0}]
+    with pytest.raises(ValueError, match="exclude"):
+        mixing.rake(cells, targets)
+
+
+def test_values_that_look_like_marks_stay_apart(spark):
+    words = " ".join(["word"] * 50)
+    rows = [(i, words, lang, source) for i, (lang, source) in enumerate([(None, "(other)"), ("(other)", None), ("a\x1fb", "c"), ("a", "b\x1fc")] * 5)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")
+    mix = mixing.fit_mix(docs)
+    assert len(mix["tokens"]) == 4 and all(n == 250 for n in mix["tokens"].values())
+
+
+def test_own_topics_are_used_for_the_draw(spark, sf):
+    from pyspark.sql import functions as F
+
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    topic = F.when(F.col("n_chars") > 800, "long").otherwise("short")
+    for targets in ({"topic": {"long": 0.5, "short": 0.5}}, {"source": {"src0": 0.6, "src1": 0.4}}, None):
+        want = {r.doc_id for r in mixing.sample_probabilities(docs, topic=topic, targets=targets).where("kept").collect()}
+        assert {r.doc_id for r in mixing.sample_mix(docs, topic=topic, targets=targets).collect()} == want
+    assert {r.topic for r in mixing.sample_probabilities(docs, topic=topic).collect()} == {"long", "short"}

@@ -98,6 +98,29 @@ def test_nearest(spark, sf):
     hits = sum(len(set(got[q]) & set(want[q])) for q in want)
     assert hits >= 0.98 * sum(map(len, want.values()))
     assert got[20_000] == want[20_000]
+
+
+def test_nearest_of_repeated_rows(spark):
+    rng = np.random.default_rng(9)
+    x = {i: rng.normal(size=8).round(3).tolist() for i in range(1, 70)}
+    ask = x[20]
+    rows = list(x.items()) + [(20, ask)] + [(40, ask)] * 30 + [(20, [-c for c in ask])] * 2 + [(20, ask)] * 30
+    v = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+
+    def best(q, own):
+        scored = sorted((-float(ann.exact_products(np.array([e]), np.array(q))[0]), i) for i, e in rows if i != own)
+        return [(i, -s) for s, i in scored[:20]]
+
+    got = {}
+    for r in ann.search(v, F.col("vec_id") % 20 == 0).collect():
+        got.setdefault(r.query_id, []).append((r.rank, r.vec_id, r.score))
+    want = {20: [best(ask, 20), best([-c for c in ask], 20)], 40: [best(x[40], 40), best(ask, 40)], 60: [best(x[60], 60)]}
+    for q, lists in want.items():
+        assert Counter(got[q]) == Counter((k, i, s) for found in lists for k, (i, s) in enumerate(found, 1))
+
+
+def test_nearest_of_nothing(spark, sf):
+    every = spark.read.parquet(f"{sf}/embeddings.parquet")
     assert ann.search(every.limit(0), F.col("vec_id") % 20 == 0).collect() == []
 
 
@@ -149,6 +172,9 @@ def test_language_edges(table, docs):
     texts = {i: t for i, t in rows_of(table)}
     for r in got:
         assert (r.lang_pred == "und") == (not any(c.isalpha() for c in texts[r.doc_id] or "")) and 0 <= r.score <= 1
+    odd = docs.limit(3).select(F.explode(F.array(*[F.lit(x) for x in ("½", "② 3", "Ⅻ _", "\u0301")])).alias("text"), "doc_id", "lang")
+    assert {r.lang_pred for r in langid.identify(odd.unionByName(docs.select("text", "doc_id", "lang"))).collect() if r.score == 0} == {"und"}
+    assert all(r.lang_pred == "und" for r in langid.identify(odd, model=langid.fit(docs)).collect())
     assert all(r.lang_pred == "und" for r in langid.identify(docs.withColumn("lang", F.lit(None).cast("string"))).limit(3).collect())
 
 
@@ -320,6 +346,12 @@ def test_mixing(docs):
     assert abs(sum(mix["weights"].values()) - 1) < 1e-9 and all(0 <= p <= 1 for p in mix["chance"].values())
     got = mixing.sample_probabilities(docs).collect()
     assert len(got) == docs.count() and {r.doc_id for r in got if r.kept} == {r.doc_id for r in mixing.sample_mix(docs).collect()}
+    plain = {r.doc_id: r for r in docs.withColumn("topic", mixing.topic_of(F.col("text"))).collect()}
+    chance = mixing.fit_mix(docs)["chance"]
+    for r in got:
+        d = plain[r.doc_id]
+        assert r.n_words == len(words(d.text)) and (r.source, r.lang, r.topic) == (d.source, d.lang, d.topic)
+        assert r.keep_probability == pytest.approx(chance[d.source, d.lang, d.topic])
     share = sum(r.n_words * r.keep_probability for r in got) / sum(r.n_words for r in got)
     assert share == pytest.approx(0.7, abs=1e-6)
 
@@ -346,36 +378,67 @@ def test_language_model(table, spark):
     rows = rows_of(table)
     tokens = [words(lowered(t)) + [None] for _, t in rows]
     held = [zlib.crc32(str("" if i is None else i).encode()) % 7 == 2 for i, _ in rows]
-    one, two, ctx = Counter(), Counter(), Counter()
+    grams = [Counter(), Counter(), Counter()]
+    starts = 0
     for w, h in zip(tokens, held):
         if not h:
-            one.update(w)
-            pairs = list(zip(["<start>", *w], w))
-            two.update(pairs)
-            ctx.update(a for a, _ in pairs)
-    n, v, m, want = sum(one.values()), len(one), 300.0, []
+            starts += 1
+            padded = ["<start>", *w]
+            for i, x in enumerate(w):
+                grams[0][x] += 1
+                grams[1][tuple(padded[i : i + 2])] += 1
+                if i:
+                    grams[2][tuple(padded[i - 1 : i + 2])] += 1
+    n, v, m, want = sum(grams[0].values()), len(grams[0]), 100.0, []
+
+    def p(context, x):
+        if not context:
+            return (grams[0][x] + 1) / (n + v + 1)
+        seen = (starts if context[0] == "<start>" else grams[0][context[0]]) if len(context) == 1 else grams[1][context]
+        if not seen:
+            return p(context[1:], x)
+        return (grams[len(context)][(*context, x)] + m * p(context[1:], x)) / (seen + m)
+
     for (i, _), w, h in zip(rows, tokens, held):
-        base = [math.log10((one[x] + 1) / (n + v + 1)) for x in w]
-        model = [math.log10((two[a, x] + m * 10**b) / (ctx[a] + m)) for a, x, b in zip(["<start>", *w], w, base)]
-        want.append((str(i), h, len(w), sum(one[x] > 0 for x in w), n, sum(base), sum(model)))
+        base = sum(math.log10((grams[0][x] + 1) / (n + v + 1)) for x in w)
+        padded = ["<start>", *w]
+        model = sum(math.log10(p(tuple(padded[max(0, k - 1) : k + 1]), x)) for k, x in enumerate(w))
+        want.append((str(i), h, len(w), sum(grams[0][x] > 0 for x in w), n, base, model))
     got = sorted((str(r.doc_id), *tuple(r)[1:]) for r in lm.score_documents(table).collect())
     assert len(got) == len(want)
     for a, b in zip(got, sorted(want)):
         assert a[:5] == b[:5] and a[5] == pytest.approx(b[5], rel=1e-9) and a[6] == pytest.approx(b[6], rel=1e-9)
 
 
-def test_automaton_sums_to_one_and_runs_left_to_right():
-    words_ = np.array([3, 7, 9], np.uint64)
-    counts, m = np.array([2.0, 1.0, 0.0]), 2.0
-    keys = lm.mix(np.array([3, 3, 7], np.uint64), np.array([7, 3, 3], np.uint64), lm._PAIR)
-    order = np.argsort(keys)
-    a = lm.BackoffAutomaton(words_, counts, keys[order], np.array([1.0, 1.0, 1.0])[order], 3, 2, 1, m)
-    for state in (0, 1, -1):
-        total = sum(10 ** next(a.run(np.array([x], np.uint64), state))[1] for x in (3, 7, 5))
-        assert total == pytest.approx(1.0)
-    text = np.array([3, 7, 3, 5, 3], np.uint64)
-    at = np.searchsorted(words_, text[text != 5])
-    assert len(list(a.run(text))) == 5 and len(at) == 4
+def test_automaton_sums_to_one_from_every_state():
+    rng = np.random.default_rng(8)
+    text = rng.integers(0, 4, 40).tolist()
+    around = text + text[:2]  # a ring: each word is followed by one
+    one, two, three = Counter(text), Counter(zip(text, around[1:])), Counter(zip(text, around[1:], around[2:]))
+    n, pairs = 5, [(a, b) for a in range(5) for b in range(5)]  # word 4 is unknown
+    triples = [(a, b, c) for a, b in pairs for c in range(5)]
+    counts = [np.array([float(x[g]) for g in every]) for x, every in ((one, range(n)), (two, pairs), (three, triples))]
+    pair_words = np.array(pairs).T
+    triple_pairs = np.array([(pairs.index(t[:2]), pairs.index(t[1:])) for t in triples]).T
+    a = lm.BackoffAutomaton(*counts, pair_words, triple_pairs, len(text), 4, 0, 3.0)
+
+    def read(state, u, v, x):
+        labels = a.labels(np.array([x]), np.array([pairs.index((v, x))]), np.array([triples.index((u, v, x))]))
+        return a.traverse([y.tolist() for y in labels], state)
+
+    for u, v in pairs:
+        for state in {0, a.word_state[v], a.base + pairs.index((u, v)) if two[u, v] else 0}:
+            assert sum(10 ** read(state, u, v, x)[0] for x in range(5)) == pytest.approx(1.0)
+    assert read(a.word_state[0], 1, 0, 4)[1] == 0  # an unknown word leads to the root
+    u, v, x = text[:3]
+    assert read(a.base + pairs.index((u, v)), u, v, x)[1] == a.base + pairs.index((v, x))
+
+
+def test_long_texts_are_read_in_pieces():
+    a = lm.BackoffAutomaton(np.array([5.0, 4.0]), np.array([3.0, 2.0]), np.array([2.0]), np.array([[0, 1], [1, 0]]), np.array([[0], [1]]), 9, 2, 1, 10.0)
+    word, pair = np.array([0, 1, 0, 1, 0, 1, 0]), np.array([1, 0, 1, 0, 1, 0, 1])
+    triple = np.array([-1, -1, 0, -1, 0, -1, 0])
+    assert a.score(word, pair, triple, 2) == pytest.approx(a.score(word, pair, triple))
 
 
 def test_oracle_sql_on_edges(spark, sf):
