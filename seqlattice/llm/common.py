@@ -135,12 +135,13 @@ def unpack(data: bytes, dtype) -> np.ndarray:
     return np.frombuffer(data, np.uint8).reshape(size, -1).T.copy().view(dtype).ravel()
 
 
-def pack_sorted(keys: np.ndarray) -> bytes:
-    return pack(np.diff(keys, prepend=U(0)))
+def pack_sorted(keys: np.ndarray, bits: int = 64) -> bytes:
+    """Steps between sorted keys, of which only the upper bits are set."""
+    return pack(np.diff(keys >> U(64 - bits), prepend=U(0)))
 
 
-def unpack_sorted(data: bytes) -> np.ndarray:
-    return np.cumsum(unpack(data, np.uint64), dtype=np.uint64)
+def unpack_sorted(data: bytes, bits: int = 64) -> np.ndarray:
+    return np.cumsum(unpack(data, np.uint64), dtype=np.uint64) << U(64 - bits)
 
 
 def bucket_slices(keys: np.ndarray, n_buckets: int):
@@ -154,9 +155,13 @@ def bucket_slices(keys: np.ndarray, n_buckets: int):
 
 
 # ---------------------------------------------------------------- blocks
-def plan_blocks(docs: DataFrame, block_mb: int = 16, bucket_mb: int = 48, fine: int = 2) -> tuple[int, int]:
+def text_bytes(docs: DataFrame) -> int:
+    return docs.agg(F.sum(F.octet_length("text") + 16).alias("b")).first()["b"] or 0
+
+
+def plan_blocks(docs: DataFrame, block_mb: int = 16, bucket_mb: int = 48, fine: int = 2, size: int | None = None) -> tuple[int, int]:
     """(blocks, buckets): sizes stay fixed as the corpus grows, small corpora still use all cores."""
-    size = docs.agg(F.sum(F.octet_length("text") + 16).alias("b")).first()["b"] or 0
+    size = text_bytes(docs) if size is None else size
     parts = shuffle_parts(docs.sparkSession)
 
     def of(mb, most):

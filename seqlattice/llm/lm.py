@@ -22,13 +22,14 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import U, blocked, bucket_slices, crc_mod, mix, pack, pack_sorted, plan_blocks, tokens_lower, unpack, unpack_sorted, word_hashes
+from .common import U, blocked, bucket_slices, crc_mod, mix, pack, pack_sorted, plan_blocks, text_bytes, tokens_lower, unpack, unpack_sorted, word_hashes
 
 #: Hashes that stand for the end and the start of a document; fixed values outside any word's role.
 END, START = U(0x243F6A8885A308D3), U(0x13198A2E03707344)
 _PAIR, _TRIPLE = 0x5851F42D, 0x2545F491
-#: Pairs and triples are known by the upper 52 bits of their hash: the rest would only take up disk.
-_KNOWN = U((1 << 64) - (1 << 12))
+#: Pairs and triples are known by so many bits of their hash beyond the logarithm of the corpus' bytes:
+#: fewer than two in a million then share their key with another one, at any size.
+_SPARE_BITS = 17
 #: Weight that marks a missing arc; weights of arcs are never above zero.
 _NO_ARC = 1.0
 
@@ -53,7 +54,7 @@ class BackoffAutomaton:
         left, right = triple_pairs
         p_triple = (triple_counts + prior * p_pair[right]) / (pair_counts[left] + prior)
         # arcs by word, pair and triple: weight, and the state each leads to
-        self.weights = (np.log10(self.p_word), np.where(pair_counts > 0, np.log10(p_pair), _NO_ARC), np.where(triple_counts > 0, np.log10(p_triple), _NO_ARC))
+        self.weights = (np.log10(self.p_word), np.where(pair_counts > 0, np.log10(p_pair), _NO_ARC), np.append(np.where(triple_counts > 0, np.log10(p_triple), _NO_ARC), _NO_ARC))
         self.word_state = np.where(np.asarray(word_counts) > 0, 1 + np.arange(n), 0)
         self.pair_state = self.base + np.arange(len(pair_counts))
         # failure arcs by state: weight and target
@@ -64,12 +65,11 @@ class BackoffAutomaton:
     def labels(self, word_at, pair_at, triple_at):
         """What the arcs of a text's tokens weigh and lead to; triple_at is -1 where there is none."""
         w1, w2, w3 = self.weights
-        third = np.append(w3, _NO_ARC)[triple_at]
-        return third, w2[pair_at], w1[word_at], self.pair_state[pair_at], self.word_state[word_at]
+        return w3[triple_at], w2[pair_at], w1[word_at], self.pair_state[pair_at], self.word_state[word_at]
 
     def traverse(self, labels, state: int) -> tuple[float, int]:
         """(log10 weight, state) after reading the tokens from left to right."""
-        total, base, fail, back = 0.0, self.base, self.fail, self.back
+        total, base, fail, back = 0.0, self.base, self.fail.data, self.back.data  # plain numbers, not NumPy ones
         for third, second, first, pair, word in zip(*labels):
             if state >= base:
                 if third <= 0.0:
@@ -104,11 +104,14 @@ def score_documents(docs: DataFrame, prior: float = 100.0, held_out: int = 2, fo
     Learns from the documents whose crc32(doc_id) modulo folds is not held_out. A-Z count as
     a-z; a document's tokens are its words and one end, so null and empty texts have one token.
     base_score: add-one unigram log10 probability. score: the automaton's. Words are known by
-    64-bit hashes, pairs and triples by 52 bits. Null doc_id: text of the empty id's fold,
+    64-bit hashes, pairs and triples by fewer, as _SPARE_BITS says. Null doc_id: text of the empty id's fold,
     returned as null. Repeated rows are counted and scored each. An empty table gives no rows.
     """
     docs = docs.select("doc_id", "text")
-    n_blocks, n_buckets = plan_blocks(docs, block_mb=16, bucket_mb=24, fine=1)
+    size = text_bytes(docs)
+    n_blocks, n_buckets = plan_blocks(docs, block_mb=16, bucket_mb=24, fine=2, size=size)
+    bits = min(64, max(1, size).bit_length() + _SPARE_BITS)
+    kinds = (64, bits, bits)  # of words, pairs and triples
     d = blocked(docs, n_blocks, (crc_mod(F.col("doc_id"), folds) == held_out).alias("held_out"))
 
     def load(pdf: pd.DataFrame):
@@ -124,27 +127,32 @@ def score_documents(docs: DataFrame, prior: float = 100.0, held_out: int = 2, fo
         later = np.ones(len(flat), bool)  # a text's first token has but the start before it
         later[begin] = False
         at = np.flatnonzero(later)
-        triples = mix(pairs[at - 1], flat[at], _TRIPLE) & _KNOWN
-        return (flat, pairs & _KNOWN, triples), (train, train, train[at]), sizes, begin, at
+        upper = U((1 << 64) - (1 << (64 - bits)))
+        triples = mix(pairs[at - 1], flat[at], _TRIPLE)
+        pairs &= upper
+        triples &= upper
+        return (flat, pairs, triples), (train, train, train[at]), sizes, begin, at
 
     def table(keys, train):
-        u, at = np.unique(keys, return_inverse=True)
-        return u, at, np.bincount(at[train], minlength=len(u)).astype(np.uint32)
+        u, counts = np.unique(keys, return_counts=True)
+        held, less = np.unique(keys[~train], return_counts=True)
+        counts[np.searchsorted(u, held)] -= less
+        return u, counts.astype(np.uint32)
 
     def send(pdf: pd.DataFrame) -> pd.DataFrame:
         block = int(pdf["block"].iloc[0])
         every, train, _, _, _ = load(pdf)
         rows = []
         for kind, keys in enumerate(every):
-            u, _, counts = table(keys, train[kind])
+            u, counts = table(keys, train[kind])
             starts = int((~pdf["held_out"].to_numpy(bool)).sum())
-            rows += [(b, block, kind, starts if not kind and not i else 0, pack_sorted(u[s]), pack(counts[s])) for i, (b, s) in enumerate(bucket_slices(u, n_buckets))]
+            rows += [(b, block, kind, starts if not kind and not i else 0, pack_sorted(u[s], kinds[kind]), pack(counts[s])) for i, (b, s) in enumerate(bucket_slices(u, n_buckets))]
         return pd.DataFrame(rows, columns=["bucket", "block", "kind", "starts", "keys", "counts"])
 
     def answer(pdf: pd.DataFrame) -> pd.DataFrame:
         out = []
         for kind, part in pdf.groupby("kind"):
-            lists = [unpack_sorted(x) for x in part["keys"]]
+            lists = [unpack_sorted(x, kinds[kind]) for x in part["keys"]]
             counts = np.concatenate([unpack(x, np.uint32) for x in part["counts"]]).astype(np.float64)
             u, at = np.unique(np.concatenate(lists), return_inverse=True)
             sums = np.bincount(at, counts, len(u)).astype(np.int64)
