@@ -160,14 +160,18 @@ def text_bytes(docs: DataFrame) -> int:
 
 
 def plan_blocks(docs: DataFrame, block_mb: int = 16, bucket_mb: int = 48, fine: int = 2, size: int | None = None) -> tuple[int, int]:
-    """(blocks, buckets): sizes stay fixed as the corpus grows, small corpora still use all cores."""
+    """(blocks, buckets): sizes stay fixed as the corpus grows, small corpora still use all cores.
+
+    Blocks of 2 MB and buckets of 4 MB are the least, however many partitions a shuffle has: a
+    block sends a message to each bucket.
+    """
     size = text_bytes(docs) if size is None else size
     parts = shuffle_parts(docs.sparkSession)
 
-    def of(mb, most):
-        return max(1, -(-size // (mb << 20)), min(most, -(-size // (1 << 18))))
+    def of(mb, least, most):
+        return max(1, -(-size // (mb << 20)), min(most, -(-size // (least << 20))))
 
-    return of(block_mb, fine * parts), of(bucket_mb, parts)
+    return of(block_mb, 2, fine * parts), of(bucket_mb, 4, parts)
 
 
 def blocked(docs: DataFrame, n_blocks: int, *more: Column) -> DataFrame:
