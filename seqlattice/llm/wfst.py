@@ -1,13 +1,16 @@
 """SentencePiece encoding as a shortest path through composed weighted transducers.
 
-Three transducers are compiled from the model file: the normaliser (blanks to the piece mark,
-one mark in front of a text), the pieces, and byte fallback, which spells a character that no
-piece covers in UTF-8 bytes. Their composition with an input is a graph over (place, last
-piece), and the result is its shortest path in the tropical semiring. For a unigram model an
-arc weighs minus its piece's score. A BPE model merges the best-scored neighbours first, which
-no sum of piece scores reproduces; there a piece may follow another exactly if the two,
-standing alone, would be merged into just these two, so an arc weighs nothing or infinity
-and one path of finite weight is left: the model's own segmentation.
+Four machines are compiled from the model file. The normaliser rewrites blanks to the piece mark
+and puts one mark in front of a text. The pieces are a trie, read from a piece's last character
+to its first; a path to a final state is an arc of the composition, weighted by the model. Byte
+fallback has an arc for any character that no piece covers and spells it in UTF-8 bytes. Their
+composition with an input is a graph over its places. For a unigram model an arc weighs minus
+its piece's score. A BPE model merges the best-scored neighbours first, which no sum of piece
+scores reproduces; its fourth machine, whose state is the last piece, gives an arc infinite
+weight if merging would have reached across the border between the last piece and the new one,
+and none otherwise. One path of finite weight is left to each place: the model's segmentation of
+the text so far. The result is the path of least weight to the end, in the tropical semiring,
+by relaxing the arcs in the order of places.
 
 Texts fall apart between characters that no piece holds side by side, marks always, so each
 chunk is composed once per worker and kept in a bounded cache.
@@ -32,9 +35,10 @@ MARK = "▁"
 #: Piece types and fields of the model format; fixed values.
 _NORMAL, _UNKNOWN, _CONTROL, _USER, _UNUSED, _BYTE = 1, 2, 3, 4, 5, 6
 _PIECES, _TRAINER, _NORMALISER = 1, 2, 3
-_NONE: dict = {}
 #: Tropical weight of a character that no piece covers.
 _NO_PIECE = 1e6
+#: Key of the piece that ends at a state of the trie; no character is empty.
+_FINAL = ""
 
 
 def _fields(data: bytes):
@@ -85,14 +89,40 @@ class _Paths(dict):
         return got
 
 
+class Normaliser:
+    """Blanks become marks, one mark goes in front; squeeze drops outer blanks and joins runs.
+
+    Arcs by state and kind of character (blank or not): output before the character, whether the
+    character itself is copied, and the next state. 0: at the start or copying; 1: has read
+    blanks that wait for a character; 2: blanks at the start.
+    """
+
+    def __init__(self, prefix_mark: bool, squeeze: bool):
+        self.prefix, self.squeeze = MARK if prefix_mark else "", squeeze
+        self.map = {ord(" "): MARK}
+        self.arcs = {(2, True): ("", False, 2), (2, False): ("", True, 0), (0, True): ("", False, 1), (0, False): ("", True, 0), (1, True): ("", False, 1), (1, False): (MARK, True, 0)}
+
+    def __call__(self, text: str) -> str:
+        if not self.squeeze:  # one state, so an arc depends on nothing but the character
+            return self.prefix + text.translate(self.map) if text else text
+        state, out = 2, []
+        for c in text:
+            before, copied, state = self.arcs[state, c == " "]
+            out.append(before)
+            if copied:
+                out.append(c)
+        done = "".join(out)
+        return (self.prefix + done).rstrip(MARK) if done else done
+
+
 class PieceTransducer:
-    """Normaliser, pieces and byte fallback of a model file, and shortest paths through them."""
+    """Normaliser, pieces, byte fallback and merge order of a model file, and paths through them."""
 
     def __init__(self, model: bytes, cache_size: int = 400_000):
         self.ids: dict[str, int] = {}
         self.scores: dict[str, float] = {}
         self.byte_ids, self.spelled = [-1] * 256, []
-        self.prefix_mark, self.squeeze, self.unigram, self.unknown = True, True, True, 0
+        self.prefix_mark, squeeze, self.unigram, self.unknown = True, True, True, 0
         for number, value in _fields(model):
             if number == _PIECES:
                 part = dict(_fields(value))
@@ -110,23 +140,29 @@ class PieceTransducer:
                 part = dict(_fields(value))
                 if part.get(2):
                     raise ValueError("models with a character map in the normaliser are not supported")
-                self.prefix_mark, self.squeeze = bool(part.get(3, 1)), bool(part.get(4, 1))
+                self.prefix_mark, squeeze = bool(part.get(3, 1)), bool(part.get(4, 1))
         if any(MARK in p.lstrip(MARK) for p in self.ids):
             raise ValueError("a piece holds the mark after another character")
-        self.arcs = {p[:i]: False for p in self.ids for i in range(1, len(p) + 1)} | dict.fromkeys(self.ids, True)
+        self.normalise = Normaliser(self.prefix_mark, squeeze)
+        self.trie: dict = {}
+        for p in self.ids:
+            state = self.trie
+            for c in reversed(p):
+                state = state.setdefault(c, {})
+            state[_FINAL] = p
         self.chunks = re.compile(f"{MARK}*[^{MARK}]+|{MARK}+").findall
         self.joined = {p[i : i + 2] for p in self.ids for i in range(len(p) - 1)}
-        self.longest = max(map(len, self.ids), default=1)
-        self.follows: dict[str, dict[str, bool]] = {}
-        self.n_follows = 0
+        runs = [len(p) for p in self.ids if p == MARK * len(p) and len(p) > 1]
+        level = {self.scores[MARK * n] for n in runs}
+        #: Lengths of runs of marks that are pieces, if merging them is due last and all at once.
+        self.runs = sorted({1, *runs}) if not self.unigram and len(level) == 1 and min(self.scores.values()) in level else []
+        if self.runs and any(p.startswith(2 * MARK) and p.strip(MARK) for p in self.ids):
+            raise ValueError("a piece holds several marks and other characters")
+        self.halves: dict[str, tuple[str, str]] = {}
+        self.order: dict[str, dict[str, bool]] = {}
+        self.n_order = 0
         self.paths = _Paths(self, cache_size)
 
-    def normalise(self, text: str) -> str:
-        if self.squeeze:
-            text = re.sub(" +", " ", text).strip(" ")
-        text = text.replace(" ", MARK)
-        return MARK + text if text and self.prefix_mark else text
-
     def merged(self, chunk: str) -> list[str]:
         """Pieces by repeated merges of the best-scored, then leftmost, neighbours: the definition."""
         parts = list(chunk)
@@ -138,77 +174,123 @@ class PieceTransducer:
                     best, at = score, i
             if at < 0:
                 return parts
+            if len(parts) == 2 and chunk not in self.halves:
+                self.halves[chunk] = (parts[0], parts[1])
             parts[at : at + 2] = [parts[at] + parts[at + 1]]
 
-    def _may_follow(self, last: str, piece: str) -> bool:
-        """Are last and piece, standing alone, merged into just these two?"""
-        self.n_follows += 1
-        if self.n_follows > 2_000_000:
-            self.follows.clear()
-            self.n_follows = 0
-        ok = self.merged(last + piece) == ([last, piece] if last else [piece])
-        self.follows.setdefault(last, {})[piece] = ok
+    def _split(self, piece: str) -> tuple[str, str]:
+        """The two pieces that the last merge joined; ("", "") where there was none."""
+        if piece not in self.halves:
+            if len(piece) < 2 or self.merged(piece) != [piece]:
+                self.halves[piece] = ("", "")
+        return self.halves[piece]
+
+    def _borders(self, last: str, piece: str) -> bool:
+        """The merge-order machine's arc: does the border between last and piece survive merging?
+
+        The pieces along the border, from the whole ones to single characters, exist in the
+        opposite order of their merges. A pair of them that forms a piece crosses the border if
+        that merge is due before either of the two is merged into the next larger one.
+        """
+        scores, a, b = self.scores, last, piece
+        until_a = until_b = -math.inf  # the score at which a, b are taken up by a larger piece
+        while True:
+            crossing = scores.get(a + b)
+            # of equally due merges the leftmost is first: one that takes up a, then the crossing one, then b's
+            if crossing is not None and crossing > until_a and crossing >= until_b:
+                return False
+            left, right = self._split(a)[1], self._split(b)[0]
+            if left and (not right or scores[a] <= scores[b]):
+                until_a, a = scores[a], left
+            elif right:
+                until_b, b = scores[b], right
+            else:
+                return True
+
+    def may_follow(self, last: str, piece: str) -> bool:
+        row = self.order.get(last)
+        if row is None:
+            row = self.order[last] = {}
+        ok = row.get(piece)
+        if ok is None:
+            self.n_order += 1
+            if self.n_order > 2_000_000:
+                self.order.clear()
+                self.n_order, row = 0, self.order.setdefault(last, {})
+            alone = piece not in self.ids or len(piece) == 1 or self._split(piece)[0] != ""
+            ok = row[piece] = alone and (not last or last not in self.ids or piece not in self.ids or self._borders(last, piece))
         return ok
 
     def shortest_path(self, chunk: str) -> list[str]:
         """Pieces on the path of least weight; characters that no piece covers stand alone."""
-        return self._least_sum(chunk) if self.unigram else self._only_finite(chunk)
-
-    def _least_sum(self, chunk: str) -> list[str]:
-        n, arcs = len(chunk), self.arcs
-        last: list = [None] * (n + 1)
-        weight = [0.0] + [math.inf] * n
-        for i in range(n):
-            for j in range(i + 1, n + 1):
-                piece = chunk[i:j]
-                whole = arcs.get(piece)
-                if whole is None and j > i + 1:
+        n, trie, scores, unigram, follows = len(chunk), self.trie, self.scores, self.unigram, self.may_follow
+        weight, last = [0.0] * (n + 1), [""] * (n + 1)
+        for j in range(1, n + 1):
+            state, arcs, i = trie, [], j
+            while i:
+                i -= 1
+                state = state.get(chunk[i])
+                if state is None:
                     break
-                if whole or j == i + 1:
-                    total = weight[i] + (-self.scores[piece] if whole else _NO_PIECE)
-                    if total < weight[j]:
-                        weight[j], last[j] = total, piece
+                if _FINAL in state:
+                    arcs.append(state[_FINAL])
+            best = math.inf
+            for piece in reversed(arcs):
+                before = j - len(piece)
+                if unigram:
+                    total = weight[before] - scores[piece]
+                elif follows(last[before], piece):
+                    total = weight[before]
+                else:
+                    continue
+                if total < best:
+                    best, last[j] = total, piece
+                    if not unigram:  # no other arc to this place has finite weight
+                        break
+            if best == math.inf:  # byte fallback, or a character that stands alone
+                best, last[j] = weight[j - 1] + _NO_PIECE, chunk[j - 1]
+            weight[j] = best
         out, at = [], n
         while at:
             out.append(last[at])
             at -= len(last[at])
         return out[::-1]
 
-    def _only_finite(self, chunk: str) -> list[str]:
-        """Weights are nothing or infinity. Each place is reached by one finite path at most, so
-        longest arcs are tried first and a place that leads nowhere is left for good."""
-        n, ids, most = len(chunk), self.ids, self.longest
-        path: list[str] = []
-        dead = bytearray(n + 1)
-        at, before, end = 0, "", min(n, most)
-        while at < n:
-            row = self.follows.get(before, _NONE)
-            for j in range(end, at, -1):
-                piece = chunk[at:j]
-                if (piece in ids or j == at + 1) and not dead[j]:
-                    ok = row.get(piece)
-                    if ok or (ok is None and self._may_follow(before, piece)):
-                        path.append(piece)
-                        at, before, end = j, piece, min(n, j + most)
-                        break
-            else:
-                dead[at] = 1
-                piece = path.pop()
-                end = at - 1
-                at -= len(piece)
-                before = path[-1] if path else ""
-        return path
-
     def parts(self, chunk: str) -> list[str]:
         """The chunk, cut where no piece can reach across."""
         joined = self.joined
         cuts = [i for i in range(1, len(chunk)) if chunk[i - 1 : i + 1] not in joined]
         return [chunk[i:j] for i, j in zip([0, *cuts], [*cuts, len(chunk)])] if cuts else [chunk]
 
+    def _marks(self, n: int) -> list[str]:
+        """A run of n marks in the fewest pieces, of which the last is the shortest that will do.
+
+        Runs of equal score have no order of their own; merging the leftmost first lets the first
+        piece grow while it can, which is this path.
+        """
+        weight, last = [0] + [n + 1] * n, [0] * (n + 1)
+        for j in range(1, n + 1):
+            for size in self.runs:
+                if size <= j and weight[j - size] + 1 < weight[j]:
+                    weight[j], last[j] = weight[j - size] + 1, size
+        out = []
+        while n:
+            out.append(MARK * last[n])
+            n -= last[n]
+        return out[::-1]
+
+    def pieces(self, chunk: str) -> list[str]:
+        """The chunk's path; of several marks in front the word may take the last one."""
+        n = len(chunk) - len(chunk.lstrip(MARK))
+        if n < 2 or not self.runs:
+            return self.shortest_path(chunk)
+        rest = self.shortest_path(chunk[n - 1 :]) if len(chunk) > n else [MARK]
+        return self._marks(n) + rest[1:] if rest[0] == MARK else self._marks(n - 1) + rest
+
     def compose(self, chunk: str) -> bytes:
-        """Ids of the chunk's shortest path, byte fallback applied, as packed 32-bit integers."""
+        """Ids of the chunk's path, byte fallback applied, as packed 32-bit integers."""
         ids = array("i")
-        for piece in self.shortest_path(chunk):
+        for piece in self.pieces(chunk):
             if piece in self.ids:
                 ids.append(self.ids[piece])
             elif min(self.byte_ids) < 0:

@@ -212,12 +212,33 @@ def test_pieces_equal_library(table, pieces):
     library = sentencepiece.SentencePieceProcessor(model_file=tokenizer("piece_bpe_32k.model"))
     got = {r.doc_id: r for r in wfst.encode_documents(table, tokenizer("piece_bpe_32k.model"), with_ids=True).collect()}
     for i, t in rows_of(table):
-        if "\x00" not in (t or ""):
-            assert got[i].ids == library.encode(t or ""), t
+        assert got[i].ids == library.encode(t or ""), t
         assert got[i].round_trip and got[i].n_pieces == len(got[i].ids)
         assert got[i].decoded == (t or "").replace("▁", " ")
 
 
+def test_paths_equal_merging(pieces):
+    import random
+
+    rng, every, mark = random.Random(3), sorted(pieces.ids), wfst.MARK
+    for _ in range(5000):
+        a, b = rng.choice(every), rng.choice(every).lstrip(mark) or "x"
+        if a.strip(mark) and b in pieces.ids:
+            assert pieces.may_follow(a, b) == (pieces.merged(a + b) == [a, b]), (a, b)
+    for n in range(1, 70):
+        for word in ("", "lighter", "漢", "\U00010348", "xq", ".", "\x00"):
+            assert pieces.pieces(mark * n + word) == pieces.merged(mark * n + word), (n, word)
+    for _ in range(2000):
+        text = mark + "".join(rng.choice("abcdefgilmnorstuéñ.0") for _ in range(rng.randint(1, 20)))
+        assert pieces.pieces(text) == pieces.merged(text)
+
+
+def test_normaliser_that_squeezes():
+    plain, squeeze = wfst.Normaliser(True, False), wfst.Normaliser(True, True)
+    assert plain("  a  b ") == "▁▁▁a▁▁b▁" and squeeze("  a  b ") == "▁a▁b"
+    assert plain("") == squeeze("") == squeeze("  ") == "" and wfst.Normaliser(False, True)(" a") == "a"
+
+
 def test_unigram_path():
     def field(n, data):
         return bytes([n << 3 | 2, len(data)]) + data
