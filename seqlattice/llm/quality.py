@@ -1,9 +1,11 @@
 """Quality by weak supervision, in DataFrame functions alone.
 
-Rules vote good (1) or bad (0) or abstain (null). Documents are counted by their pattern of
+Each rule looks at one feature and votes good (1) in a range that is usual for prose, bad (0)
+beyond a wider one, and abstains (null) in between. Documents are counted by their pattern of
 votes, of which there are at most three to the power of the rules; expectation-maximisation
 over these counts estimates how each rule votes for good and for bad documents, abstentions
-included, and each document gets the posterior probability of being good.
+included, and each document gets the posterior probability of being good. A rule whose bad votes
+don't go along with the others' is found to say little, and can't reject a document alone.
 """
 
 from __future__ import annotations
@@ -68,56 +70,55 @@ def features(docs: DataFrame) -> DataFrame:
 
 
 def rules() -> dict[str, tuple[Column, Column]]:
-    """(bad, good) condition of each rule; neither: it abstains. Thresholds are fixed values.
-
-    Rules that look for one symptom abstain where they don't find it.
-    """
-    c, never = F.col, F.lit(False)
+    """(bad, good) condition of each rule; neither: it abstains. Thresholds are fixed values."""
+    n, chars, symbols, letters, upper, shouts, stops = (F.col(c) for c in ("n_words", "word_chars", "n_symbols", "n_letters", "n_upper", "n_shouts", "n_stops"))
+    again, lines, same = F.col("n_repeat_words"), F.col("n_lines"), F.col("n_dup_lines")
     return {
-        "length": (c("n_words") < 10, never),
-        "word_length": ((c("word_chars") > 16 * c("n_words")) | (c("word_chars") < 2 * c("n_words")), never),
-        "symbols": (10 * c("n_symbols") > c("n_words"), never),
-        "repeated_lines": (10 * c("n_dup_lines") > 3 * c("n_lines"), never),
-        "repeated_words": (5 * c("n_repeat_words") > c("n_words"), never),
-        "letters": (10 * c("n_letters") < 9 * c("word_chars"), never),
-        "capitals": (2 * c("n_upper") > c("n_letters"), never),
-        "shouting": (5 * c("n_shouts") > c("n_words"), never),
-        "sentences": (200 * c("n_stops") < c("n_words"), 50 * c("n_stops") >= c("n_words")),
+        "length": (n < 60, n >= 120),
+        "word_length": ((chars > 7 * n) | (chars < 4 * n), (chars <= 6 * n) & (2 * chars >= 9 * n)),
+        "symbols": (10 * symbols > n, 50 * symbols <= n),
+        "repeated_lines": (10 * same > 3 * lines, same == 0),
+        "repeated_words": (5 * again > n, again == 0),
+        "letters": (10 * letters < 9 * chars, 20 * letters >= 19 * chars),
+        "capitals": (2 * upper > letters, 10 * upper < letters),
+        "shouting": (5 * shouts > n, shouts == 0),
+        "sentences": (200 * stops < n, (50 * stops >= n) & (5 * stops <= n)),
     }
 
 
-#: Beliefs about a rule before any data, fixed values: shares of its votes for good and for bad documents.
-_BELIEF = {True: {1: 0.5, 0: 0.005, None: 0.495}, False: {1: 0.44, 0: 0.12, None: 0.44}}
+#: Where estimation starts, fixed values: shares of a rule's votes for good and for bad documents.
+_BELIEF = {True: {1: 0.75, 0: 0.02, None: 0.23}, False: {1: 0.55, 0: 0.2, None: 0.25}}
 
 
-def fit_votes(patterns: list[tuple[tuple, int]], prior: float = 0.85, strength: float = 1.0, rounds: int = 200, tolerance: float = 1e-9):
+def fit_votes(patterns: list[tuple[tuple, int]], prior: float = 0.85, strength: float = 20.0, rounds: int = 500, tolerance: float = 1e-9):
     """(log prior odds, weight of each rule's vote) from (votes, documents) of each pattern.
 
-    Expectation-maximisation from the beliefs that rules rarely call good documents bad and that
-    each symptom shows in some of the bad ones. The beliefs stay in the estimates with the given
-    strength, as a share of each class, so that the classes keep their meaning and no weight is
-    infinite, at any number of documents.
+    Expectation-maximisation from the beliefs that bad votes are rarer for good documents. The
+    beliefs count as much as strength documents, however many there are, so they name the
+    classes, keep weights finite and wash out as documents come in.
     """
     k = len(patterns[0][0]) if patterns else 0
-    p_good, says = {True: prior, False: 1 - prior}, [_BELIEF] * k
+    p_good, says = prior, [_BELIEF] * k
     for _ in range(rounds):
-        weights = [{v: math.log(says[j][True][v] / says[j][False][v]) for v in (1, 0, None)} for j in range(k)]
-        odds = math.log(p_good[True] / p_good[False])
-        mass = {True: prior, False: 1 - prior}
+        mass = {True: strength * prior, False: strength * (1 - prior)}
         votes = [{g: {v: mass[g] * _BELIEF[g][v] for v in (1, 0, None)} for g in (True, False)} for _ in range(k)]
+        odds, weights = _weights(p_good, says)
         for pattern, n in patterns:
-            z = odds + sum(weights[j][v] for j, v in enumerate(pattern))
+            z = odds + sum(w[v] for w, v in zip(weights, pattern))
             good = 1 / (1 + math.exp(-max(-700.0, min(700.0, z))))
-            for g, share in ((True, good), (False, 1 - good)):
-                mass[g] += n * share
+            for g, share in ((True, n * good), (False, n * (1 - good))):
+                mass[g] += share
                 for j, v in enumerate(pattern):
-                    votes[j][g][v] += n * share
-        total, before = mass[True] + mass[False], p_good[True]
-        p_good = {g: mass[g] / total for g in mass}
-        says = [{g: {v: (votes[j][g][v] / mass[g] + strength * _BELIEF[g][v]) / (1 + strength) for v in (1, 0, None)} for g in (True, False)} for j in range(k)]
-        if abs(before - p_good[True]) < tolerance:
+                    votes[j][g][v] += share
+        says = [{g: {v: x[g][v] / mass[g] for v in x[g]} for g in x} for x in votes]
+        before, p_good = p_good, mass[True] / (mass[True] + mass[False])
+        if abs(before - p_good) < tolerance:
             break
-    return odds, weights
+    return _weights(p_good, says)
+
+
+def _weights(p_good: float, says: list) -> tuple[float, list[dict]]:
+    return math.log(p_good / (1 - p_good)), [{v: math.log(x[True][v] / x[False][v]) for v in (1, 0, None)} for x in says]
 
 
 def score_quality(docs: DataFrame, least: float = 0.5) -> DataFrame:

@@ -153,11 +153,43 @@ def test_em_finds_accuracies():
     for _ in range(4000):
         good = rng.random() < 0.7
         counts[tuple(int(good) if rng.random() < a else None if rng.random() < 0.5 else int(not good) for a in (0.9, 0.8, 0.7, 0.85))] += 1
-    odds, weights = quality.fit_votes(list(counts.items()), strength=0.01)
+    odds, weights = quality.fit_votes(list(counts.items()))
     assert weights[0][1] > weights[2][1] > 0 > weights[0][0]
     assert 0.6 < 1 / (1 + math.exp(-odds)) < 0.8
 
 
+def test_beliefs_wash_out():
+    rng = np.random.default_rng(6)
+    says = {True: ([0.9, 0.02, 0.08], [0.5, 0.4, 0.1], [0.97, 0.01, 0.02], [0.8, 0.1, 0.1]), False: ([0.2, 0.7, 0.1], [0.5, 0.4, 0.1], [0.6, 0.38, 0.02], [0.3, 0.6, 0.1])}
+    counts = Counter()
+    for _ in range(40_000):
+        good = rng.random() < 0.8
+        counts[tuple((1, 0, None)[rng.choice(3, p=p)] for p in says[bool(good)])] += 1
+    odds, weights = quality.fit_votes(list(counts.items()))
+    assert odds == pytest.approx(math.log(4), abs=0.25)
+    for j, w in enumerate(weights):
+        for i, v in enumerate((1, 0)):
+            assert w[v] == pytest.approx(math.log(says[True][j][i] / says[False][j][i]), abs=0.35)
+    assert abs(weights[1][0]) < 0.1  # a rule that votes alike for both says nothing
+
+
+def test_posteriors_are_the_fitted_model(table):
+    rows = quality.score_quality(table).collect()
+    votes = [tuple(r)[9:] for r in rows]
+    odds, weights = quality.fit_votes(sorted(Counter(votes).items(), key=str))
+    for r, v in zip(rows, votes):
+        p = 1 / (1 + math.exp(-(odds + sum(w[x] for w, x in zip(weights, v)))))
+        assert r.posterior == pytest.approx(p, abs=1e-9) and r.kept == (not r.base_failed and p >= 0.5)
+
+
+def test_verdict_is_not_that_all_must_pass(spark):
+    rows = queries()["op3_quality_rules"](spark, "/root/testdata/sf0.01").where("not base_failed").collect()
+    objected = [r for r in rows if 0 in tuple(r)[9:]]
+    assert any(r.kept for r in objected) and not all(r.kept for r in objected)
+    rejected = [r for r in rows if not r.kept]
+    assert len(rejected) < 0.8 * len(objected)
+
+
 def test_language_id(spark):
     d = "/root/testdata/sf0.01"
     got = queries()["op4_language_id"](spark, d).join(spark.read.parquet(f"{d}/documents.parquet").select("doc_id", "lang"), "doc_id").collect()
