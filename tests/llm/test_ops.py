@@ -313,6 +313,38 @@ def test_models_find_more(spark):
     assert [(s.start, s.end, s.kind) for s in found[1]] == [(2, 34, 3)] and not found[2]
 
 
+def test_models_tell_strings_apart(spark, docs):
+    """Planted kinds that no base pattern finds, against identifiers and words of the documents."""
+    rng = np.random.default_rng(15)
+    alphabets = ("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789", "ABCDEFGHJKMNPQRSTVWXYZ0123456789", "abcdefghijkmnopqrstuvwxyz23456789")
+    secrets = ["".join(rng.choice(list(alphabets[i % 3]), 24 + i % 17)) for i in range(150)]
+    parts = ("customer", "account", "monthly", "invoice", "report", "number", "default", "value", "index", "update", "handler", "weekly")
+    plain = ["_".join(rng.choice(parts, 3)) for _ in range(100)] + ["".join(w.title() for w in rng.choice(parts, 3)) for _ in range(50)]
+    rows = [(10**6 + i, f"see {w} there", "en", "s", 0) for i, w in enumerate(secrets + plain)]
+    every = docs.unionByName(spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").select(*[F.col(c).cast(t) for c, t in docs.dtypes]))
+    found = {r.doc_id: [s for s in r.spans if s.kind == 3] for r in secret_scan.find_spans(every).collect()}
+    hits = [bool(found[10**6 + i]) for i in range(len(rows))]
+    assert sum(hits[: len(secrets)]) >= 0.95 * len(secrets)
+    assert sum(hits[len(secrets) :]) <= 0.03 * len(plain)
+    assert all(s.start == 4 for i in range(len(secrets)) for s in found[10**6 + i][:1])
+    assert sum(bool(found[i]) for i in found if i < 10**6) <= 0.01 * len(found)
+
+
+def test_many_hits_in_a_long_text(spark):
+    text = " ".join(f"token={i:016x}é" for i in range(6_000))
+    d = spark.createDataFrame([(1, text)], "doc_id long, text string")
+    r = secret_scan.scan_secrets(d).first()
+    assert (r.n_assign, r.n_hex) == (6_000, 6_000) and r.spans.endswith(f":{len(text) - 1}")
+    assert secret_scan.redact(d).first().text == " ".join(["[SECRET]é"] * 6_000)
+
+
+def test_running(spark):
+    rows = [list(range(n)) for n in (0, 1, 2, 3, 17, 100)]
+    d = spark.createDataFrame([(r,) for r in rows], "x array<int>").select("x", secret_scan.running(F.col("x")).alias("sums"), secret_scan.running(F.col("x"), F.greatest).alias("tops"))
+    for r in d.collect():
+        assert r.sums == np.cumsum(r.x).tolist() and r.tops == np.maximum.accumulate(np.array(r.x, int)).tolist()
+
+
 def test_redact(edge):
     out = {r.doc_id: r for r in secret_scan.redact(edge).collect()}
     assert out[11].text.count("[SECRET]") >= 3 and "AKIA" not in out[11].text and out[11].n_chars == len(out[11].text)
