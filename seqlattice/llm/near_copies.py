@@ -1,11 +1,14 @@
 """Near copies by exact Jaccard similarity of word shingles, found without loss.
 
-Shingles are put in one order for the whole corpus: those seen least in a bounded sample first,
-then by hash. Of n shingles only the first n - ceil(least * n) + 1 are looked up, since two texts
-of similarity least or more must share one of them. The order changes the work, never the result.
-Texts that share one are compared in two rounds: first each with the smallest of its shingle's
-group, then all pairs that the first round's links leave in different groups. So a large group
-of copies costs a star instead of all its pairs.
+Candidates come from two searches, and every candidate pair is verified on whole texts. The first
+one is the SimHash operator: fingerprints of the same shingles, linked through vantage-point
+trees; it finds close copies cheaply, and misses those with more differing bits. The second
+finds all the rest. Shingles are put in one order for the whole corpus: those seen least in a
+bounded sample first, then by hash. Of n shingles only the first n - ceil(least * n) + 1 are
+looked up, since two texts of similarity least or more must share one of them. The order changes
+the work, never the result. Texts that share one are compared in two rounds: first each with a
+few of its shingle's group, then all pairs that the first round's links leave in different
+groups. So a large group of copies costs a few stars instead of all its pairs.
 """
 
 from __future__ import annotations
@@ -20,10 +23,12 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import checkpoint, tokens_lower
-from .simhash import components
+from .simhash import RADIUS, components, fingerprints, linked_pairs
 
 WIDTH = 5
 LEAST = 0.8
+#: Texts of a shingle's group that all others are compared with in the first round.
+_CENTRES = 4
 
 
 def text_key(text: Column) -> Column:
@@ -116,22 +121,35 @@ def _verified(pairs: DataFrame, docs: DataFrame, width: int, least: float) -> Da
     return checkpoint(both.mapInPandas(run, "u long, v long"))
 
 
+def _simhash_stars(docs: DataFrame, width: int) -> DataFrame:
+    """(key, other): each text with a text of its fingerprint, and of the one its fingerprint is linked to."""
+    keyed = fingerprints(docs.select(text_key(F.col("text")).alias("doc_id"), "text"), width).toDF("key", "fp").distinct()
+    classes = checkpoint(keyed.groupBy("fp").agg(F.min("key").alias("first"), F.count("*").alias("texts")))
+    same = keyed.join(classes.where("texts > 1"), "fp").select("key", F.col("first").alias("other"))
+    links = linked_pairs(classes.select("fp"), RADIUS)
+    first = classes.select("fp", "first")
+    near = links.join(first.toDF("u", "key"), "u").join(first.toDF("v", "other"), "v").select("key", "other")
+    return same.unionAll(near).where("key <> other")
+
+
 def near_copies(docs: DataFrame, width: int = WIDTH, least: float = LEAST, sample_rows: int = 20_000, most_common: int = 200_000) -> DataFrame:
     """(node, root): text keys of texts linked to others; root is the smallest key of its group.
 
     Every two texts with Jaccard similarity of at least least are linked; equal texts share a key.
     Texts that are linked to no other are not listed.
     """
-    heads = _prefixes(docs, width, least, _common(docs, width, sample_rows, most_common))
-    low = heads.groupBy("h").agg(F.min("key").alias("low"), F.max("key").alias("high")).where("low < high").select("h", "low")
-    heads = checkpoint(heads.join(low, "h").distinct())
-
-    star = heads.alias("a").where("key = low").join(heads.alias("b").where("key <> low"), "h").where(_possible(least)).select(F.col("a.key").alias("u"), F.col("b.key").alias("v")).distinct()
-    star = checkpoint(star)
+    heads = _prefixes(docs, width, least, _common(docs, width, sample_rows, most_common)).distinct()
+    centre = [F.min(F.struct(F.xxhash64("key", F.lit(i)).alias("place"), "key", "n", "at")) for i in range(_CENTRES)]
+    shared = heads.groupBy("h").agg(F.min("key").alias("low"), F.max("key").alias("high"), F.array_distinct(F.transform(F.array(*centre), lambda c: F.struct(c["key"].alias("key"), c["n"].alias("n"), c["at"].alias("at")))).alias("centres")).where("low < high")
+    heads = checkpoint(heads.join(shared.select("h", "centres"), "h"))
+
+    centred = heads.select(F.struct("key", "n", "at").alias("b"), F.explode("centres").alias("a")).where("a.key <> b.key").where(_possible(least))
+    star = centred.select("a.key", F.col("b.key").alias("other")).unionAll(_simhash_stars(docs, width))
+    star = checkpoint(star.select(F.least("key", "other").alias("u"), F.greatest("key", "other").alias("v")).distinct())
     links = _verified(star, docs, width, least)
     roots = components(links)
 
-    left = heads.join(roots, heads.key == roots.node, "left").select("h", "key", "n", "at", F.coalesce("root", "key").alias("root"))
+    left = heads.drop("centres").join(roots, heads.key == roots.node, "left").select("h", "key", "n", "at", F.coalesce("root", "key").alias("root"))
     mixed = left.groupBy("h").agg(F.min("root").alias("r"), F.max("root").alias("s")).where("r < s").select("h")
     left = checkpoint(left.join(mixed, "h", "left_semi"))
     rest = left.alias("a").join(left.alias("b"), "h").where((F.col("a.key") < F.col("b.key")) & (F.col("a.root") != F.col("b.root"))).where(_possible(least))
