@@ -99,10 +99,13 @@ def _prefixes(docs: DataFrame, width: int, least: float, common) -> DataFrame:
 
 
 def _possible(least: float) -> Column:
-    """Whether sizes and ranks of a shared shingle leave room for the similarity."""
-    size = F.col("a.n") + F.col("b.n")
-    shared = F.least("a.at", "b.at") + 1 + F.least(F.col("a.n") - 1 - F.col("a.at"), F.col("b.n") - 1 - F.col("b.at"))
-    return shared >= (least / (1 + least)) * size - 1e-6
+    """Whether the texts can be similar if this is the first shingle in order that they share.
+
+    Then they share at most this one and what comes after it in the shorter rest. A similar pair
+    passes at its first shared shingle, and need not at any other.
+    """
+    shared = 1 + F.least(F.col("a.n") - 1 - F.col("a.at"), F.col("b.n") - 1 - F.col("b.at"))
+    return shared >= (least / (1 + least)) * (F.col("a.n") + F.col("b.n")) - 1e-6
 
 
 def _verified(pairs: DataFrame, docs: DataFrame, width: int, least: float) -> DataFrame:
@@ -139,7 +142,8 @@ def near_copies(docs: DataFrame, width: int = WIDTH, least: float = LEAST, sampl
     Texts that are linked to no other are not listed.
     """
     heads = _prefixes(docs, width, least, _common(docs, width, sample_rows, most_common)).distinct()
-    centre = [F.min(F.struct(F.xxhash64("key", F.lit(i)).alias("place"), "key", "n", "at")) for i in range(_CENTRES)]
+    # a text that others were made from has few shingles of its own, so the shared ones rank low in it
+    centre = [F.min(F.struct((F.col("at") if i % 2 == 0 else F.lit(0)).alias("rank"), F.xxhash64("key", F.lit(i)).alias("place"), "key", "n", "at")) for i in range(_CENTRES)]
     shared = heads.groupBy("h").agg(F.min("key").alias("low"), F.max("key").alias("high"), F.array_distinct(F.transform(F.array(*centre), lambda c: F.struct(c["key"].alias("key"), c["n"].alias("n"), c["at"].alias("at")))).alias("centres")).where("low < high")
     heads = checkpoint(heads.join(shared.select("h", "centres"), "h"))
 
