@@ -2,12 +2,12 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
 from seqlattice.llm import langid, mixing, near_copies, secret_scan, wfst
+from seqlattice.llm.common import shared_home
 from seqlattice.llm.queries import tokenizer
 
 
@@ -23,6 +23,7 @@ def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
     """One document of each group of near copies stays: the one of smallest doc_id.
 
     Near copies share at least 0.8 of all their five-word shingles, or are linked by such pairs.
+    SimHash fingerprints find the close ones, looking up shingles the others.
     """
     return near_copies.keep_one_of_each(docs)
 
@@ -57,12 +58,10 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over the table documents; each stage's rows are written and read again.
 
-    The tables between stages go to the shared folder of spark.checkpoint.dir, or to a
-    temporary one only where that is unset.
+    The tables between stages go to the shared folder of spark.checkpoint.dir.
     """
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    home = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or tempfile.mkdtemp(prefix="pipeline-")
-    home = f"{home}/pipeline-{uuid.uuid4().hex}"
+    home = f"{shared_home(spark)}/pipeline-{uuid.uuid4().hex}"
     for i, (name, stage) in enumerate(STAGES):
         docs = stage(spark, docs, sf_dir)
         if i < len(STAGES) - 1:
