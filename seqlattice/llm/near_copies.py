@@ -19,10 +19,10 @@ from functools import lru_cache
 import numpy as np
 import pandas as pd
 import xxhash
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import checkpoint, tokens_lower
+from .common import checkpoint, join_hot, tokens_lower
 from .simhash import RADIUS, components, fingerprints, linked_pairs
 
 WIDTH = 5
@@ -141,19 +141,20 @@ def near_copies(docs: DataFrame, width: int = WIDTH, least: float = LEAST, sampl
     Every two texts with Jaccard similarity of at least least are linked; equal texts share a key.
     Texts that are linked to no other are not listed.
     """
-    heads = _prefixes(docs, width, least, _common(docs, width, sample_rows, most_common)).distinct()
+    heads = _prefixes(docs, width, least, _common(docs, width, sample_rows, most_common))
+    group = Window.partitionBy("h")  # one exchange tells which of them several texts hold, and keeps only those
+    heads = heads.withColumn("low", F.min("key").over(group)).withColumn("high", F.max("key").over(group)).where("low < high").drop("low", "high")
+    heads = checkpoint(heads.distinct())
     # a text that others were made from has few shingles of its own, so the shared ones rank low in it
     centre = [F.min(F.struct((F.col("at") if i % 2 == 0 else F.lit(0)).alias("rank"), F.xxhash64("key", F.lit(i)).alias("place"), "key", "n", "at")) for i in range(_CENTRES)]
-    shared = heads.groupBy("h").agg(F.min("key").alias("low"), F.max("key").alias("high"), F.array_distinct(F.transform(F.array(*centre), lambda c: F.struct(c["key"].alias("key"), c["n"].alias("n"), c["at"].alias("at")))).alias("centres")).where("low < high")
-    heads = checkpoint(heads.join(shared.select("h", "centres"), "h"))
-
-    centred = heads.select(F.struct("key", "n", "at").alias("b"), F.explode("centres").alias("a")).where("a.key <> b.key").where(_possible(least))
+    centres = heads.groupBy("h").agg(F.array_distinct(F.transform(F.array(*centre), lambda c: F.struct(c["key"].alias("key"), c["n"].alias("n"), c["at"].alias("at")))).alias("centres"))
+    centred = heads.join(centres, "h").select(F.struct("key", "n", "at").alias("b"), F.explode("centres").alias("a")).where("a.key <> b.key").where(_possible(least))
     star = centred.select("a.key", F.col("b.key").alias("other")).unionAll(_simhash_stars(docs, width))
     star = checkpoint(star.select(F.least("key", "other").alias("u"), F.greatest("key", "other").alias("v")).distinct())
     links = _verified(star, docs, width, least)
     roots = components(links)
 
-    left = heads.drop("centres").join(roots, heads.key == roots.node, "left").select("h", "key", "n", "at", F.coalesce("root", "key").alias("root"))
+    left = heads.join(roots, heads.key == roots.node, "left").select("h", "key", "n", "at", F.coalesce("root", "key").alias("root"))
     mixed = left.groupBy("h").agg(F.min("root").alias("r"), F.max("root").alias("s")).where("r < s").select("h")
     left = checkpoint(left.join(mixed, "h", "left_semi"))
     rest = left.alias("a").join(left.alias("b"), "h").where((F.col("a.key") < F.col("b.key")) & (F.col("a.root") != F.col("b.root"))).where(_possible(least))
@@ -174,9 +175,9 @@ def keep_one_of_each(docs: DataFrame, **how) -> DataFrame:
     best = texts.groupBy("root").agg(F.min(F.struct("x.no_id", "x.id", "key", F.col("x.n").alias("n"))).alias("best"), F.sum("n").alias("rows")).where("rows > 1")
     told = checkpoint(texts.join(best, "root").select(F.col("key").alias("__key"), F.col("best.key").alias("__one"), F.col("best.id").alias("__id"), F.col("best.n").alias("__n")))
 
-    d = docs.withColumn("__row", text_key(F.col("text")))
-    is_best = (F.col("__row") == F.col("__one")) & F.col("doc_id").eqNullSafe(F.col("__id"))
-    alone = d.join(told, d["__row"] == told["__key"], "left").where(F.col("__key").isNull() | (is_best & (F.col("__n") == 1)))
+    d = docs.withColumn("__key", text_key(F.col("text")))
+    is_best = (F.col("__key") == F.col("__one")) & F.col("doc_id").eqNullSafe(F.col("__id"))
+    alone = join_hot(d, told, "__key", "left").where(F.col("__one").isNull() | (is_best & (F.col("__n") == 1)))
     # rows alike in id and text: any one of them
-    again = d.join(told.where("__n > 1 and __key = __one"), d["__row"] == F.col("__key")).where(is_best).dropDuplicates(["__row"])
+    again = join_hot(d, told.where("__n > 1 and __key = __one"), "__key").where(is_best).dropDuplicates(["__key"])
     return alone.select(*docs.columns).unionAll(again.select(*docs.columns))
