@@ -68,9 +68,15 @@ def join_hot(left: DataFrame, right: DataFrame, key: str, how: str = "inner") ->
 
 
 def worker_cache(key, make):
-    """A value kept for the life of a Python worker, whatever module copy asks for it."""
-    home = sys.modules.setdefault("_worker_values", types.ModuleType("_worker_values")).__dict__
+    """A value kept in a Python worker, whatever module copy asks for it.
+
+    key begins with the operator's name. Workers outlive stages, so the values of one operator
+    are dropped when another one comes: a worker holds one operator's caches at a time.
+    """
+    home = sys.modules.setdefault("_worker_values", types.ModuleType("_worker_values")).__dict__.setdefault("values", {})
     if key not in home:
+        for other in [k for k in home if k[0] != key[0]]:
+            del home[other]
         home[key] = make()
     return home[key]
 

@@ -157,7 +157,7 @@ def spans_of(text: str, model: LanguageModel, penalty: float = 12.0) -> list[tup
     return out
 
 
-def labeller(docs: DataFrame, model: LanguageModel, penalty: float = 12.0, cache_words: int = 600_000):
+def labeller(docs: DataFrame, model: LanguageModel, penalty: float = 12.0, cache_words: int = 400_000):
     """A column function: text to struct(lang_pred, score)."""
     shared = docs.sparkSession.sparkContext.broadcast((model.langs, model.logp, model.uses))
 

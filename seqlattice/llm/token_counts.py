@@ -31,7 +31,7 @@ def _library(model: str):
 
         return Tokenizer.from_str(model)
 
-    return worker_cache(("tokenizer", hash(model)), make)
+    return worker_cache(("tokens", "tokenizer", hash(model)), make)
 
 
 class _Lengths(dict):
@@ -94,8 +94,8 @@ def count_tokens(docs: DataFrame, tokenizer_json: str, limit: int = 1024, table:
             lengths.learn(words)
             return dict(lengths)
 
-        frequent = worker_cache(("frequent", hash(tuple(words))), first_tier)
-        rare = worker_cache(("rare", hash(model)), lambda: _Lengths(model, cache_size))
+        frequent = worker_cache(("tokens", "frequent", hash(tuple(words))), first_tier)
+        rare = worker_cache(("tokens", "rare", hash(model)), lambda: _Lengths(model, cache_size))
 
         def length(text: str) -> int:
             pre = find(text)

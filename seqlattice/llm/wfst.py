@@ -118,7 +118,7 @@ class Normaliser:
 class PieceTransducer:
     """Normaliser, pieces, byte fallback and merge order of a model file, and paths through them."""
 
-    def __init__(self, model: bytes, cache_size: int = 400_000):
+    def __init__(self, model: bytes, cache_size: int = 250_000):
         self.ids: dict[str, int] = {}
         self.scores: dict[str, float] = {}
         self.byte_ids, self.spelled = [-1] * 256, []
@@ -214,7 +214,7 @@ class PieceTransducer:
         ok = row.get(piece)
         if ok is None:
             self.n_order += 1
-            if self.n_order > 2_000_000:
+            if self.n_order > 1_000_000:
                 self.order.clear()
                 self.n_order, row = 0, self.order.setdefault(last, {})
             alone = piece not in self.ids or len(piece) == 1 or self._split(piece)[0] != ""
