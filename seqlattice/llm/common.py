@@ -53,13 +53,13 @@ BROADCAST_ROWS = 300_000
 _SALTS = 16
 
 
-def join_hot(left: DataFrame, right: DataFrame, key: str, how: str = "inner") -> DataFrame:
+def join_hot(left: DataFrame, right: DataFrame, key: str, how: str = "inner", most: int = BROADCAST_ROWS) -> DataFrame:
     """left joined to right on key, of which right has each value once and left any number of times.
 
-    right is broadcast once it has been counted and found small. Else each of its rows is copied
+    right is broadcast once it has been counted and found to have at most so many rows. Else each of its rows is copied
     to 16 salts and left's rows are dealt over them, so that no value of key meets in one task.
     """
-    if right.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS:
+    if right.limit(most + 1).count() <= most:
         return left.join(F.broadcast(right), key, how)
     rest = [c for c in left.columns if c != key]
     salted = left.withColumn("__salt", F.pmod(F.xxhash64(*rest), F.lit(_SALTS)).cast("int"))

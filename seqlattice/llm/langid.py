@@ -11,6 +11,7 @@ from __future__ import annotations
 import re
 import unicodedata
 import zlib
+from array import array
 from bisect import bisect_right
 from collections.abc import Iterator
 
@@ -88,9 +89,13 @@ def best_path(s: np.ndarray, penalty: float) -> np.ndarray:
     n, k = s.shape
     total = s.sum(0)
     top = int(np.argmax(total))
-    rise = np.cumsum(s - s[:, top : top + 1], axis=0)
-    low = np.minimum(np.minimum.accumulate(np.vstack([np.zeros((1, k)), rise[:-1]]), axis=0), 0)
-    if (rise - low).max() <= penalty / 2:  # no span of another language can pay for its changes
+    for lang in range(k):  # a column at a time, as long texts have millions of rows
+        if lang != top:
+            rise = np.cumsum(s[:, lang] - s[:, top])
+            low = np.minimum.accumulate(np.minimum(np.concatenate(([0.0], rise[:-1])), 0))
+            if (rise - low).max() > penalty / 2:
+                break
+    else:  # no span of another language can pay for its changes
         return np.full(n, top)
     back, rows, d = [], s.tolist(), None
     for row in rows:
@@ -172,14 +177,21 @@ def labeller(docs: DataFrame, model: LanguageModel, penalty: float = 12.0, cache
         scores = worker_cache(("languages", zlib.crc32(logp.tobytes()), repr(langs)), make)
 
         def label(text) -> tuple[str, float]:
-            words = WORD.findall(text) if isinstance(text, str) else []
-            if not words or not langs:
-                return "und", 0.0
+            text = text if isinstance(text, str) and langs else ""
             if len(scores) > cache_words:
                 scores.clear()
                 scores.rows = scores.rows[:4096]
-            at = np.fromiter(map(scores.__getitem__, words), np.int64, len(words))
-            letters = np.bincount(best_path(scores.rows[at], penalty), np.fromiter(map(len, words), np.int64, len(words)), len(langs))
+            if len(text) < 1 << 20:
+                words = WORD.findall(text)
+                at, sizes = list(map(scores.__getitem__, words)), list(map(len, words))
+            else:  # without a list of all words
+                at, sizes = array("i"), array("i")
+                for m in WORD.finditer(text):
+                    at.append(scores[m[0]])
+                    sizes.append(m.end() - m.start())
+            if not at:
+                return "und", 0.0
+            letters = np.bincount(best_path(scores.rows[np.asarray(at)], penalty), np.asarray(sizes), len(langs))
             best = int(np.argmax(letters))
             return langs[best], float(letters[best] / letters.sum())
 

@@ -110,8 +110,10 @@ def _possible(least: float) -> Column:
 
 def _verified(pairs: DataFrame, docs: DataFrame, width: int, least: float) -> DataFrame:
     """(u, v) of the pairs whose whole texts reach the similarity."""
-    wanted = pairs.select(F.col("u").alias("key")).unionAll(pairs.select("v")).distinct()
-    texts = docs.select(text_key(F.col("text")).alias("key"), "text").join(wanted, "key", "left_semi").groupBy("key").agg(F.first("text").alias("text"))
+    wanted = checkpoint(pairs.select(F.col("u").alias("key")).unionAll(pairs.select("v")).distinct())
+    # a single number each: up to 2 million of them are sent to the texts, beyond that texts are exchanged
+    keyed = join_hot(docs.select(text_key(F.col("text")).alias("key"), "text"), wanted, "key", most=2_000_000)
+    texts = keyed.groupBy("key").agg(F.first("text").alias("text"))
     texts = checkpoint(texts)
     both = pairs.join(texts.toDF("u", "a"), "u").join(texts.toDF("v", "b"), "v")
 
@@ -126,7 +128,7 @@ def _verified(pairs: DataFrame, docs: DataFrame, width: int, least: float) -> Da
 
 def _simhash_stars(docs: DataFrame, width: int) -> DataFrame:
     """(key, other): each text with a text of its fingerprint, and of the one its fingerprint is linked to."""
-    keyed = fingerprints(docs.select(text_key(F.col("text")).alias("doc_id"), "text"), width).toDF("key", "fp").distinct()
+    keyed = checkpoint(fingerprints(docs.select(text_key(F.col("text")).alias("doc_id"), "text"), width).toDF("key", "fp").distinct())
     classes = checkpoint(keyed.groupBy("fp").agg(F.min("key").alias("first"), F.count("*").alias("texts")))
     same = keyed.join(classes.where("texts > 1"), "fp").select("key", F.col("first").alias("other"))
     links = linked_pairs(classes.select("fp"), RADIUS)
