@@ -98,14 +98,14 @@ def _prefixes(docs: DataFrame, width: int, least: float, common) -> DataFrame:
     return checkpoint(rows).select("key", "n", F.posexplode("hs").alias("at", "h"))
 
 
-def _possible(least: float) -> Column:
+def _possible(least: float, a: Column, b: Column) -> Column:
     """Whether the texts can be similar if this is the first shingle in order that they share.
 
     Then they share at most this one and what comes after it in the shorter rest. A similar pair
     passes at its first shared shingle, and need not at any other.
     """
-    shared = 1 + F.least(F.col("a.n") - 1 - F.col("a.at"), F.col("b.n") - 1 - F.col("b.at"))
-    return shared >= (least / (1 + least)) * (F.col("a.n") + F.col("b.n")) - 1e-6
+    shared = 1 + F.least(a["n"] - 1 - a["at"], b["n"] - 1 - b["at"])
+    return shared >= (least / (1 + least)) * (a["n"] + b["n"]) - 1e-6
 
 
 def _verified(pairs: DataFrame, docs: DataFrame, width: int, least: float) -> DataFrame:
@@ -144,22 +144,24 @@ def near_copies(docs: DataFrame, width: int = WIDTH, least: float = LEAST, sampl
     Texts that are linked to no other are not listed.
     """
     heads = _prefixes(docs, width, least, _common(docs, width, sample_rows, most_common))
-    group = Window.partitionBy("h")  # one exchange tells which of them several texts hold, and keeps only those
-    heads = heads.withColumn("low", F.min("key").over(group)).withColumn("high", F.max("key").over(group)).where("low < high").drop("low", "high")
-    heads = checkpoint(heads.distinct())
+    # one exchange by shingle tells which of them several texts hold, and finds the centres of those
+    group = Window.partitionBy("h")
+    heads = heads.withColumn("low", F.min("key").over(group)).withColumn("high", F.max("key").over(group)).where("low < high")
+    heads = heads.drop("low", "high").dropDuplicates(["h", "key"])
     # a text that others were made from has few shingles of its own, so the shared ones rank low in it
-    centre = [F.min(F.struct((F.col("at") if i % 2 == 0 else F.lit(0)).alias("rank"), F.xxhash64("key", F.lit(i)).alias("place"), "key", "n", "at")) for i in range(_CENTRES)]
-    centres = heads.groupBy("h").agg(F.array_distinct(F.transform(F.array(*centre), lambda c: F.struct(c["key"].alias("key"), c["n"].alias("n"), c["at"].alias("at")))).alias("centres"))
-    centred = heads.join(centres, "h").select(F.struct("key", "n", "at").alias("b"), F.explode("centres").alias("a")).where("a.key <> b.key").where(_possible(least))
-    star = centred.select("a.key", F.col("b.key").alias("other")).unionAll(_simhash_stars(docs, width))
+    places = [F.struct((F.col("at") if i % 2 == 0 else F.lit(0)).alias("rank"), F.xxhash64("key", F.lit(i)).alias("place"), "key", "n", "at") for i in range(_CENTRES)]
+    heads = heads.withColumn("centres", F.array(*[F.min(p).over(group) for p in places])).withColumn("b", F.struct("n", "at"))
+    fits = F.filter("centres", lambda c: (c["key"] != F.col("key")) & _possible(least, c, F.col("b")))
+    heads = checkpoint(heads.select("h", "key", "n", "at", F.array_distinct(F.transform(fits, lambda c: c["key"])).alias("others")))
+    star = heads.select("key", F.explode("others").alias("other")).distinct().unionAll(_simhash_stars(docs, width))
     star = checkpoint(star.select(F.least("key", "other").alias("u"), F.greatest("key", "other").alias("v")).distinct())
     links = _verified(star, docs, width, least)
     roots = components(links)
 
-    left = heads.join(roots, heads.key == roots.node, "left").select("h", "key", "n", "at", F.coalesce("root", "key").alias("root"))
+    left = join_hot(heads.drop("others"), roots.withColumnRenamed("node", "key"), "key", "left").withColumn("root", F.coalesce("root", "key"))
     mixed = left.groupBy("h").agg(F.min("root").alias("r"), F.max("root").alias("s")).where("r < s").select("h")
     left = checkpoint(left.join(mixed, "h", "left_semi"))
-    rest = left.alias("a").join(left.alias("b"), "h").where((F.col("a.key") < F.col("b.key")) & (F.col("a.root") != F.col("b.root"))).where(_possible(least))
+    rest = left.alias("a").join(left.alias("b"), "h").where((F.col("a.key") < F.col("b.key")) & (F.col("a.root") != F.col("b.root"))).where(_possible(least, F.struct("a.n", "a.at"), F.struct("b.n", "b.at")))
     rest = rest.select(F.col("a.key").alias("u"), F.col("b.key").alias("v")).distinct().join(star, ["u", "v"], "left_anti")
     return components(links.unionAll(_verified(checkpoint(rest), docs, width, least)))
 
