@@ -89,7 +89,9 @@ def _scans(s, d):
     runs = {"class miner": MiningReport(), "class miner, stored pairs": MiningReport(), "level-wise": MiningReport()}
     mine_sequences(log, 0.25, max_k=3, report=runs["class miner"])
     mine_sequences(log, 0.25, max_k=3, pairs="store", store=store, report=runs["class miner, stored pairs"])
+    runs["level-wise, stored pairs"] = MiningReport()
     baselines.mine_levelwise(log, 0.25, 3, report=runs["level-wise"])
+    baselines.mine_levelwise(log, 0.25, 3, pairs="store", store=store, report=runs["level-wise, stored pairs"])
     return s.createDataFrame([(name, r.scans) for name, r in runs.items()], "method string, scans int")
 
 
@@ -152,14 +154,29 @@ SELECT CAST(alarmed AS BIGINT) AS alarmed, CAST(failing AS BIGINT) AS failing, C
 
 
 def stream_alarms(s, d, patterns) -> DataFrame:
-    """The monitor as a stream over the events table, its alarms read back from the written table."""
+    """The monitor as a stream over the events table, its alarms read back from the written table.
+
+    The query runs twice: over the table, and over one closing row that moves the watermark past
+    all events, so that those that still wait are judged.
+    """
     table = s.read.parquet(f"{d}/events.parquet")
-    flow = io.read_stream(s, f"{d}/events.parque[t]", table.schema)  # a glob may name one file, too
-    sid = F.concat_ws("#", "user_id", F.to_date("ts").cast("string"))
-    flow = flow.select(sid.alias("sid"), F.col("ts").cast("timestamp").alias("ts"), F.array("event_type").alias("items"))
     home = f"{checkpoint_home(s)}/alarms-{uuid.uuid4().hex}"
-    writer = monitor.monitor_stream(flow, list(patterns)).writeStream.format("parquet").outputMode("append").trigger(availableNow=True)
-    writer.option("path", f"{home}/rows").option("checkpointLocation", f"{home}/state").start().awaitTermination()
+    schema = "sid string, ts timestamp, items array<string>"
+    closing = s.createDataFrame([], schema)
+    closing.write.parquet(f"{home}/closing")
+
+    def run():
+        flow = io.read_stream(s, f"{d}/events.parque[t]", table.schema)  # a glob may name one file, too
+        sid = F.concat_ws("#", "user_id", F.to_date("ts").cast("string"))
+        flow = flow.select(sid.alias("sid"), F.col("ts").cast("timestamp").alias("ts"), F.array("event_type").alias("items"))
+        both = flow.unionByName(io.read_stream(s, f"{home}/closing", schema))
+        writer = monitor.monitor_stream(both, list(patterns)).writeStream.format("parquet").outputMode("append").trigger(availableNow=True)
+        writer.option("path", f"{home}/rows").option("checkpointLocation", f"{home}/state").start().awaitTermination()
+
+    run()
+    last = table.agg((F.max("ts").cast("timestamp") + F.expr("interval 30 days")).alias("ts"))
+    last.select(F.lit("").alias("sid"), "ts", F.array().cast("array<string>").alias("items")).write.mode("append").parquet(f"{home}/closing")
+    run()
     return s.read.schema("sid string, pattern string, eid long").parquet(f"{home}/rows")
 
 
@@ -203,7 +220,7 @@ EXPERIMENTS = {
     "cover_pairs": (lambda s, d: closures.covers(_weeks(s, d)), _MINED + f", p AS MATERIALIZED (SELECT *, {oracle.events_of('pattern')} AS ev FROM mined) SELECT a.pattern AS lower, b.pattern AS upper FROM p a JOIN p b ON b.k = a.k + 1 AND {oracle.embeds('a.ev', 'b.ev')}"),
     "possible_sequences": (_possible, POSSIBLE_SQL),
     "support_sweep": (_sweep, _unions(_SWEEP_SQL.format(oracle.mined_cte(w.SQL["user_weeks"], x, 4), f"CAST({x} AS DOUBLE)") for x in SWEEP)),
-    "scans_by_method": (_scans, oracle.mined_cte(w.SQL["user_weeks"], 0.25, 3) + " SELECT 'class miner' AS method, 3 AS scans UNION ALL SELECT 'class miner, stored pairs', 1 UNION ALL SELECT 'level-wise', CAST(max(k) AS INTEGER) FROM mined"),
+    "scans_by_method": (_scans, oracle.mined_cte(w.SQL["user_weeks"], 0.25, 3) + " SELECT 'class miner' AS method, 3 AS scans UNION ALL SELECT 'class miner, stored pairs', 1 UNION ALL SELECT 'level-wise', CAST(max(k) AS INTEGER) FROM mined UNION ALL SELECT 'level-wise, stored pairs', CAST(max(k) - 2 AS INTEGER) FROM mined"),
     "level_costs": (_level_costs, None),
     "pair_read_cost": (_read_cost, f"WITH i AS (SELECT item, 8 * count(*) AS bytes FROM ({oracle.clean(w.SQL['user_weeks'])}) GROUP BY item HAVING count(DISTINCT sid) >= 100) SELECT count(*) AS items, CAST(coalesce(sum(bytes), 0) AS BIGINT) AS scan_bytes, coalesce(sum(bytes), 0) * (count(*) - 1) / 2 AS pairwise_bytes, (count(*) - 1) / 2 AS pairwise_scans FROM i"),
     "windows_shape": (_shapes(WINDOW_DAYS, None), _shapes_sql(WINDOW_DAYS, "windows")),

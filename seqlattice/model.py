@@ -90,15 +90,18 @@ def validate_events(log: DataFrame, on_null: str = "drop") -> DataFrame:
 
 
 def checkpoint_home(spark) -> str:
-    """The shared folder of the cluster, or a temporary one where none is set."""
-    return spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or tempfile.mkdtemp(prefix="store-")
+    """The folder that all workers share; a temporary one serves only where they are this machine."""
+    home = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if not home and not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+    return home or tempfile.mkdtemp(prefix="store-")
 
 
 def checkpoint(df: DataFrame) -> DataFrame:
-    """Reliable checkpoint in the shared folder; a temporary one is set only where none is."""
+    """Reliable checkpoint in the shared folder."""
     sc = df.sparkSession.sparkContext
     if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoints-"))
+        sc.setCheckpointDir(checkpoint_home(df.sparkSession))
     return df.checkpoint()
 
 

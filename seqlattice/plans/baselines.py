@@ -4,13 +4,13 @@ from __future__ import annotations
 
 from itertools import combinations
 
-from pyspark.sql import DataFrame, Row
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model import Pattern, checkpoint, escaped, key_of, parse_key, resolve_support, validate_events
 from ..operators import counting, layout, pairs as pair_ops
 
-#: Candidates of a level are held on the driver up to this many.
+#: Candidates counted in one scan, at most; a level with more takes several.
 MOST_CANDIDATES = 2_000_000
 
 
@@ -36,41 +36,49 @@ def generate_candidates(level: set[Pattern]) -> set[Pattern]:
     return out
 
 
-def mine_levelwise(log: DataFrame, min_sup: float | int, max_k: int | None = None, pairs: str = "scan", report=None) -> DataFrame:
+def mine_levelwise(log: DataFrame, min_sup: float | int, max_k: int | None = None, pairs: str = "scan", store: str | None = None, report=None) -> DataFrame:
     """PATTERNS by one full scan a level: candidates from the last level, counted in all sequences.
 
-    pairs: 'scan' counts pairs in the second scan, 'store' takes them as given beforehand
-    (counted from id-lists here, outside the levels' scans).
+    pairs: 'scan' counts items and pairs in the first two scans, pairs from the horizontal rows;
+    'store' reads both from the pair store at that path, built of the same log beforehand.
+    Candidates meet only sequences that hold their rarest item.
     """
     log = validate_events(log)
+    spark = log.sparkSession
     db = checkpoint(_escaped_horizontal(log))
-    n = db.count()
+    n = pair_ops.stored_sequences(spark, store) if pairs == "store" else db.count()
     threshold = resolve_support(min_sup, n)
-    items = layout.frequent_items(layout.to_vertical(log), threshold).collect()
-    found: dict[Pattern, int] = {((r["item"],),): r["support"] for r in items}
-    level, k, scans = set(found), 1, 1
+    if pairs == "store":
+        items, two, scans = pair_ops.items_from_store(spark, store, threshold), pair_ops.from_store(spark, store, threshold), 0
+    elif pairs == "scan":
+        lists = layout.to_vertical(log)
+        items = checkpoint(layout.frequent_items(lists, threshold))
+        two, scans = pair_ops.by_horizontal(layout.recover_horizontal(lists.join(F.broadcast(items), "item", "left_semi")), threshold), 1
+    else:
+        raise ValueError("pairs is 'scan' or 'store'")
+    found: dict[Pattern, int] = {((r["item"],),): r["support"] for r in items.collect()}
+    level, k = set(found), 1
     while level and (max_k is None or k < max_k):
         k += 1
         if k == 2:
-            idlists = layout.to_vertical(log).join(F.broadcast(log.sparkSession.createDataFrame([Row(item=p[0][0]) for p in level], "item string")), "item")
-            rows = pair_ops.by_extent(idlists, threshold).collect()
-            counts = {((r["first"],), (r["second"],)) if r["relation"] == "SEQ" else ((r["first"], r["second"]),): r["support"] for r in rows}
+            counts = {((r["first"],), (r["second"],)) if r["relation"] == "SEQ" else ((r["first"], r["second"]),): r["support"] for r in two.collect()}
             scans += pairs == "scan"
         else:
             wanted = generate_candidates(level)
-            if len(wanted) > MOST_CANDIDATES:
-                raise ValueError(f"{len(wanted)} candidates of length {k}; raise min_sup")
             if not wanted:
                 break
-            frame = log.sparkSession.createDataFrame([(key_of(p),) for p in wanted], "pattern string")
-            counts = {parse_key(r["pattern"]): r["support"] for r in counting.count_support(db, frame).where(F.col("support") >= threshold).collect()}
-            scans += 1
+            counts = {}
+            every = sorted(wanted)
+            for i in range(0, len(every), MOST_CANDIDATES):  # a scan counts so many candidates
+                frame = spark.createDataFrame([(key_of(p),) for p in every[i : i + MOST_CANDIDATES]], "pattern string")
+                counts |= {parse_key(r["pattern"]): r["support"] for r in counting.count_support(db, frame).where(F.col("support") >= threshold).collect()}
+                scans += 1
         level = set(counts)
         found |= counts
         if report is not None:
             report.frequent[k], report.scans = len(level), scans
     rows = [(key_of(p), sum(map(len, p)), len(p), s, s / max(1, n)) for p, s in found.items()]
-    return log.sparkSession.createDataFrame(rows, "pattern string, k int, n_events int, support long, rel_support double")
+    return spark.createDataFrame(rows, "pattern string, k int, n_events int, support long, rel_support double")
 
 
 def mine_bruteforce(log: DataFrame, min_sup: float | int, max_k: int) -> DataFrame:

@@ -72,7 +72,9 @@ def step(lists: DataFrame, wanted: DataFrame, n_wanted: int) -> DataFrame:
     r = lists.select("class", "sid", F.col("kind").alias("right_kind"), F.col("item").alias("right_item"), F.col("eids").alias("r"))
     keys = ["class", "left_kind", "left_item", "right_kind", "right_item"]
     asked = wanted.groupBy(*keys).agg(F.first("new_class").alias("new_class"), F.bool_or(F.col("new_kind") == "E").alias("event_ok"), F.bool_or(F.col("new_kind") == "S").alias("sequence_ok"))
-    both = l.join(r, ["class", "sid"]).join(F.broadcast(asked) if n_wanted <= BROADCAST_CANDIDATES else asked, keys)
+    # candidates go to the left rows first, so only pairs of lists that are worth a join meet
+    asked = l.join(F.broadcast(asked) if n_wanted <= BROADCAST_CANDIDATES else asked, ["class", "left_kind", "left_item"])
+    both = asked.join(r, ["class", "right_kind", "right_item", "sid"])
     outcome = F.explode(fused_outcomes(F.col("l"), F.col("r"), F.col("event_ok"), F.col("sequence_ok"))).alias("x")
     return both.select(F.col("new_class").alias("class"), F.col("right_item").alias("item"), "sid", outcome).select("class", F.col("x.kind").alias("kind"), "item", "sid", F.col("x.eids").alias("eids"))
 

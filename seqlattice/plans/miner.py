@@ -47,9 +47,15 @@ def mine_sequences(
 
     log: sid, eid, item. pairs: 'extent', 'horizontal' or 'store' (with the path of a store built
     of the same log, so that items and pairs need no scan) for the frequent pairs. engine: 'relational', 'local' or 'auto'; search 'dfs' means local.
-    prune: 'none', 'class' or 'full' (relational only). Rows with a null are left out; ties on
+    prune: 'none', 'class' or 'full'; 'full' and pair_filter=False are relational only and an
+    error with the local engine. Rows with a null are left out; ties on
     (sid, eid) are one event; an empty log gives no patterns.
     """
+    if search == "dfs" or engine == "local":
+        if prune == "full" or not pair_filter:
+            raise ValueError("prune='full' and pair_filter=False are for the relational engine")
+    elif engine == "auto" and (prune == "full" or not pair_filter):
+        engine = "relational"
     report = report or MiningReport()
     began = perf_counter()
     lists = checkpoint(layout.to_vertical(validate_events(log)))
@@ -100,7 +106,7 @@ def mine_sequences(
         if max_k is None or max_k > 1:
             if plans:
                 wanted = spark.createDataFrame([(p.prefix, i) for p in plans for i in sorted(p.items)], "prefix string, item int")
-                longer = local.mine_classes(coded, wanted, [t[:3] for t in two], threshold, search, "class" if prune != "none" else "none", max_k)
+                longer = local.mine_classes(coded, wanted, [t[:3] for t in two], threshold, search, prune, max_k)
                 found = found.unionAll(longer)
             if settled:
                 found = found.unionAll(spark.createDataFrame(settled, "pid string, support long"))

@@ -96,6 +96,11 @@ def _selected_documents(s, d):
     return _shown(interest.select_predictive(found, n)[0])
 
 
+def _document_counts(s, d):
+    found, n = _labelled_documents(s, d)
+    return interest.select_predictive(found, n)[1]
+
+
 def _counts(s, d):
     found, n = _labelled(s, d)
     return interest.select_predictive(found, n)[1]
@@ -167,7 +172,7 @@ OPERATORS = {
     "mine_naive_lists": (lambda s, d: mine_naive(w.user_days(s, d), 0.02, 3).select(OUT), oracle.mine("user_days", 0.02, 3)),
     "mine_sql_route": (_sql_route, oracle.mine("user_weeks", 150, 3)),
     "mine_levelwise": (lambda s, d: baselines.mine_levelwise(w.purchases(s, d), 0.05, 3).select(OUT), oracle.mine("purchases", 0.05, 3)),
-    "mine_levelwise_store": (lambda s, d: baselines.mine_levelwise(w.user_weeks(s, d), 0.25, 6, "store").select(OUT), oracle.mine("user_weeks", 0.25, 6)),
+    "mine_levelwise_store": (lambda s, d: baselines.mine_levelwise(w.user_weeks(s, d), 0.25, 6, "store", _store(s, w.user_weeks(s, d), 2)).select(OUT), oracle.mine("user_weeks", 0.25, 6)),
     "mine_projection": (lambda s, d: baselines.mine_projection(w.purchases(s, d), 0.05, 3).select(OUT), oracle.mine("purchases", 0.05, 3)),
     "mine_bruteforce": (lambda s, d: baselines.mine_bruteforce(w.user_days(s, d), 0.02, 3).select(OUT), oracle.mine("user_days", 0.02, 3)),
     "mine_itemsets": (lambda s, d: baselines.mine_itemsets(w.purchases(s, d, "p_type").withColumn("eid", F.lit(1)), 0.9).select(OUT), oracle.mined_cte(w.SQL["purchases_type"].replace("o_orderdate AS eid", "1 AS eid"), 0.9, 7) + f" SELECT {oracle.COLUMNS} FROM mined"),
@@ -189,6 +194,7 @@ OPERATORS = {
     "selection_counts": (_counts, "LAB counts"),
     "labelled_documents": (lambda s, d: _shown(_labelled_documents(s, d)[0]), "DOC lab"),
     "selected_documents": (_selected_documents, "DOC s3"),
+    "selection_counts_documents": (_document_counts, "DOC counts"),
     "monitor_alarms": (_alarms, ALARMS_SQL + " SELECT sid, pattern, epoch_us(eid) AS eid FROM alarms"),
     "monitor_quality": (_quality, QUALITY_SQL),
     "monitor_stream_alarms": (lambda s, d: stream_alarms(s, d, ERROR_PATTERNS), ALARMS_SQL + " SELECT sid, pattern, epoch_us(eid) AS eid FROM alarms"),
@@ -226,8 +232,8 @@ def oracle_sql() -> dict:
     for name, (_, sql) in OPERATORS.items():
         if sql is None:
             continue
-        if sql == "LAB counts":
-            sql = lab + " SELECT 0 AS step, 'mined' AS name, count(*) AS patterns FROM lab UNION ALL SELECT 1, 'normative', count(*) FROM s1 UNION ALL SELECT 2, 'redundant', count(*) FROM s2 UNION ALL SELECT 3, 'dominated', count(*) FROM s3"
+        if sql.endswith(" counts") and sql[:4] in ("LAB ", "DOC "):
+            sql = (lab if sql.startswith("LAB") else doc) + " SELECT 0 AS step, 'mined' AS name, count(*) AS patterns FROM lab UNION ALL SELECT 1, 'normative', count(*) FROM s1 UNION ALL SELECT 2, 'redundant', count(*) FROM s2 UNION ALL SELECT 3, 'dominated', count(*) FROM s3"
         elif sql.startswith(("LAB ", "DOC ")):
             sql = f"{lab if sql.startswith('LAB') else doc} SELECT pattern, k, sup_bad, sup_good, round(confidence, 6) AS confidence FROM {sql[4:]}"
         found[name] = sql

@@ -8,56 +8,63 @@ from pyspark.sql import functions as F
 
 from ..model import escaped, parse_key
 from ..operators import layout
-from ..operators.counting import split_key
+from ..operators.counting import meet
 
 
 def monitor_batch(log: DataFrame, patterns: DataFrame) -> DataFrame:
     """(sid, pattern, eid): when each sequence first completes each pattern; log: sid, eid, item."""
     db = layout.to_horizontal(log.select("sid", "eid", escaped(F.col("item")).alias("item")))
-    wanted = patterns.select("pattern").distinct().select("pattern", split_key("pattern").alias("wanted")).withColumn("anchor", F.get(F.get("wanted", 0), 0))
-    held = db.select("sid", "events", F.explode(F.array_distinct(F.flatten(F.transform("events", lambda e: e["items"])))).alias("anchor"))
-
     def step(at, w):
         fits = F.filter("events", lambda e: (e["eid"] > at) & (F.size(F.array_except(w, e["items"])) == 0))
         return F.when(at.isNotNull(), F.array_min(F.transform(fits, lambda e: e["eid"])))
 
     done = F.aggregate("wanted", F.lit(-(1 << 62)).cast("long"), step)
-    return held.join(wanted, "anchor").select("sid", "pattern", done.alias("eid")).where("eid is not null")
+    return meet(db, patterns).select("sid", "pattern", done.alias("eid")).where("eid is not null")
 
 
 def monitor_stream(events: DataFrame, patterns: list[str], watermark: str = "1 day", idle_ms: int = 7 * 86_400_000) -> DataFrame:
     """(sid, pattern, eid) as a stream from (sid string, ts timestamp, items array<string>).
 
-    Rows of one time in a micro-batch are one event. Events of a sequence are taken in time order
-    within a micro-batch, and rows that come later than the watermark are dropped. State per sequence: for each pattern
-    the events matched so far and the time of the last one; it goes after idle_ms of silence.
+    Rows wait until the watermark has passed them and are then taken in time order, all rows of
+    one time as one event, so neither batches nor their order matter to the alarms; rows that
+    come later than the watermark are dropped. State per sequence: the rows that wait, and for
+    each pattern the events matched so far and the time of the last one; it goes after idle_ms
+    without rows. What the watermark has not passed when a query ends is not judged yet.
     """
     wanted = [(p, [frozenset(e) for e in parse_key(p)]) for p in sorted(set(patterns))]
 
     def advance(key, batches, state):
-        if state.hasTimedOut:
+        at, when, times, items = ([0] * len(wanted), [-(1 << 62)] * len(wanted), [], []) if not state.exists else map(list, state.get)
+        waited = state.hasTimedOut and not times
+        if waited:
             state.remove()
             return
-        at = list(state.get[0]) if state.exists else [0] * len(wanted)
-        when = list(state.get[1]) if state.exists else [-(1 << 62)] * len(wanted)
-        rows, latest = pd.concat(list(batches)), 0
-        out = []
-        events: dict[int, set] = {}
-        for ts, items in zip(rows["ts"], rows["items"]):
-            events.setdefault(int(ts.value // 1000), set()).update(items)
-        for t, have in sorted(events.items()):
-            latest = max(latest, t // 1000)
+        for rows in () if state.hasTimedOut else batches:
+            for ts, names in zip(rows["ts"], rows["items"]):
+                for name in names:
+                    times.append(int(ts.value // 1000))
+                    items.append(name)
+        passed = state.getCurrentWatermarkMs() * 1000
+        out, later, due = [], ([], []), {}
+        for t, name in zip(times, items):
+            if t < passed:
+                due.setdefault(t, set()).add(name)
+            else:
+                later[0].append(t)
+                later[1].append(name)
+        for t, have in sorted(due.items()):
             for i, (name, steps) in enumerate(wanted):
                 if at[i] < len(steps) and t > when[i] and steps[at[i]] <= have:
                     at[i], when[i] = at[i] + 1, t
                     if at[i] == len(steps):
                         out.append((key[0], name, t))
-        state.update((at, when))
-        state.setTimeoutTimestamp(max(latest + idle_ms, state.getCurrentWatermarkMs() + 1))
+        state.update((at, when, *later))
+        wake = min(later[0]) // 1000 + 1 if later[0] else max([*when, *due], default=0) // 1000 + idle_ms
+        state.setTimeoutTimestamp(max(wake, state.getCurrentWatermarkMs() + 1))
         yield pd.DataFrame(out, columns=["sid", "pattern", "eid"])
 
     flow = events.withWatermark("ts", watermark).groupBy("sid")
-    return flow.applyInPandasWithState(advance, "sid string, pattern string, eid long", "at array<int>, eid array<long>", "append", "EventTimeTimeout")
+    return flow.applyInPandasWithState(advance, "sid string, pattern string, eid long", "at array<int>, eid array<long>, times array<long>, items array<string>", "append", "EventTimeTimeout")
 
 
 def monitor_quality(alarms: DataFrame, labels: DataFrame) -> DataFrame:

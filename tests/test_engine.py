@@ -250,22 +250,42 @@ def test_generator_ignores_partitions(spark):
     assert shape.sequences == 200 and 7 < shape.mean_events < 13 and 1.5 < shape.mean_items < 4
 
 
-def test_stream_equals_batch(spark, tmp_path):
+@pytest.mark.parametrize("order", ["in time", "mixed", "backwards"])
+def test_stream_equals_batch(spark, tmp_path, order):
+    """One file a batch; rows out of order within the watermark, and one time split over batches."""
     start = datetime(2024, 1, 1)
     rng = random.Random(3)
     rows = [(str(s), start + timedelta(minutes=7 * i + s), [rng.choice("abc")]) for s in range(5) for i in range(12)]
+    rows += [(s, t, [rng.choice("abc")]) for s, t, _ in rows[::3]]
     schema = "sid string, ts timestamp, items array<string>"
-    rows.sort(key=lambda r: r[1])
-    for n in range(3):
-        spark.createDataFrame(rows[n * 20 : n * 20 + 20], schema).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
-    wanted = ["a -> b", "a -> a -> c", "b"]
-    flow = monitor.monitor_stream(io.read_stream(spark, str(tmp_path / "in"), schema, files=10), wanted)
-    q = flow.writeStream.format("memory").queryName("alarms").outputMode("append").option("checkpointLocation", str(tmp_path / "check")).start()
-    q.processAllAvailable()
-    q.stop()
+    rows.sort(key=lambda r: r[1], reverse=order == "backwards")
+    if order == "mixed":
+        rng.shuffle(rows)
+    wanted = ["a -> b", "a -> a -> c", "b", "a b -> c"]
+    closing = [("", start + timedelta(days=30), [])]
+    for part in (rows[:25], rows[25:50], rows[50:], closing):
+        spark.createDataFrame(part, schema).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+        flow = monitor.monitor_stream(io.read_stream(spark, str(tmp_path / "in"), schema), wanted)
+        q = flow.writeStream.format("parquet").outputMode("append").trigger(availableNow=True)
+        q.option("path", str(tmp_path / "out")).option("checkpointLocation", str(tmp_path / "check")).start().awaitTermination()
     log = spark.createDataFrame(rows, schema).select("sid", F.unix_micros("ts").alias("eid"), F.explode("items").alias("item"))
     batch = monitor.monitor_batch(log, spark.createDataFrame([(p,) for p in wanted], "pattern string"))
-    assert Counter(map(tuple, spark.table("alarms").collect())) == Counter(map(tuple, batch.collect()))
+    assert Counter(map(tuple, spark.read.parquet(str(tmp_path / "out")).collect())) == Counter(map(tuple, batch.collect()))
+
+
+def test_late_rows_are_dropped(spark, tmp_path):
+    schema = "sid string, ts timestamp, items array<string>"
+    for part in ([("1", datetime(2024, 1, 10), ["b"])], [("1", datetime(2024, 1, 1), ["a"]), ("1", datetime(2024, 1, 10, 1), ["c"])], [("", datetime(2024, 3, 1), [])]):
+        spark.createDataFrame(part, schema).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+        q = monitor.monitor_stream(io.read_stream(spark, str(tmp_path / "in"), schema), ["a -> b", "b -> c"]).writeStream.format("parquet").outputMode("append").trigger(availableNow=True)
+        q.option("path", str(tmp_path / "out")).option("checkpointLocation", str(tmp_path / "check")).start().awaitTermination()
+    assert [r.pattern for r in spark.read.parquet(str(tmp_path / "out")).collect()] == ["b -> c"]
+
+
+def test_options_of_one_engine_are_refused_by_the_other(example):
+    for how in ({"search": "dfs", "prune": "full"}, {"engine": "local", "pair_filter": False}):
+        with pytest.raises(ValueError, match="relational"):
+            mine_sequences(example, 0.5, **how)
 
 
 @pytest.mark.parametrize("fmt", io.FORMATS)
