@@ -20,9 +20,9 @@ _SALTS = 16
 
 
 def meet(horizontal: DataFrame, patterns: DataFrame) -> DataFrame:
-    """(sid, events, pattern, wanted): each pattern with the sequences that hold its rarest item.
+    """(sid, events, pattern, wanted): each pattern with the sequences that hold all its items.
 
-    Patterns are counted and broadcast up to BROADCAST_PATTERNS, so sequences stay where they are;
+    They are found by its rarest item. Patterns are counted and broadcast up to BROADCAST_PATTERNS, so sequences stay where they are;
     beyond that both sides are dealt by item and salt, which parts even the most common item.
     """
     wanted = patterns.select("pattern").distinct().select("pattern", split_key("pattern").alias("wanted"))
@@ -31,12 +31,13 @@ def meet(horizontal: DataFrame, patterns: DataFrame) -> DataFrame:
     asked = wanted.select("pattern", "wanted", F.explode(F.array_distinct(F.flatten("wanted"))).alias("anchor")).join(counts, "anchor", "left")
     rarest = F.min(F.struct(F.coalesce("n", F.lit(0)).alias("n"), "anchor", "wanted"))
     anchored = checkpoint(asked.groupBy("pattern").agg(rarest.alias("x")).select("pattern", "x.anchor", "x.wanted"))
-    held = horizontal.select("sid", "events", F.explode(items).alias("anchor"))
+    held = horizontal.select("sid", "events", items.alias("have")).select("sid", "events", "have", F.explode("have").alias("anchor"))
+    has_all = F.forall(F.flatten("wanted"), lambda x: F.array_contains("have", x))
     if anchored.count() <= BROADCAST_PATTERNS:
-        return held.join(F.broadcast(anchored), "anchor").drop("anchor")
+        return held.join(F.broadcast(anchored), "anchor").where(has_all).drop("anchor", "have")
     held = held.withColumn("salt", F.pmod(F.xxhash64("sid"), F.lit(_SALTS)))
     copies = anchored.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(_SALTS - 1)).cast("array<long>")))
-    return held.join(copies, ["anchor", "salt"]).drop("anchor", "salt")
+    return held.join(copies, ["anchor", "salt"]).where(has_all).drop("anchor", "salt", "have")
 
 
 def count_support(horizontal: DataFrame, patterns: DataFrame) -> DataFrame:
