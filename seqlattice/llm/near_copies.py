@@ -95,7 +95,7 @@ def _prefixes(docs: DataFrame, width: int, least: float, common) -> DataFrame:
             yield pd.DataFrame({"key": pdf["key"], "n": sizes, "hs": heads})
 
     rows = docs.select(text_key(F.col("text")).alias("key"), "text").mapInPandas(run, "key long, n int, hs array<long>")
-    return checkpoint(rows).select("key", "n", F.posexplode("hs").alias("at", "h"))
+    return rows.select("key", "n", F.posexplode("hs").alias("at", "h"))
 
 
 def _possible(least: float, a: Column, b: Column) -> Column:
@@ -114,7 +114,6 @@ def _verified(pairs: DataFrame, docs: DataFrame, width: int, least: float) -> Da
     # a single number each: up to 2 million of them are sent to the texts, beyond that texts are exchanged
     keyed = join_hot(docs.select(text_key(F.col("text")).alias("key"), "text"), wanted, "key", most=2_000_000)
     texts = keyed.groupBy("key").agg(F.first("text").alias("text"))
-    texts = checkpoint(texts)
     both = pairs.join(texts.toDF("u", "a"), "u").join(texts.toDF("v", "b"), "v")
 
     def run(batches):
@@ -137,7 +136,7 @@ def _simhash_stars(docs: DataFrame, width: int) -> DataFrame:
     return same.unionAll(near).where("key <> other")
 
 
-def near_copies(docs: DataFrame, width: int = WIDTH, least: float = LEAST, sample_rows: int = 20_000, most_common: int = 200_000) -> DataFrame:
+def near_copies(docs: DataFrame, width: int = WIDTH, least: float = LEAST, sample_rows: int = 8_000, most_common: int = 200_000) -> DataFrame:
     """(node, root): text keys of texts linked to others; root is the smallest key of its group.
 
     Every two texts with Jaccard similarity of at least least are linked; equal texts share a key.
