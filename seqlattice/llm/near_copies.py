@@ -117,12 +117,19 @@ def _verified(pairs: DataFrame, docs: DataFrame, width: int, least: float) -> Da
     both = pairs.join(texts.toDF("u", "a"), "u").join(texts.toDF("v", "b"), "v")
 
     def run(batches):
-        cut = lru_cache(512)(lambda t: shingles(t, width))
+        cut = lru_cache(64)(lambda t: shingles(t, width))
         for pdf in batches:
             near = [jaccard(cut(a), cut(b)) >= least for a, b in zip(pdf["a"], pdf["b"])]
             yield pdf.loc[near, ["u", "v"]]
 
-    return checkpoint(both.mapInPandas(run, "u long, v long"))
+    # pairs carry two whole texts, so a worker gets few of them at a time
+    conf, rows = docs.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = conf.get(rows)
+    conf.set(rows, "500")
+    try:
+        return checkpoint(both.mapInPandas(run, "u long, v long"))
+    finally:
+        conf.set(rows, before)
 
 
 def _simhash_stars(docs: DataFrame, width: int) -> DataFrame:
