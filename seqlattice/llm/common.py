@@ -96,8 +96,10 @@ def words_of(text) -> list[bytes]:
     return text.encode().split() if isinstance(text, str) and text else []
 
 
-def word_hashes(words: list[bytes]) -> np.ndarray:
-    return np.fromiter(map(xxhash.xxh64_intdigest, words), np.uint64, len(words))
+def word_hashes(words: list[bytes], seed: int = 0) -> np.ndarray:
+    """64-bit hashes; those of different seeds collide independently."""
+    one = xxhash.xxh64_intdigest
+    return np.fromiter(map(one, words) if not seed else (one(w, seed) for w in words), np.uint64, len(words))
 
 
 U = np.uint64

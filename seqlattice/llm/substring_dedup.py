@@ -4,7 +4,7 @@ A difference cover C modulo P holds, for every pair of residues, an offset that
 into C. So two equal windows of n words share an aligned pair of cover positions among their
 first P words, and the P - 1 words less that follow such a position are equal too. Only those
 shorter windows at cover positions (4 of 13) are exchanged over the whole corpus. Windows of
-n words are hashed, to 96 bits, only where one of their anchors occurs twice; their first
+n words are hashed, to 64 and 32 bits from differently seeded word hashes, only where one of their anchors occurs twice; their first
 occurrence is found by a second exchange.
 """
 
@@ -56,7 +56,7 @@ def _candidates(docs: list, period: int, n: int, n_buckets: int, said: dict):
             repeated[s] |= np.unpackbits(np.frombuffer(said[b], np.uint8), count=s.stop - s.start).astype(bool)
     hit = repeated[inverse]
     out, offset = [], 0
-    for k, ((at, _), (_, _, h)) in enumerate(zip(parts, docs)):
+    for k, ((at, _), (_, words, h)) in enumerate(zip(parts, docs)):
         mine = at[hit[offset : offset + len(at)]]
         offset += len(at)
         if not len(mine) or len(h) < n:
@@ -67,7 +67,7 @@ def _candidates(docs: list, period: int, n: int, n_buckets: int, said: dict):
         np.add.at(edge, mine + 1, -1)
         starts = np.flatnonzero(np.cumsum(edge)[: len(h) - n + 1] > 0)
         if len(starts):
-            out.append((np.full(len(starts), k, np.int64), starts, window_hashes(h, n)[starts], (window_hashes(h, n, 77)[starts] >> U(32)).astype(np.uint32)))
+            out.append((np.full(len(starts), k, np.int64), starts, window_hashes(h, n)[starts], (window_hashes(word_hashes(words, 77), n)[starts] >> U(32)).astype(np.uint32)))
     if not out:
         return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint64), np.zeros(0, np.uint32)
     return tuple(np.concatenate(x) for x in zip(*out))
