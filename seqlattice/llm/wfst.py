@@ -118,7 +118,7 @@ class Normaliser:
 class PieceTransducer:
     """Normaliser, pieces, byte fallback and merge order of a model file, and paths through them."""
 
-    def __init__(self, model: bytes, cache_size: int = 250_000):
+    def __init__(self, model: bytes, cache_size: int = 400_000):
         self.ids: dict[str, int] = {}
         self.scores: dict[str, float] = {}
         self.byte_ids, self.spelled = [-1] * 256, []
@@ -214,7 +214,7 @@ class PieceTransducer:
         ok = row.get(piece)
         if ok is None:
             self.n_order += 1
-            if self.n_order > 1_000_000:
+            if self.n_order > 2_000_000:
                 self.order.clear()
                 self.n_order, row = 0, self.order.setdefault(last, {})
             alone = piece not in self.ids or len(piece) == 1 or self._split(piece)[0] != ""
@@ -311,7 +311,7 @@ class PieceTransducer:
         return data.decode(errors="replace")
 
 
-def encode_documents(docs: DataFrame, model_file: str, with_ids: bool = False) -> DataFrame:
+def encode_documents(docs: DataFrame, model_file: str, with_ids: bool = False, cache_size: int = 400_000) -> DataFrame:
     """doc_id, n_pieces, n_byte_pieces, ids_sha256, round_trip (and ids, decoded); a row per row.
 
     ids_sha256 is over the ids as little-endian 32-bit integers. round_trip: decoding gives the
@@ -322,7 +322,7 @@ def encode_documents(docs: DataFrame, model_file: str, with_ids: bool = False) -
 
     def run(batches):
         data = shared.value
-        t = worker_cache(("pieces", hashlib.md5(data).digest()), lambda: PieceTransducer(data))
+        t = worker_cache(("pieces", hashlib.md5(data).digest()), lambda: PieceTransducer(data, cache_size))
         is_byte = np.zeros(len(t.spelled), bool)
         is_byte[[b for b in t.byte_ids if b >= 0]] = True
         for pdf in batches:
