@@ -40,7 +40,7 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def encode_pieces(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """doc_id, n_pieces, n_byte_pieces, ids_sha256, round_trip of each document that is left."""
-    return wfst.encode_documents(docs, tokenizer("piece_bpe_32k.model"))
+    return wfst.encode_documents(docs, tokenizer("piece_bpe_32k.model"), cache_size=250_000)
 
 
 STAGES = [
