@@ -1,8 +1,9 @@
 """SentencePiece encoding as a shortest path through composed weighted transducers.
 
 Four machines are compiled from the model file. The normaliser rewrites blanks to the piece mark
-and puts one mark in front of a text. The pieces are a trie, read from a piece's last character
-to its first; a path to a final state is an arc of the composition, weighted by the model. Byte
+and puts one mark in front of a text. The pieces are an automaton with failure arcs: its state is
+the longest end of what was read that some piece begins with, and names the pieces that end
+there; each of them is an arc of the composition, weighted by the model. Byte
 fallback has an arc for any character that no piece covers and spells it in UTF-8 bytes. Their
 composition with an input is a graph over its places. For a unigram model an arc weighs minus
 its piece's score. A BPE model merges the best-scored neighbours first, which no sum of piece
@@ -13,7 +14,9 @@ the text so far. The result is the path of least weight to the end, in the tropi
 by relaxing the arcs in the order of places.
 
 Texts fall apart between characters that no piece holds side by side, marks always, so each
-chunk is composed once per worker and kept in a bounded cache.
+chunk is composed once per worker and kept in a bounded cache. The path to a place depends on
+nothing behind it: new chunks are composed in sorted order, and each goes on from the places
+that it shares with the one before.
 """
 
 from __future__ import annotations
@@ -37,8 +40,10 @@ _NORMAL, _UNKNOWN, _CONTROL, _USER, _UNUSED, _BYTE = 1, 2, 3, 4, 5, 6
 _PIECES, _TRAINER, _NORMALISER = 1, 2, 3
 #: Tropical weight of a character that no piece covers.
 _NO_PIECE = 1e6
-#: Key of the piece that ends at a state of the trie; no character is empty.
-_FINAL = ""
+#: Characters of text whose chunks are gathered before the new ones are composed.
+_GATHERED = 1 << 21
+#: Places of a chunk that the next one may go on from, at most.
+_KEPT_PLACES = 64
 
 
 def _fields(data: bytes):
@@ -99,12 +104,11 @@ class Normaliser:
 
     def __init__(self, prefix_mark: bool, squeeze: bool):
         self.prefix, self.squeeze = MARK if prefix_mark else "", squeeze
-        self.map = {ord(" "): MARK}
         self.arcs = {(2, True): ("", False, 2), (2, False): ("", True, 0), (0, True): ("", False, 1), (0, False): ("", True, 0), (1, True): ("", False, 1), (1, False): (MARK, True, 0)}
 
     def __call__(self, text: str) -> str:
         if not self.squeeze:  # one state, so an arc depends on nothing but the character
-            return self.prefix + text.translate(self.map) if text else text
+            return self.prefix + text.replace(" ", MARK) if text else text
         state, out = 2, []
         for c in text:
             before, copied, state = self.arcs[state, c == " "]
@@ -144,14 +148,10 @@ class PieceTransducer:
         if any(MARK in p.lstrip(MARK) for p in self.ids):
             raise ValueError("a piece holds the mark after another character")
         self.normalise = Normaliser(self.prefix_mark, squeeze)
-        self.trie: dict = {}
-        for p in self.ids:
-            state = self.trie
-            for c in reversed(p):
-                state = state.setdefault(c, {})
-            state[_FINAL] = p
-        self.chunks = re.compile(f"{MARK}*[^{MARK}]+|{MARK}+").findall
+        self.next, self.failure, self.ending = self._automaton()
+        self.trail = "", [0], [0.0], [""]
         self.joined = {p[i : i + 2] for p in self.ids for i in range(len(p) - 1)}
+        self.chunks = self._chunks()
         runs = [len(p) for p in self.ids if p == MARK * len(p) and len(p) > 1]
         level = {self.scores[MARK * n] for n in runs}
         #: Lengths of runs of marks that are pieces, if merging them is due last and all at once.
@@ -163,6 +163,50 @@ class PieceTransducer:
         self.n_order = 0
         self.paths = _Paths(self, cache_size)
 
+    def _automaton(self):
+        """By state: next states by character, failure arc, and the pieces that end there, longest first."""
+        nexts, ending, none = [{}], [()], {}
+        for p in self.ids:
+            state = 0
+            for c in p:
+                into = nexts[state].get(c)
+                if into is None:
+                    into = nexts[state][c] = len(nexts)
+                    nexts.append({})
+                    ending.append(())
+                state = into
+            ending[state] = (p,)
+        failure, todo = [0] * len(nexts), list(nexts[0].values())
+        for state in todo:  # by depth, so shorter ends are ready
+            for c, into in nexts[state].items():
+                at = failure[state]
+                while at and c not in nexts[at]:
+                    at = failure[at]
+                failure[into] = nexts[at].get(c, 0)
+                todo.append(into)
+            ending[state] += ending[failure[state]]
+            nexts[state] = nexts[state] or none
+        return nexts, failure, ending
+
+    def _chunks(self):
+        """Cuts a text before marks, and between kinds of characters that no piece joins."""
+        kind: dict[str, str] = {}
+
+        def of(c):
+            while kind.setdefault(c, c) != c:
+                c = kind[c]
+            return c
+
+        for a, b in self.joined:
+            if a != MARK != b:
+                kind[of(a)] = of(b)
+        kinds: dict[str, str] = {}
+        for c in list(kind):
+            kinds[of(c)] = kinds.get(of(c), "") + c
+        sets = [re.escape(k) for k in sorted(kinds.values(), key=len, reverse=True)[:4]]
+        runs = "|".join([f"[{k}]+" for k in sets] + [f"[^{MARK}{''.join(sets)}]+"])
+        return re.compile(f"{MARK}*(?:{runs})|{MARK}+").findall
+
     def merged(self, chunk: str) -> list[str]:
         """Pieces by repeated merges of the best-scored, then leftmost, neighbours: the definition."""
         parts = list(chunk)
@@ -223,37 +267,46 @@ class PieceTransducer:
 
     def shortest_path(self, chunk: str) -> list[str]:
         """Pieces on the path of least weight; characters that no piece covers stand alone."""
-        n, trie, scores, unigram, follows = len(chunk), self.trie, self.scores, self.unigram, self.may_follow
-        weight, last = [0.0] * (n + 1), [""] * (n + 1)
-        for j in range(1, n + 1):
-            state, arcs, i = trie, [], j
-            while i:
-                i -= 1
-                state = state.get(chunk[i])
-                if state is None:
-                    break
-                if _FINAL in state:
-                    arcs.append(state[_FINAL])
-            best = math.inf
-            for piece in reversed(arcs):
-                before = j - len(piece)
+        n, scores, unigram, order = len(chunk), self.scores, self.unigram, self.order
+        nexts, failure, ending = self.next, self.failure, self.ending
+        before, states, weight, last = self.trail
+        same = 0
+        for a, b in zip(before, chunk):
+            if a != b:
+                break
+            same += 1
+        del states[same + 1 :], weight[same + 1 :], last[same + 1 :]
+        state = states[same]
+        for j in range(same, n):
+            c = chunk[j]
+            into = nexts[state].get(c)
+            while into is None and state:
+                state = failure[state]
+                into = nexts[state].get(c)
+            state = into or 0
+            best, arc = math.inf, c
+            for piece in ending[state]:
+                at = j + 1 - len(piece)
                 if unigram:
-                    total = weight[before] - scores[piece]
-                elif follows(last[before], piece):
-                    total = weight[before]
-                else:
+                    total = weight[at] - scores[piece]
+                    if total < best:
+                        best, arc = total, piece
                     continue
-                if total < best:
-                    best, last[j] = total, piece
-                    if not unigram:  # no other arc to this place has finite weight
-                        break
-            if best == math.inf:  # byte fallback, or a character that stands alone
-                best, last[j] = weight[j - 1] + _NO_PIECE, chunk[j - 1]
-            weight[j] = best
+                row = order.get(last[at])
+                fits = row.get(piece) if row else None
+                if self.may_follow(last[at], piece) if fits is None else fits:
+                    best, arc = weight[at], piece
+                    break  # no other arc to this place has finite weight
+            states.append(state)
+            # without an arc: byte fallback, or a character that stands alone
+            weight.append(weight[j] + _NO_PIECE if best == math.inf else best)
+            last.append(arc)
         out, at = [], n
         while at:
             out.append(last[at])
             at -= len(last[at])
+        kept = _KEPT_PLACES + 1
+        self.trail = chunk[:_KEPT_PLACES], states[:kept], weight[:kept], last[:kept]
         return out[::-1]
 
     def parts(self, chunk: str) -> list[str]:
@@ -301,7 +354,14 @@ class PieceTransducer:
 
     def encode(self, text: str) -> bytes:
         """Piece ids as packed 32-bit integers."""
-        return b"".join(map(self.paths.__getitem__, self.chunks(self.normalise(text))))
+        return self.encode_all([text])[0]
+
+    def encode_all(self, texts: list[str]) -> list[bytes]:
+        """Piece ids of each text; new chunks of all texts are composed in sorted order."""
+        found, paths = [self.chunks(self.normalise(t)) for t in texts], self.paths
+        for chunk in sorted(set().union(*found).difference(paths)):
+            paths[chunk]
+        return [b"".join(map(paths.__getitem__, chunks)) for chunks in found]
 
     def decode(self, ids: bytes) -> str:
         """The inverted transducers: pieces to text, bytes to characters, no mark in front."""
@@ -320,6 +380,16 @@ def encode_documents(docs: DataFrame, model_file: str, with_ids: bool = False, c
     with open(model_file, "rb") as f:
         shared = docs.sparkSession.sparkContext.broadcast(f.read())
 
+    def encoded(t, texts):
+        at = 0
+        while at < len(texts):
+            end, size = at, 0
+            while end < len(texts) and (end == at or size + len(texts[end]) <= _GATHERED):
+                size += len(texts[end])
+                end += 1
+            yield from zip(texts[at:end], t.encode_all(texts[at:end]))
+            at = end
+
     def run(batches):
         data = shared.value
         t = worker_cache(("pieces", hashlib.md5(data).digest()), lambda: PieceTransducer(data, cache_size))
@@ -327,9 +397,7 @@ def encode_documents(docs: DataFrame, model_file: str, with_ids: bool = False, c
         is_byte[[b for b in t.byte_ids if b >= 0]] = True
         for pdf in batches:
             rows = []
-            for text in pdf["text"]:
-                text = text if isinstance(text, str) else ""
-                ids = t.encode(text)
+            for text, ids in encoded(t, [x if isinstance(x, str) else "" for x in pdf["text"]]):
                 back = t.decode(ids)
                 whole = t.normalise(text).replace(MARK, " ")
                 whole = whole[1:] if t.prefix_mark and whole[:1] == " " else whole
