@@ -8,12 +8,14 @@ reaches its bucket once per block, however often the block holds it.
 
 from __future__ import annotations
 
+import ctypes
 import sys
 import tempfile
 import types
 import uuid
 
 import numpy as np
+import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -75,12 +77,34 @@ def worker_cache(key, make):
     """
     home = sys.modules.setdefault("_worker_values", types.ModuleType("_worker_values")).__dict__.setdefault("values", {})
     if key not in home:
-        for other in [k for k in home if k[0] != key[0]]:
+        others = [k for k in home if k[0] != key[0]]
+        for other in others:
             del home[other]
+        if others:
+            give_back()
         home[key] = make()
     return home[key]
 
 
+def give_back() -> None:
+    """Memory that a Python worker has freed goes back to the machine; workers wait long between tasks."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim:
+        trim(0)
+
+
+def lean(name: str, run):
+    """run over batches, without the caches of operators of other names; freed memory is given back at its end."""
+
+    def whole(batches):
+        worker_cache((name,), lambda: None)
+        yield from run(batches)
+        give_back()
+
+    return whole
+
+
 def shuffle_parts(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 

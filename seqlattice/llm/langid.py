@@ -20,7 +20,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import checkpoint, crc_mod, join_hot, worker_cache
+from .common import checkpoint, crc_mod, give_back, join_hot, worker_cache
 
 
 
@@ -197,6 +197,7 @@ def labeller(docs: DataFrame, model: LanguageModel, penalty: float = 12.0, cache
 
         for batch in batches:
             yield pd.DataFrame([label(t) for t in batch], columns=["lang_pred", "score"])
+        give_back()
 
     return F.pandas_udf(run, "lang_pred string, score double")
 
@@ -213,8 +214,8 @@ def identify(docs: DataFrame, folds: int = 4, fold: int = 2, penalty: float = 12
     return d.select("doc_id", "held_out", "l.lang_pred", "l.score")
 
 
-def keep_identified(docs: DataFrame, least: float = 0.5, **how) -> DataFrame:
+def keep_identified(docs: DataFrame, least: float = 0.5, cache_words: int = 400_000, **how) -> DataFrame:
     """The documents, with their own columns, whose language holds at least that share of letters."""
-    label = labeller(docs, fit(docs, **how))
+    label = labeller(docs, fit(docs, **how), cache_words=cache_words)
     name = "__language"
     return docs.withColumn(name, label("text")).where((F.col(name)["lang_pred"] != "und") & (F.col(name)["score"] >= least)).select(*docs.columns)

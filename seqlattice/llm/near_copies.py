@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import checkpoint, join_hot, tokens_lower
+from .common import checkpoint, join_hot, lean, tokens_lower
 from .simhash import RADIUS, components, fingerprints, linked_pairs
 
 WIDTH = 5
@@ -73,7 +73,7 @@ def _common(docs: DataFrame, width: int, sample_rows: int, most: int) -> tuple[n
             if parts:
                 yield pd.DataFrame({"h": np.concatenate(parts)})
 
-    rows = sample.mapInPandas(run, "h long").groupBy("h").agg(F.count("*").alias("n")).where("n > 2").orderBy(F.desc("n"), "h").limit(most).toPandas().sort_values("h")
+    rows = sample.mapInPandas(lean("copies", run), "h long").groupBy("h").agg(F.count("*").alias("n")).where("n > 2").orderBy(F.desc("n"), "h").limit(most).toPandas().sort_values("h")
     return rows["h"].to_numpy(np.int64), rows["n"].to_numpy(np.int64)
 
 
@@ -94,7 +94,7 @@ def _prefixes(docs: DataFrame, width: int, least: float, common) -> DataFrame:
                 sizes.append(len(h))
             yield pd.DataFrame({"key": pdf["key"], "n": sizes, "hs": heads})
 
-    rows = docs.select(text_key(F.col("text")).alias("key"), "text").mapInPandas(run, "key long, n int, hs array<long>")
+    rows = docs.select(text_key(F.col("text")).alias("key"), "text").mapInPandas(lean("copies", run), "key long, n int, hs array<long>")
     return rows.select("key", "n", F.posexplode("hs").alias("at", "h"))
 
 
@@ -117,7 +117,7 @@ def _verified(pairs: DataFrame, docs: DataFrame, width: int, least: float) -> Da
     both = pairs.join(texts.toDF("u", "a"), "u").join(texts.toDF("v", "b"), "v")
 
     def run(batches):
-        cut = lru_cache(64)(lambda t: shingles(t, width))
+        cut = lru_cache(16)(lambda t: shingles(t, width))
         for pdf in batches:
             near = [jaccard(cut(a), cut(b)) >= least for a, b in zip(pdf["a"], pdf["b"])]
             yield pdf.loc[near, ["u", "v"]]
@@ -127,7 +127,7 @@ def _verified(pairs: DataFrame, docs: DataFrame, width: int, least: float) -> Da
     before = conf.get(rows)
     conf.set(rows, "500")
     try:
-        return checkpoint(both.mapInPandas(run, "u long, v long"))
+        return checkpoint(both.mapInPandas(lean("copies", run), "u long, v long"))
     finally:
         conf.set(rows, before)
 

@@ -16,7 +16,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import checkpoint, join_hot, shuffle_parts, tokens_lower
+from .common import checkpoint, join_hot, lean, shuffle_parts, tokens_lower
 
 RADIUS = 4
 _SMALL = 1024
@@ -46,7 +46,7 @@ def fingerprints(docs: DataFrame, width: int = 4) -> DataFrame:
             fp = np.array([fingerprint(tokens_lower(t), width) for t in pdf["text"]], np.uint64).view(np.int64)
             yield pd.DataFrame({"doc_id": pdf["doc_id"].astype("Int64"), "fp": fp})
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInPandas(run, "doc_id long, fp long")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInPandas(lean("copies", run), "doc_id long, fp long")
 
 
 # ---------------------------------------------------------------- tree over a sample
@@ -194,7 +194,7 @@ def linked_pairs(points: DataFrame, radius: int = RADIUS, sample_rows: int = 20_
         return pd.DataFrame({"u": here[linked].view(np.int64), "v": here[root[linked]].view(np.int64)})
 
     tasks = max(shuffle_parts(points.sparkSession), leaves_of(tree) // 2)
-    dealt = points.select("fp").mapInPandas(deal, "leaf int, fp long").repartition(tasks, "leaf")
+    dealt = points.select("fp").mapInPandas(lean("copies", deal), "leaf int, fp long").repartition(tasks, "leaf")
     return dealt.groupBy("leaf").applyInPandas(link, "u long, v long")
 
 
