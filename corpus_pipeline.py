@@ -16,7 +16,7 @@ def identify_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
 
     Rejected are texts without letters (und) and those with no language in the majority.
     """
-    return langid.keep_identified(docs, least=0.5)
+    return langid.keep_identified(docs, least=0.5, cache_words=150_000)
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -40,7 +40,7 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def encode_pieces(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """doc_id, n_pieces, n_byte_pieces, ids_sha256, round_trip of each document that is left."""
-    return wfst.encode_documents(docs, tokenizer("piece_bpe_32k.model"), cache_size=250_000)
+    return wfst.encode_documents(docs, tokenizer("piece_bpe_32k.model"), cache_size=150_000)
 
 
 STAGES = [
