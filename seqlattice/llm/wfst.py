@@ -28,11 +28,12 @@ import struct
 from array import array
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import worker_cache
+from .common import give_back, worker_cache
 
 MARK = "▁"
 #: Piece types and fields of the model format; fixed values.
@@ -41,7 +42,7 @@ _PIECES, _TRAINER, _NORMALISER = 1, 2, 3
 #: Tropical weight of a character that no piece covers.
 _NO_PIECE = 1e6
 #: Characters of text whose chunks are gathered before the new ones are composed.
-_GATHERED = 1 << 21
+_GATHERED = 1 << 20
 #: Places of a chunk that the next one may go on from, at most.
 _KEPT_PLACES = 64
 
@@ -380,14 +381,17 @@ def encode_documents(docs: DataFrame, model_file: str, with_ids: bool = False, c
     with open(model_file, "rb") as f:
         shared = docs.sparkSession.sparkContext.broadcast(f.read())
 
-    def encoded(t, texts):
+    def encoded(t, column):
+        """(text, ids) of an Arrow column, a bounded number of characters at a time."""
+        sizes = pc.fill_null(pc.utf8_length(column), 0).to_pylist()
         at = 0
-        while at < len(texts):
+        while at < len(sizes):
             end, size = at, 0
-            while end < len(texts) and (end == at or size + len(texts[end]) <= _GATHERED):
-                size += len(texts[end])
+            while end < len(sizes) and (end == at or size + sizes[end] <= _GATHERED):
+                size += sizes[end]
                 end += 1
-            yield from zip(texts[at:end], t.encode_all(texts[at:end]))
+            texts = [x or "" for x in column.slice(at, end - at).to_pylist()]
+            yield from zip(texts, t.encode_all(texts))
             at = end
 
     def run(batches):
@@ -395,17 +399,19 @@ def encode_documents(docs: DataFrame, model_file: str, with_ids: bool = False, c
         t = worker_cache(("pieces", hashlib.md5(data).digest()), lambda: PieceTransducer(data, cache_size))
         is_byte = np.zeros(len(t.spelled), bool)
         is_byte[[b for b in t.byte_ids if b >= 0]] = True
-        for pdf in batches:
+        for batch in batches:
             rows = []
-            for text, ids in encoded(t, [x if isinstance(x, str) else "" for x in pdf["text"]]):
+            for text, ids in encoded(t, batch.column("text")):
                 back = t.decode(ids)
                 whole = t.normalise(text).replace(MARK, " ")
                 whole = whole[1:] if t.prefix_mark and whole[:1] == " " else whole
                 view = np.frombuffer(ids, np.int32)
                 rows.append((len(view), int(is_byte[view].sum()), hashlib.sha256(ids).hexdigest(), back == whole, *[view.tolist(), back] * with_ids))
-            out = pd.DataFrame(rows, columns=["n_pieces", "n_byte_pieces", "ids_sha256", "round_trip"] + ["ids", "decoded"] * with_ids)
-            out.insert(0, "doc_id", pdf["doc_id"].astype("Int64").to_numpy(dtype=object, na_value=None))
-            yield out.astype({"doc_id": "Int64"})
+            columns = list(zip(*rows)) or [()] * (4 + 2 * with_ids)
+            yield pa.record_batch([batch.column("doc_id"), *[pa.array(c, kind) for c, kind in zip(columns, kinds)]], names)
+        give_back()
 
+    kinds = [pa.int64(), pa.int64(), pa.string(), pa.bool_(), pa.list_(pa.int32()), pa.string()]
+    names = ["doc_id", "n_pieces", "n_byte_pieces", "ids_sha256", "round_trip"] + ["ids", "decoded"] * with_ids
     schema = "doc_id long, n_pieces long, n_byte_pieces long, ids_sha256 string, round_trip boolean" + ", ids array<int>, decoded string" * with_ids
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInPandas(run, schema)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, schema)
