@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from ..model import checkpoint, decode, resolve_support, validate_events
 from ..operators import layout, pairs as pair_ops
-from . import classes, levels, local
+from . import classes, levels, local, parts
 
 
 @dataclass
@@ -46,9 +46,9 @@ def mine_sequences(
     """PATTERNS: every sequence of item sets that at least min_sup input-sequences hold.
 
     log: sid, eid, item. pairs: 'extent', 'horizontal' or 'store' (with the path of a store built
-    of the same log, so that items and pairs need no scan) for the frequent pairs. engine: 'relational', 'local' or 'auto'; search 'dfs' means local.
-    prune: 'none', 'class' or 'full'; 'full' and pair_filter=False are relational only and an
-    error with the local engine. Rows with a null are left out; ties on
+    of the same log, so that items and pairs need no scan) for the frequent pairs. engine: 'relational', 'local', 'auto' or 'parts'; search 'dfs' means local.
+    prune: 'none', 'class' or 'full'; 'full' and pair_filter=False are an error with the local
+    engine. 'parts' searches breadth first with the pair filter and takes pairs from the lists' extent. Rows with a null are left out; ties on
     (sid, eid) are one event; an empty log gives no patterns.
     """
     if search == "dfs" or engine == "local":
@@ -58,6 +58,12 @@ def mine_sequences(
         engine = "relational"
     report = report or MiningReport()
     began = perf_counter()
+    if engine == "parts":
+        if search != "bfs" or pairs != "extent" or not pair_filter:
+            raise ValueError("engine 'parts' has search 'bfs', pairs 'extent' and the pair filter only")
+        out = parts.as_patterns(log.sparkSession, *parts.search(parts.pack(log), min_sup, prune, max_k, report))
+        report.seconds["total"] = perf_counter() - began
+        return out if max_events is None else out.where(F.col("n_events") <= max_events)
     lists = checkpoint(layout.to_vertical(validate_events(log)))
     if pairs == "store":
         report.sequences = pair_ops.stored_sequences(lists.sparkSession, store)
@@ -117,7 +123,7 @@ def mine_sequences(
             found = part if found is None else found.unionAll(part)
         report.scans += 1
     else:
-        raise ValueError("engine is 'relational', 'local' or 'auto'")
+        raise ValueError("engine is 'relational', 'local', 'auto' or 'parts'")
     out = decode(found, items, report.sequences)
     report.seconds["total"] = perf_counter() - began
     return out if max_events is None else out.where(F.col("n_events") <= max_events)
