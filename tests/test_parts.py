@@ -49,6 +49,6 @@ def test_meetings_are_all_pairs_of_each_group(monkeypatch):
         assert sorted(got) == [(a, b) for a in range(11) for b in range(11) if groups[a] == groups[b]]
 
 
-@pytest.mark.parametrize("name", ["mine_plans"])
+@pytest.mark.parametrize("name", ["mine_plans", "mine_plans_bad"])
 def test_queries_keep_their_lists_in_parts(name):
     assert queries.MINING[name][4] == {"engine": "parts"}
