@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from ..model import checkpoint, escaped, validate_events
 from ..operators import counting, layout
 from .closures import immediate
+from . import parts
 from .miner import mine_sequences
 
 
@@ -21,6 +22,8 @@ def mine_labelled(log: DataFrame, labels: DataFrame, min_sup_bad: float | int, *
     labels: sid, is_bad. Patterns are mined in the bad sequences and counted exactly in the
     good ones, those that no pattern reaches included.
     """
+    if how.get("engine") == "parts":
+        return _labelled_parts(log, labels, min_sup_bad, **{k: v for k, v in how.items() if k != "engine"})
     log = validate_events(log)
     labels = labels.select(F.col("sid").cast("string").alias("sid"), "is_bad")
     bad = log.join(labels.where("is_bad"), "sid", "left_semi")
@@ -32,6 +35,19 @@ def mine_labelled(log: DataFrame, labels: DataFrame, min_sup_bad: float | int, *
     return out.select("pattern", "k", "sup_bad", "sup_good").withColumn("confidence", failure_confidence()), good.select("sid").distinct().count()
 
 
+def _labelled_parts(log: DataFrame, labels: DataFrame, min_sup_bad: float | int, **how) -> tuple[DataFrame, int]:
+    """mine_labelled over parts: the log is read once, bad and good sequences are packed apart."""
+    packed = parts.pack(log, labels)
+    good = packed.where("not bad")
+    found, names, sequences = parts.search(packed.where("bad"), min_sup_bad, **how)
+    counts = parts.count_patterns(good, names, list(found), list(found)) if found else []
+    spark = log.sparkSession
+    out = parts.as_patterns(spark, found, names, sequences).select("pattern", "k", F.col("support").alias("sup_bad"))
+    known = [(parts.spell(p, names), n) for p, n in zip(found, counts)]
+    out = out.join(F.broadcast(spark.createDataFrame(known, "pattern string, sup_good long")), "pattern")
+    return checkpoint(out.withColumn("confidence", failure_confidence())), good.agg(F.sum("n")).first()[0] or 0
+
+
 def prune_normative(p: DataFrame, n_good: int, max_good: float = 0.25) -> DataFrame:
     """Drop patterns that more than max_good of the good sequences hold."""
     return p.where(F.col("sup_good") <= max_good * n_good)

@@ -6,8 +6,9 @@ import numpy as np
 import pytest
 
 from seqlattice import queries
-from seqlattice.plans import parts
+from seqlattice.plans import interest, parts
 from seqlattice.plans.miner import MiningReport, mine_sequences
+from seqlattice.sources import synthetic
 from test_engine import EXAMPLE, as_dict, brute
 from seqlattice import workloads as w
 
@@ -49,6 +50,14 @@ def test_meetings_are_all_pairs_of_each_group(monkeypatch):
         assert sorted(got) == [(a, b) for a in range(11) for b in range(11) if groups[a] == groups[b]]
 
 
+def test_labelled_plans(spark):
+    log, labels = synthetic.generate_plans(spark, 400, [["fuel_low", "detour"]])
+    labels = labels.where("sid <> '7'").unionAll(spark.createDataFrame([("5", True), ("5", False), ("8", None)], "sid string, is_bad boolean"))
+    columns = ["pattern", "k", "sup_bad", "sup_good"]
+    (one, n), (two, m) = (interest.mine_labelled(log, labels, 0.2, max_k=3, **how) for how in ({"engine": "parts"}, {}))
+    assert n == m and sorted(map(tuple, one.select(columns).collect())) == sorted(map(tuple, two.select(columns).collect()))
+
+
 @pytest.mark.parametrize("name", ["mine_plans", "mine_plans_bad"])
 def test_queries_keep_their_lists_in_parts(name):
     assert queries.MINING[name][4] == {"engine": "parts"}
