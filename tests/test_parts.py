@@ -58,6 +58,6 @@ def test_labelled_plans(spark):
     assert n == m and sorted(map(tuple, one.select(columns).collect())) == sorted(map(tuple, two.select(columns).collect()))
 
 
-@pytest.mark.parametrize("name", ["mine_plans", "mine_plans_bad"])
+@pytest.mark.parametrize("name", ["mine_plans", "mine_plans_bad", "mine_large_alphabet"])
 def test_queries_keep_their_lists_in_parts(name):
     assert queries.MINING[name][4] == {"engine": "parts"}
