@@ -101,7 +101,7 @@ def _level_costs(s, d):
     rows = []
     for prune in ("none", "class", "full"):
         r = MiningReport()
-        mine_sequences(log, 0.1, max_k=None, prune=prune, report=r)
+        mine_sequences(log, 0.1, max_k=None, prune=prune, engine="parts", report=r)
         rows += [(prune, k, r.candidates.get(k, 0), r.list_rows[k], r.frequent[k]) for k in sorted(r.frequent)]
     return s.createDataFrame(rows, "prune string, k int, candidates long, list_rows long, frequent long")
 

@@ -61,3 +61,7 @@ def test_labelled_plans(spark):
 @pytest.mark.parametrize("name", ["mine_plans", "mine_plans_bad", "mine_large_alphabet"])
 def test_queries_keep_their_lists_in_parts(name):
     assert queries.MINING[name][4] == {"engine": "parts"}
+
+
+def test_level_costs_ends(spark, sf):
+    assert {r.prune for r in queries.queries()["level_costs"](spark, sf).collect()} == {"none", "class", "full"}
