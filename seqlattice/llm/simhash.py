@@ -1,15 +1,17 @@
-"""Near-duplicates by 64-bit shingle fingerprints, joined exactly by vantage-point trees.
-
-Distinct fingerprints are dealt to shards, the leaves of a vantage-point tree fitted on a
-bounded sample. At a node with vantage point v and boundary m, points with d(v, x) <= m + r go
-inside and points with d(v, x) > m go outside: two points within r of each other then share a
-leaf, by the triangle inequality, and only points near a boundary are dealt twice. Each shard
-goes on splitting in memory in the same way, compares what no split can part, and returns a
-star for each local group; the stars are joined by large-star and small-star rounds.
+"""Near-duplicates by 64-bit shingle fingerprints, joined exactly by shared blocks of bits.
+
+The 64 bits are dealt to blocks. Two fingerprints that differ in at most r bits differ in at most
+r blocks, so of b blocks they agree on b - r whole ones: for every choice of so many blocks, distinct
+fingerprints meet by their bits there. A fingerprint is dealt once for each choice, a fixed number of
+times however many there are. What meets is compared; groups too large for that are split in memory
+by vantage points, with what lies near a boundary on both sides. Each shard returns a star for
+each of its groups; the stars are joined by large-star and small-star rounds.
 """
 
 from __future__ import annotations
 
+from itertools import combinations
+
 import numpy as np
 import pandas as pd
 import xxhash
@@ -20,6 +22,8 @@ from .common import checkpoint, join_hot, lean, shuffle_parts, tokens_lower
 
 RADIUS = 4
 _SMALL = 1024
+#: Points that meet and are all compared; more of them are split first.
+_DIRECT = 256
 
 
 def fingerprint(words: list[bytes], width: int = 4) -> int:
@@ -49,49 +53,23 @@ def fingerprints(docs: DataFrame, width: int = 4) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInPandas(lean("copies", run), "doc_id long, fp long")
 
 
-# ---------------------------------------------------------------- tree over a sample
-def fit_tree(sample: np.ndarray, rows_a_point: float, shard_rows: int, radius: int = RADIUS, seed: int = 7):
-    """Nested (vantage point, boundary, inside, outside); a leaf is its number.
+# ---------------------------------------------------------------- blocks of bits
+#: Fingerprints beyond which a choice of radius + 2 blocks leaves out two of them less, so that fewer meet.
+FINER_ROWS = 1 << 25
 
-    sample: points that stand for rows_a_point rows each. A node is split until the rows dealt to
-    it, those near the boundaries above it included, are estimated at shard_rows or less, or no
-    split that was tried makes both sides smaller by a tenth.
-    """
-    rng, numbers = np.random.default_rng(seed), iter(range(1 << 30))
-
-    def grow(points):
-        if len(points) * rows_a_point <= shard_rows or len(points) < 8:
-            return next(numbers)
-        best = None
-        for v in rng.choice(points, 4):
-            d = np.bitwise_count(points ^ v).astype(np.int64)
-            for m in np.unique(np.quantile(d, (0.3, 0.4, 0.5), method="lower").astype(int)).tolist():
-                sides = int((d <= m + radius).sum()), int((d > m).sum())
-                work = sides[0] ** 2 + sides[1] ** 2  # a shard's comparisons grow with the square
-                if max(sides) <= 0.9 * len(points) and (best is None or work < best[0]):
-                    best = work, v, m
-        if best is None:
-            return next(numbers)
-        _, v, m = best
-        d = np.bitwise_count(points ^ v).astype(np.int64)
-        return v, m, grow(points[d <= m + radius]), grow(points[d > m])
-
-    return grow(sample)
-
-
-def route(tree, points: np.ndarray, radius: int = RADIUS):
-    """(leaf, indices of the points dealt to it) for every leaf that gets any."""
-    todo = [(tree, np.arange(len(points)))]
-    while todo:
-        node, at = todo.pop()
-        if not len(at):
-            continue
-        if isinstance(node, int):
-            yield node, at
-            continue
-        v, m, inside, outside = node
-        d = np.bitwise_count(points[at] ^ v)
-        todo += [(inside, at[d <= m + radius]), (outside, at[d > m])]
+
+def masks(blocks: int, radius: int = RADIUS) -> list[int]:
+    """Each choice of blocks - radius blocks, as the bits in it; block i holds the bits i, i + blocks, ..."""
+    bits = [sum(1 << j for j in range(i, 64, blocks)) for i in range(blocks)]
+    return [sum(chosen) for chosen in combinations(bits, blocks - radius)]
+
+
+def deal(points: DataFrame, chosen: list[int], shards: int) -> DataFrame:
+    """shard, choice, fp: every point once for each choice, those that agree on its bits in one shard."""
+    signed = [m - (1 << 64) if m >= 1 << 63 else m for m in chosen]
+    shard = lambda i, m: F.pmod(F.xxhash64(F.lit(i), F.col("fp").bitwiseAND(F.lit(m))), F.lit(shards)).cast("int")
+    rows = F.array(*[F.struct(shard(i, m).alias("shard"), F.lit(i).cast("short").alias("choice")) for i, m in enumerate(signed)])
+    return points.select("fp", F.explode(rows).alias("x")).select("x.shard", "x.choice", "fp")
 
 
 # ---------------------------------------------------------------- one shard
@@ -133,6 +111,37 @@ def local_groups(points: np.ndarray, radius: int = RADIUS) -> np.ndarray:
     return root
 
 
+def close_pairs(x: np.ndarray, met: np.ndarray, radius: int = RADIUS):
+    """(left, right) places of points of x within radius, enough of them to join all such points of equal met, sorted."""
+    ends = np.searchsorted(met, met, "right")
+    sizes = ends - np.searchsorted(met, met, "left")
+    at, step = np.flatnonzero((sizes > 1) & (sizes <= _DIRECT)), 0
+    while len(at):
+        step += 1
+        at = at[at + step < ends[at]]
+        near = at[np.bitwise_count(x[at] ^ x[at + step]) <= radius]
+        yield near, near + step
+    i, large = 0, np.flatnonzero(sizes > _DIRECT)
+    while i < len(large):
+        at = large[i : i + sizes[large[i]]]
+        i += len(at)
+        at = at[np.argsort(x[at])]
+        yield at, at[local_groups(x[at], radius)]
+
+
+def join_groups(root: np.ndarray, left: np.ndarray, right: np.ndarray) -> np.ndarray:
+    """The groups joined along the links: root gives every point its group's first one."""
+    while True:
+        a, b = root[left], root[right]
+        apart = a != b
+        if not apart.any():
+            return root
+        left, right, a, b = left[apart], right[apart], a[apart], b[apart]
+        np.minimum.at(root, np.maximum(a, b), np.minimum(a, b))
+        while (root[root] != root).any():
+            root = root[root]
+
+
 # ---------------------------------------------------------------- components
 def components(edges: DataFrame) -> DataFrame:
     """(node, root): root is the smallest node of each component; edges are (u, v) longs.
@@ -156,17 +165,17 @@ def components(edges: DataFrame) -> DataFrame:
     return e.select(F.col("u").alias("node"), F.col("v").alias("root"))
 
 
-def near_duplicates(docs: DataFrame, width: int = 4, radius: int = RADIUS, sample_rows: int = 20_000, shard_rows: int = 32_768) -> DataFrame:
+def near_duplicates(docs: DataFrame, width: int = 4, radius: int = RADIUS, shard_rows: int = 32_768) -> DataFrame:
     """doc_id, fingerprint, component_id; a row per row of docs.
 
     Fingerprints that differ in at most radius bits are linked, all of them (no band or bucket
     is capped). component_id is the smallest doc_id reachable, null only if all ids of the
     component are null. Null, empty and blank texts share fingerprint zero and are linked like
-    any other. The tree is fitted on about sample_rows fingerprints; it only shapes shards.
+    any other. shard_rows only shapes the shards.
     """
     fps = checkpoint(fingerprints(docs, width))
     classes = checkpoint(fps.groupBy("fp").agg(F.min("doc_id").alias("least"), F.count("*").alias("docs")))
-    roots = components(linked_pairs(classes.select("fp"), radius, sample_rows, shard_rows))
+    roots = components(linked_pairs(classes.select("fp"), radius, shard_rows))
     least = classes.join(roots, classes.fp == roots.node, "left").select("fp", "least", "docs", F.coalesce("root", "fp").alias("root"))
     groups = checkpoint(least.groupBy("root").agg(F.min("least").alias("smallest"), F.count("*").alias("members")).where("members > 1").drop("members"))
     shared = join_hot(least, groups, "root", "left").where("docs > 1 or smallest is not null").select("fp", F.coalesce("smallest", "least").alias("component_id"))
@@ -174,29 +183,24 @@ def near_duplicates(docs: DataFrame, width: int = 4, radius: int = RADIUS, sampl
     return every.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
-def linked_pairs(points: DataFrame, radius: int = RADIUS, sample_rows: int = 20_000, shard_rows: int = 32_768) -> DataFrame:
+def linked_pairs(points: DataFrame, radius: int = RADIUS, shard_rows: int = 32_768, blocks: int | None = None) -> DataFrame:
     """(u, v) of the distinct longs fp: stars over each shard's groups of points within radius."""
     n = points.count()
-    drawn = F.pmod(F.xxhash64("fp"), F.lit(1 << 30)) < min(1.0, sample_rows / max(1, n)) * (1 << 30)
-    sample = np.array([r[0] for r in points.where(drawn).collect()], np.int64).view(np.uint64)
-    tree = fit_tree(np.sort(sample), n / max(1, len(sample)), shard_rows, radius)
-
-    def deal(batches):
-        for pdf in batches:
-            here = pdf["fp"].to_numpy(np.int64).view(np.uint64)
-            for leaf, at in route(tree, here, radius):
-                yield pd.DataFrame({"leaf": leaf, "fp": here[at].view(np.int64)})
+    chosen = masks(blocks or radius + 1 + (n > FINER_ROWS), radius)
+    bits = np.array(chosen, np.uint64)
+    shards = max(shuffle_parts(points.sparkSession), n * len(chosen) // shard_rows)
 
     def link(pdf: pd.DataFrame) -> pd.DataFrame:
-        here = np.unique(pdf["fp"].to_numpy(np.int64).view(np.uint64))
-        root = local_groups(here, radius)
+        here, place = np.unique(pdf["fp"].to_numpy(np.int64).view(np.uint64), return_inverse=True)
+        choice, root = pdf["choice"].to_numpy(), np.arange(len(here))
+        for i in np.unique(choice).tolist():
+            own = place[choice == i]
+            met = here[own] & bits[i]
+            order = np.argsort(met, kind="stable")
+            own = own[order]
+            for left, right in close_pairs(here[own], met[order], radius):
+                root = join_groups(root, own[left], own[right])
         linked = np.flatnonzero(root != np.arange(len(here)))
         return pd.DataFrame({"u": here[linked].view(np.int64), "v": here[root[linked]].view(np.int64)})
 
-    tasks = max(shuffle_parts(points.sparkSession), leaves_of(tree) // 2)
-    dealt = points.select("fp").mapInPandas(lean("copies", deal), "leaf int, fp long").repartition(tasks, "leaf")
-    return dealt.groupBy("leaf").applyInPandas(link, "u long, v long")
-
-
-def leaves_of(tree) -> int:
-    return 1 if isinstance(tree, int) else leaves_of(tree[2]) + leaves_of(tree[3])
+    return deal(points.select("fp"), chosen, shards).repartition(shards, "shard").groupBy("shard").applyInPandas(link, "u long, v long")
