@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass
+from functools import partial
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -18,9 +19,9 @@ class Round:
     mended: frozenset[str]
 
 
-def causes_by_mining(log: DataFrame, labels: DataFrame, min_sup: float = 0.1) -> set[str]:
+def causes_by_mining(log: DataFrame, labels: DataFrame, min_sup: float = 0.1, **how) -> set[str]:
     """Items of the selected pattern that most failing sequences hold."""
-    found, n_good = mine_labelled(log, labels, min_sup, max_k=3)
+    found, n_good = mine_labelled(log, labels, min_sup, max_k=3, **how)
     best, _ = select_predictive(found, n_good)
     top = best.orderBy(F.desc("confidence"), F.desc("sup_bad"), "pattern").limit(1).collect()
     return {x for r in top for e in parse_key(r["pattern"]) for x in e}
@@ -33,9 +34,12 @@ def causes_by_frequency(log: DataFrame, labels: DataFrame) -> set[str]:
     return {r["item"] for r in top}
 
 
-def repair_loop(simulator: Callable[[frozenset[str]], tuple[DataFrame, DataFrame]], fix: str = "mined", max_iter: int = 5) -> list[Round]:
-    """simulator(mended items) gives (log, labels); rounds go on while the success rate rises."""
-    choose = {"mined": causes_by_mining, "frequent_event": causes_by_frequency}[fix]
+def repair_loop(simulator: Callable[[frozenset[str]], tuple[DataFrame, DataFrame]], fix: str = "mined", max_iter: int = 5, **how) -> list[Round]:
+    """simulator(mended items) gives (log, labels); rounds go on while the success rate rises.
+
+    how: options of the miner.
+    """
+    choose = {"mined": partial(causes_by_mining, **how), "frequent_event": causes_by_frequency}[fix]
     mended: frozenset[str] = frozenset()
     trace: list[Round] = []
     for _ in range(max_iter):
