@@ -34,6 +34,9 @@ def _class(*categories: str) -> str:
 _LETTER = rf"[^\W\d_{_class('No', 'Nl')}]"
 #: A letter, then letters and marks.
 WORD = re.compile(f"{_LETTER}+(?:[{_class('Mn', 'Mc', 'Me')}]+{_LETTER}*)*")
+#: What WORD finds in texts without the marks and numbers that it treats apart, and in plain ones.
+_PLAIN, _ASCII = re.compile(r"[^\W\d_]+"), re.compile("[A-Za-z]+")
+_APART = frozenset(chr(c) for c in range(128, 0x110000) if unicodedata.category(chr(c)) in ("No", "Nl", "Mn", "Mc", "Me"))
 #: First code points of script ranges, and their names; fixed values.
 _RANGES = ((0x0, "Latin"), (0x370, "Greek"), (0x400, "Cyrillic"), (0x530, "Armenian"), (0x590, "Hebrew"), (0x600, "Arabic"), (0x780, "Other"), (0x900, "Devanagari"), (0x980, "Indic"), (0xE00, "Thai"), (0xE80, "Other"), (0x10A0, "Georgian"), (0x1100, "Hangul"), (0x1200, "Other"), (0x1E00, "Latin"), (0x1F00, "Greek"), (0x2000, "Other"), (0x3040, "Kana"), (0x3100, "Other"), (0x3400, "Han"), (0xA000, "Other"), (0xAC00, "Hangul"), (0xD7B0, "Other"), (0xF900, "Han"), (0xFB00, "Latin"), (0xFB13, "Other"), (0xFF21, "Latin"), (0xFF66, "Kana"), (0xFFA0, "Other"), (0x20000, "Han"))
 _STARTS = [a for a, _ in _RANGES]
@@ -42,6 +45,13 @@ _SCRIPT_AT = [SCRIPTS.index(s) for _, s in _RANGES]
 _BITS = 15
 
 
+def words_in(text: str) -> list[str]:
+    """WORD.findall(text), by a cheaper expression where that finds the same."""
+    if text.isascii():
+        return _ASCII.findall(text)
+    return (_PLAIN if _APART.isdisjoint(set(text)) else WORD).findall(text)
+
+
 def script_of(word: str) -> int:
     return _SCRIPT_AT[bisect_right(_STARTS, ord(word[0])) - 1]
 
@@ -131,7 +141,7 @@ def fit(docs: DataFrame, folds: int = 4, fold: int = 2, docs_per_lang: int = 150
         for pdf in batches:
             for lang, text in zip(pdf["lang"], pdf["text"]):
                 into = sums.setdefault(lang, np.zeros((1 << _BITS) + len(SCRIPTS), np.int64))
-                words = WORD.findall(text)
+                words = words_in(text)
                 np.add.at(into, np.fromiter((g for w in words for g in grams(w)), np.int64), 1)
                 np.add.at(into, np.fromiter(((1 << _BITS) + script_of(w) for w in words), np.int64), 1)
         if sums:
@@ -182,7 +192,7 @@ def labeller(docs: DataFrame, model: LanguageModel, penalty: float = 12.0, cache
                 scores.clear()
                 scores.rows = scores.rows[:4096]
             if len(text) < 1 << 20:
-                words = WORD.findall(text)
+                words = words_in(text)
                 at, sizes = list(map(scores.__getitem__, words)), list(map(len, words))
             else:  # without a list of all words
                 at, sizes = array("i"), array("i")
