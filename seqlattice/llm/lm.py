@@ -22,7 +22,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import U, blocked, bucket_slices, crc_mod, mix, pack, pack_sorted, plan_blocks, text_bytes, tokens_lower, unpack, unpack_sorted, word_hashes
+from .common import U, blocked, bucket_slices, crc_mod, give_back, mix, pack, pack_sorted, plan_blocks, text_bytes, tokens_lower, unpack, unpack_sorted, word_hashes
 
 #: Hashes that stand for the end and the start of a document; fixed values outside any word's role.
 END, START = U(0x243F6A8885A308D3), U(0x13198A2E03707344)
@@ -147,6 +147,8 @@ def score_documents(docs: DataFrame, prior: float = 100.0, held_out: int = 2, fo
             u, counts = table(keys, train[kind])
             starts = int((~pdf["held_out"].to_numpy(bool)).sum())
             rows += [(b, block, kind, starts if not kind and not i else 0, pack_sorted(u[s], kinds[kind]), pack(counts[s])) for i, (b, s) in enumerate(bucket_slices(u, n_buckets))]
+            del u, counts
+        give_back()
         return pd.DataFrame(rows, columns=["bucket", "block", "kind", "starts", "keys", "counts"])
 
     def answer(pdf: pd.DataFrame) -> pd.DataFrame:
@@ -155,14 +157,18 @@ def score_documents(docs: DataFrame, prior: float = 100.0, held_out: int = 2, fo
             lists = [unpack_sorted(x, kinds[kind]) for x in part["keys"]]
             counts = np.concatenate([unpack(x, np.uint32) for x in part["counts"]]).astype(np.float64)
             u, at = np.unique(np.concatenate(lists), return_inverse=True)
+            lists = [len(x) for x in lists]
             sums = np.bincount(at, counts, len(u)).astype(np.int64)
             total, vocabulary = (int(sums.sum()), int((sums > 0).sum())) if kind == 0 else (0, 0)
+            del u, counts
             i = 0
-            for k, (block, bucket, x) in enumerate(zip(part["block"], part["bucket"], lists)):
-                mine = sums[at[i : i + len(x)]]
-                i += len(x)
+            for k, (block, bucket, n) in enumerate(zip(part["block"], part["bucket"], lists)):
+                mine = sums[at[i : i + n]]
+                i += n
                 wide = mine.max(initial=0) >= 1 << 32
                 out.append((block, bucket, kind, total * (k == 0), vocabulary * (k == 0), int(part["starts"].sum()) * (k == 0), wide, pack(mine if wide else mine.astype(np.uint32))))
+            del at, sums
+            give_back()
         return pd.DataFrame(out, columns=["block", "bucket", "kind", "total", "vocabulary", "starts", "wide", "counts"])
 
     def score(pdf: pd.DataFrame, replies: pd.DataFrame) -> pd.DataFrame:
