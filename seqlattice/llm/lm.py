@@ -34,6 +34,44 @@ _SPARE_BITS = 17
 _NO_ARC = 1.0
 
 
+def _spread(counts, lower: np.ndarray, context: np.ndarray, prior: float) -> np.ndarray:
+    """(counts + prior * lower) / (context + prior), in the two arrays given; lower may be longer."""
+    head = lower[: len(counts)]
+    context += prior
+    head *= prior
+    head += counts
+    head /= context
+    return lower
+
+
+def _arcs(p: np.ndarray, counts) -> np.ndarray:
+    """log10 of p in place, and the mark of a missing arc where nothing was counted or p is longer."""
+    np.log10(p, out=p)
+    p[: len(counts)][np.asarray(counts) <= 0] = _NO_ARC
+    p[len(counts) :] = _NO_ARC
+    return p
+
+
+def _ranks(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The distinct keys in order, and each key's place among them in four bytes."""
+    order = np.argsort(keys)
+    own = keys[order]
+    new = np.ones(len(own), bool)
+    np.not_equal(own[1:], own[:-1], out=new[1:])
+    u = own[new]
+    del own
+    at = np.empty(len(order), np.int32)
+    at[order] = np.cumsum(new, dtype=np.int32) - np.int32(1)
+    return u, at
+
+
+def _mix_into(a: np.ndarray, b: np.ndarray, salt: int, step: int = 1 << 18) -> np.ndarray:
+    """mix(a, b, salt) in the place of a."""
+    for i in range(0, len(a), step):
+        a[i : i + step] = mix(a[i : i + step], b[i : i + step], salt)
+    return a
+
+
 class BackoffAutomaton:
     """Compiled states and arcs over the words, pairs and triples of some texts.
 
@@ -50,11 +88,11 @@ class BackoffAutomaton:
         self.start, self.base = 1 + n, 2 + n
         self.p_word = (np.asarray(word_counts, float) + 1.0) / (total + vocabulary + 1.0)
         first, second = pair_words
-        p_pair = (pair_counts + prior * self.p_word[second]) / (context[first] + prior)
+        p_pair = _spread(pair_counts, self.p_word[second], context[first], prior)
         left, right = triple_pairs
-        p_triple = (triple_counts + prior * p_pair[right]) / (pair_counts[left] + prior)
+        p_triple = _spread(triple_counts, np.append(p_pair[right], 1.0), np.asarray(pair_counts, float)[left], prior)
         # arcs by word, pair and triple: weight, and the state each leads to
-        self.weights = (np.log10(self.p_word), np.where(pair_counts > 0, np.log10(p_pair), _NO_ARC), np.append(np.where(triple_counts > 0, np.log10(p_triple), _NO_ARC), _NO_ARC))
+        self.weights = (np.log10(self.p_word), _arcs(p_pair, pair_counts), _arcs(p_triple, triple_counts))
         self.word_state = np.where(np.asarray(word_counts) > 0, 1 + np.arange(n), 0)
         self.pair_state = self.base + np.arange(len(pair_counts))
         # failure arcs by state: weight and target
@@ -109,7 +147,7 @@ def score_documents(docs: DataFrame, prior: float = 100.0, held_out: int = 2, fo
     """
     docs = docs.select("doc_id", "text")
     size = text_bytes(docs)
-    n_blocks, n_buckets = plan_blocks(docs, block_mb=16, bucket_mb=24, fine=2, size=size)
+    n_blocks, n_buckets = plan_blocks(docs, block_mb=16, bucket_mb=12, fine=2, size=size)
     bits = min(64, max(1, size).bit_length() + _SPARE_BITS)
     kinds = (64, bits, bits)  # of words, pairs and triples
     d = blocked(docs, n_blocks, (crc_mod(F.col("doc_id"), folds) == held_out).alias("held_out"))
@@ -117,21 +155,28 @@ def score_documents(docs: DataFrame, prior: float = 100.0, held_out: int = 2, fo
     def load(pdf: pd.DataFrame):
         parts = [np.append(word_hashes(tokens_lower(t)), END) for t in pdf["text"]]
         sizes = np.array([len(p) for p in parts])
-        flat = np.concatenate(parts)
-        before = np.empty_like(flat)
-        before[1:] = flat[:-1]
         begin = np.cumsum(sizes) - sizes
-        before[begin] = START
-        train = np.repeat(~pdf["held_out"].to_numpy(bool), sizes)
-        pairs = mix(before, flat, _PAIR)
-        later = np.ones(len(flat), bool)  # a text's first token has but the start before it
+        later = np.ones(sizes.sum(), bool)  # a text's first token has but the start before it
         later[begin] = False
-        at = np.flatnonzero(later)
+        return np.concatenate(parts), sizes, begin, later
+
+    def kinds_of(flat, begin, later):
+        """Keys of words, pairs and triples, one kind at a time."""
         upper = U((1 << 64) - (1 << (64 - bits)))
-        triples = mix(pairs[at - 1], flat[at], _TRIPLE)
+        yield flat
+        pairs = np.empty_like(flat)
+        pairs[1:] = flat[:-1]
+        pairs[begin] = START
+        _mix_into(pairs, flat, _PAIR)
+        triples = pairs[:-1][later[1:]]
         pairs &= upper
+        yield pairs
+        second = flat[later]
+        del pairs, flat
+        _mix_into(triples, second, _TRIPLE)
+        del second
         triples &= upper
-        return (flat, pairs, triples), (train, train, train[at]), sizes, begin, at
+        yield triples
 
     def table(keys, train):
         u, counts = np.unique(keys, return_counts=True)
@@ -141,13 +186,16 @@ def score_documents(docs: DataFrame, prior: float = 100.0, held_out: int = 2, fo
 
     def send(pdf: pd.DataFrame) -> pd.DataFrame:
         block = int(pdf["block"].iloc[0])
-        every, train, _, _, _ = load(pdf)
+        flat, sizes, begin, later = load(pdf)
+        train = np.repeat(~pdf["held_out"].to_numpy(bool), sizes)
+        starts = int((~pdf["held_out"].to_numpy(bool)).sum())
         rows = []
-        for kind, keys in enumerate(every):
-            u, counts = table(keys, train[kind])
-            starts = int((~pdf["held_out"].to_numpy(bool)).sum())
+        for kind, keys in enumerate(kinds_of(flat, begin, later)):
+            if kind == 2:
+                del flat
+            u, counts = table(keys, train[later] if kind == 2 else train)
             rows += [(b, block, kind, starts if not kind and not i else 0, pack_sorted(u[s], kinds[kind]), pack(counts[s])) for i, (b, s) in enumerate(bucket_slices(u, n_buckets))]
-            del u, counts
+            del u, counts, keys
         give_back()
         return pd.DataFrame(rows, columns=["bucket", "block", "kind", "starts", "keys", "counts"])
 
@@ -175,33 +223,42 @@ def score_documents(docs: DataFrame, prior: float = 100.0, held_out: int = 2, fo
         columns = ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"]
         if pdf.empty:
             return pd.DataFrame([], columns=columns)
-        every, train, sizes, begin, later = load(pdf)
+        flat, sizes, begin, later = load(pdf)
         total, vocabulary, starts = (int(replies[c].iloc[0]) for c in ("all_total", "all_vocabulary", "all_starts"))
-        found = {}
-        for kind, keys in enumerate(every):
-            u, at = np.unique(keys, return_inverse=True)
+        found = []
+        for kind, keys in enumerate(kinds_of(flat, begin, later)):
+            if kind == 2:
+                del flat
+            u, at = _ranks(keys)
             counts = np.zeros(len(u), np.float64)
             said = {b: unpack(x, np.int64 if wide else np.uint32) for k, b, wide, x in zip(replies["kind"], replies["bucket"], replies["wide"], replies["counts"]) if k == kind}
             for b, s in bucket_slices(u, n_buckets):
                 counts[s] = said[b]
-            found[kind] = at, counts
-        (word_at, word_counts), (pair_at, pair_counts), (later_at, triple_counts) = (found[k] for k in range(3))
-        triple_at = np.full(len(word_at), -1, np.int64)
+            found.append((at, counts))
+            del u, at, counts, said, keys
+        (word_at, word_counts), (pair_at, pair_counts), (later_at, triple_counts) = found
+        triple_at = np.full(len(word_at), -1, np.int32)
         triple_at[later] = later_at
         before = np.empty_like(word_at)
         before[1:] = word_at[:-1]
         before[begin] = len(word_counts)
-        pair_words, triple_pairs = np.zeros((2, len(pair_counts)), np.int64), np.zeros((2, len(triple_counts)), np.int64)
+        pair_words, triple_pairs = np.zeros((2, len(pair_counts)), np.int32), np.zeros((2, len(triple_counts)), np.int32)
         pair_words[0][pair_at], pair_words[1][pair_at] = before, word_at
-        triple_pairs[0][later_at], triple_pairs[1][later_at] = pair_at[later - 1], pair_at[later]
+        triple_pairs[0][later_at], triple_pairs[1][later_at] = pair_at[:-1][later[1:]], pair_at[later]
+        del before, later_at, found
         automaton = BackoffAutomaton(word_counts, pair_counts, triple_counts, pair_words, triple_pairs, total, vocabulary, starts, prior)
+        del pair_words, triple_pairs, pair_counts, triple_counts
         base = automaton.weights[0][word_at]
         model = [automaton.score(*(x[i : i + n] for x in (word_at, pair_at, triple_at))) for i, n in zip(begin.tolist(), sizes.tolist())]
+        n_known = np.add.reduceat((word_counts[word_at] > 0).astype(np.int64), begin)
+        base = np.add.reduceat(base, begin)
+        del automaton, word_at, pair_at, triple_at
+        give_back()
         ids = pd.array([None if pd.isna(x) else int(x) for x in pdf["doc_id"]], dtype="Int64")
-        return pd.DataFrame({"doc_id": ids, "held_out": pdf["held_out"].to_numpy(bool), "n_tokens": sizes, "n_known": np.add.reduceat((word_counts[word_at] > 0).astype(np.int64), begin), "train_tokens": total, "base_score": np.add.reduceat(base, begin), "score": model})
+        return pd.DataFrame({"doc_id": ids, "held_out": pdf["held_out"].to_numpy(bool), "n_tokens": sizes, "n_known": n_known, "train_tokens": total, "base_score": base, "score": model})
 
     sent = d.groupBy("block").applyInPandas(send, "bucket int, block int, kind int, starts long, keys binary, counts binary")
-    replies = sent.groupBy("bucket").applyInPandas(answer, "block int, bucket int, kind int, total long, vocabulary long, starts long, wide boolean, counts binary")
+    replies = sent.groupBy("bucket", "kind").applyInPandas(answer, "block int, bucket int, kind int, total long, vocabulary long, starts long, wide boolean, counts binary")
     totals = replies.agg(F.struct(F.sum("total").alias("total"), F.sum("vocabulary").alias("vocabulary"), F.sum("starts").alias("starts")).alias("all"))
     whole = totals.scalar()
     replies = replies.select("block", "bucket", "kind", "wide", "counts", *[whole[c].alias(f"all_{c}") for c in ("total", "vocabulary", "starts")])
