@@ -152,6 +152,10 @@ c AS (SELECT count_if(sid IN (SELECT sid FROM alarms)) AS alarmed, count_if(is_b
 SELECT CAST(alarmed AS BIGINT) AS alarmed, CAST(failing AS BIGINT) AS failing, CAST(hits AS BIGINT) AS hits, round(hits / nullif(alarmed, 0), 6) AS precision, round(hits / nullif(failing, 0), 6) AS signalled FROM c"""
 
 
+#: Events of a bucket of the monitor's sequences, about.
+BUCKET_EVENTS = 50_000
+
+
 def stream_alarms(s, d, patterns) -> DataFrame:
     """The monitor as a stream over the events table, its alarms read back from the written table.
 
@@ -164,12 +168,14 @@ def stream_alarms(s, d, patterns) -> DataFrame:
     closing = s.createDataFrame([], schema)
     closing.write.parquet(f"{home}/closing")
 
+    buckets = max(32, table.count() // BUCKET_EVENTS)
+
     def run():
         flow = io.read_stream(s, f"{d}/events.parque[t]", table.schema)  # a glob may name one file, too
         sid = F.concat_ws("#", "user_id", F.to_date("ts").cast("string"))
         flow = flow.select(sid.alias("sid"), F.col("ts").cast("timestamp").alias("ts"), F.array("event_type").alias("items"))
         both = flow.unionByName(io.read_stream(s, f"{home}/closing", schema))
-        writer = monitor.monitor_stream(both, list(patterns)).writeStream.format("parquet").outputMode("append").trigger(availableNow=True)
+        writer = monitor.monitor_stream(both, list(patterns), buckets=buckets).writeStream.format("parquet").outputMode("append").trigger(availableNow=True)
         writer.option("path", f"{home}/rows").option("checkpointLocation", f"{home}/state").start().awaitTermination()
 
     run()

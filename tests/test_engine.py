@@ -273,6 +273,21 @@ def test_stream_equals_batch(spark, tmp_path, order):
     assert Counter(map(tuple, spark.read.parquet(str(tmp_path / "out")).collect())) == Counter(map(tuple, batch.collect()))
 
 
+def test_many_sequences_make_few_calls(spark, tmp_path):
+    schema = "sid string, ts timestamp, items array<string>"
+    start = datetime(2024, 1, 1)
+    rows = [(str(i), start + timedelta(seconds=i % 7 + 10 * k), [x]) for i in range(3000) for k, x in enumerate("ab")]
+    for part in (rows[::2], rows[1::2], [("", start + timedelta(days=30), [])]):
+        spark.createDataFrame(part, schema).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+        q = monitor.monitor_stream(io.read_stream(spark, str(tmp_path / "in"), schema), ["a -> b"], buckets=8).writeStream.format("parquet").outputMode("append").trigger(availableNow=True)
+        q = q.option("path", str(tmp_path / "out")).option("checkpointLocation", str(tmp_path / "check")).start()
+        q.awaitTermination()
+        # a state a bucket, not one a sequence
+        assert max(s["numRowsTotal"] for p in q.recentProgress for s in p["stateOperators"]) <= 8
+    got = spark.read.parquet(str(tmp_path / "out")).collect()
+    assert {tuple(r) for r in got} == {(str(i), "a -> b", 1704067200_000_000 + (i % 7 + 10) * 1_000_000) for i in range(3000)} and len(got) == 3000
+
+
 def test_late_rows_are_dropped(spark, tmp_path):
     schema = "sid string, ts timestamp, items array<string>"
     for part in ([("1", datetime(2024, 1, 10), ["b"])], [("1", datetime(2024, 1, 1), ["a"]), ("1", datetime(2024, 1, 10, 1), ["c"])], [("", datetime(2024, 3, 1), [])]):
