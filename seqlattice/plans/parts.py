@@ -17,7 +17,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..model import _escape, checkpoint_home, resolve_support, validate_events
+from ..model import _escape, as_eid, checkpoint_home, resolve_support, validate_events
 
 #: Stored bytes of input a part is made of, rows packed at once, and pairs listed at once.
 PART_BYTES, PACK_ROWS, PAIR_CHUNK = 4 << 20, 2_000_000, 4_000_000
@@ -55,10 +55,16 @@ def _used(names: pa.Array, codes: np.ndarray) -> tuple[pa.Array, np.ndarray]:
 def _flush(held: list, tag: int):
     table = pa.Table.from_batches(held)
     sids, sid = _strings(table["sid"])
-    if tag == 0:
-        items, item = _strings(table["item"])
     value = table["eid" if tag == 0 else "is_bad"].to_numpy()
     bucket = table["bucket"].to_numpy()
+    if tag == 0:
+        flat, row = pc.list_flatten(table["items"]), pc.list_parent_indices(table["items"]).to_numpy()
+        there = flat.is_valid().to_numpy()
+        items, item = _strings(flat.filter(pa.array(there)))
+        row = row[there]
+        sid, value, bucket = sid[row], value[row], bucket[row]
+    if not len(bucket):
+        return
     order = np.argsort(bucket, kind="stable")
     cuts = [0, *(np.flatnonzero(np.diff(bucket[order])) + 1), len(order)]
     rows = []
@@ -78,7 +84,7 @@ def _packer(tag: int):
         for b in batches:
             if b.num_rows:
                 held.append(b)
-                n += b.num_rows
+                n += len(b["items"].flatten()) if tag == 0 else b.num_rows
             if n >= PACK_ROWS:
                 yield from _flush(held, tag)
                 held, n = [], 0
@@ -150,16 +156,24 @@ def _stored_bytes(log: DataFrame) -> int | None:
     return total if total < 1 << 50 else None
 
 
+def _listed(log: DataFrame) -> DataFrame:
+    """sid, eid and items of a log that has one item or an array of them a row; without null sid and eid."""
+    if "items" not in log.columns:
+        return validate_events(log).select("sid", "eid", F.array("item").alias("items"))
+    return log.select(F.col("sid").cast("string").alias("sid"), as_eid(log).alias("eid"), "items").na.drop(subset=["sid", "eid"])
+
+
 def pack(log: DataFrame, labels: DataFrame | None = None) -> DataFrame:
     """The log's parts, written to the shared folder; with labels (sid, is_bad), bad and good apart.
 
-    Sequences without a label are left out then. One exchange, of packed rows.
+    Sequences without a label are left out then. One exchange, of packed rows. log: sid, eid and item, or
+    items instead, an array of strings: such rows reach Python whole, and their nulls are no items.
     """
-    log, spark = validate_events(log), log.sparkSession
+    log, spark = _listed(log), log.sparkSession
     size = _stored_bytes(log)
     n = max(2 * spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")) if size is None else size // PART_BYTES)
     bucket = F.pmod(F.xxhash64("sid"), F.lit(n)).cast("int").alias("bucket")
-    packed = log.select(bucket, "sid", "eid", "item").mapInArrow(_packer(0), "bucket int, tag int, blob binary")
+    packed = log.select(bucket, "sid", "eid", "items").mapInArrow(_packer(0), "bucket int, tag int, blob binary")
     if labels is not None:
         named = labels.select(F.col("sid").cast("string").alias("sid"), "is_bad").na.drop()
         packed = packed.unionAll(named.select(bucket, "sid", "is_bad").mapInArrow(_packer(1), "bucket int, tag int, blob binary"))

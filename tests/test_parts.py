@@ -65,3 +65,14 @@ def test_queries_keep_their_lists_in_parts(name):
 
 def test_level_costs_ends(spark, sf):
     assert {r.prune for r in queries.queries()["level_costs"](spark, sf).collect()} == {"none", "class", "full"}
+
+
+def test_rows_with_all_their_items_pack_alike(spark):
+    rows = [(s, e, [f"i{(s * e + k) % 5}" if k else None for k in range(4)]) for s in range(30) for e in range(3)]
+    rows += [(1, 9, []), (2, 9, None), (3, 9, [None]), (None, 1, ["i0"]), (4, None, ["i0"])]
+    log = spark.createDataFrame(rows, "sid long, eid long, items array<string>")
+    labels = spark.createDataFrame([(str(i), i % 3 == 0) for i in range(30)], "sid string, is_bad boolean")
+    flat = log.selectExpr("sid", "eid", "explode(items) AS item")
+    for more in ((), (labels,)):
+        one, two = (parts.search(parts.pack(x, *more), 5, max_k=3) for x in (log, flat))
+        assert one == two and len(one[0]) > 20
