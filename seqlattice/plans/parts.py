@@ -1,15 +1,16 @@
 """Level-wise search over parts: whole sequences packed together, whose lists never travel.
 
 A part holds some of the sequences entire, as one compressed row: each event's sequence and, for
-every item, the sorted numbers of its events. Id-lists are joined inside a part, class by class,
-and only counts leave it, so what is written is the packed log and a few rows a candidate.
+every item, the sorted numbers of its events. Id-lists are joined inside a part, a class at a time,
+and only packed counts leave it, so what is written is the packed log and a few bytes a candidate.
 Event numbers rise with (sid, eid), so a temporal join compares numbers of one sequence.
-A level's patterns and candidates are held on the driver and by every worker.
+A level's patterns and candidates are held on the driver and by every worker, candidates as numbers in arrays.
 """
 
 from __future__ import annotations
 
 import uuid
+from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
@@ -23,6 +24,8 @@ from ..model import _escape, as_eid, checkpoint_home, resolve_support, validate_
 PART_BYTES, PACK_ROWS, PAIR_CHUNK = 4 << 20, 2_000_000, 4_000_000
 #: Pairs of up to this many are counted in a table, others by sorting.
 TABLE_PAIRS = 1 << 24
+#: Counts of candidates that leave a task as one row.
+COUNT_CHUNK = 1 << 18
 WORDS = 4  # of an item's signature: 64 groups of sequences each
 _NEVER = np.iinfo(np.int32).max
 
@@ -312,46 +315,161 @@ def _pair_counter(shared, min_sup: int):
     return run
 
 
-def _pattern_counter(shared):
-    """Counts of the wanted patterns (their index) over each part, by joins of id-lists class by class."""
+class _Class(NamedTuple):
+    """Known patterns alike but for their last item, the atoms, and what is asked of joins of two of them.
+
+    joins: the atom of the class above that gives each one's list, -1 if that is not known. below: (atom, its
+    pattern) of classes needed further down. asked_s, asked_e: left * atoms + right, sorted; counted from at on.
+    """
+
+    event: np.ndarray  # does the item join the last event?
+    item: np.ndarray
+    joins: np.ndarray
+    below: list
+    asked_s: np.ndarray
+    asked_e: np.ndarray
+    at: int
+
+
+class _Lists(NamedTuple):
+    """Id-lists of a class in one array: list i is event[starts[i] : starts[i + 1]]; sid goes with event."""
+
+    starts: np.ndarray
+    event: np.ndarray
+    sid: np.ndarray
+
+
+def _ranges(low: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """size[i] numbers from low[i] on, for each i."""
+    return np.repeat(low - (np.cumsum(size) - size), size) + np.arange(size.sum())
+
+
+class _Part:
+    """One part's joins of id-lists."""
+
+    def __init__(self, ev_sid: np.ndarray):
+        sequences = int(ev_sid[-1]) + 1 if len(ev_sid) else 0
+        self.first = np.full(sequences, _NEVER, np.int32)
+        self.there = np.zeros(len(ev_sid), bool)
+        self.end = np.searchsorted(ev_sid, np.arange(sequences), "right") - 1
+
+    def extended(self, lists: _Lists, left: int, right: np.ndarray, event: np.ndarray) -> _Lists:
+        """One list joined with others: equality joins where event holds, temporal ones elsewhere."""
+        own = slice(lists.starts[left], lists.starts[left + 1])
+        at, in_sid = lists.event[own], lists.sid[own]
+        self.first[in_sid[::-1]] = at[::-1]
+        self.there[at] = True
+        size = np.where(right < 0, 0, lists.starts[right + 1] - lists.starts[right])
+        place = _ranges(lists.starts[right], size)
+        e, s = lists.event[place], lists.sid[place]
+        kept = e > self.first[s]
+        if event.any():
+            kept = np.where(np.repeat(event, size), self.there[e], kept)
+        self.first[in_sid] = _NEVER
+        self.there[at] = False
+        held = np.r_[0, np.cumsum(kept)]
+        return _Lists(held[np.r_[0, np.cumsum(size)]], e[kept], s[kept])
+
+    @staticmethod
+    def _begins(lists: _Lists) -> np.ndarray:
+        """Is the entry its sequence's first one in its list?"""
+        new = np.ones(len(lists.event), bool)
+        new[1:] = lists.sid[1:] != lists.sid[:-1]
+        new[lists.starts[:-1][np.diff(lists.starts) > 0]] = True
+        return new
+
+    def singly(self, lists: _Lists, asked: np.ndarray, event: bool) -> np.ndarray:
+        """Supports of the asked joins, one left list after another."""
+        n = len(lists.starts) - 1
+        left, right = np.divmod(asked, n)
+        cuts = np.searchsorted(left, np.arange(n + 1))
+        counts = np.zeros(len(asked), np.int64)
+        for i in np.flatnonzero((np.diff(cuts) > 0) & (np.diff(lists.starts) > 0)):
+            own = right[cuts[i] : cuts[i + 1]]
+            longer = self.extended(lists, i, own, np.full(len(own), event))
+            counts[cuts[i] : cuts[i + 1]] = np.diff(np.r_[0, np.cumsum(self._begins(longer))][longer.starts])
+        return counts
+
+    def temporal(self, lists: _Lists, asked: np.ndarray) -> np.ndarray:
+        """Supports of the asked temporal joins: of lists' first and last times alone, of all at once if that is less work."""
+        n = len(lists.starts) - 1
+        sizes = np.diff(lists.starts)
+        new = np.flatnonzero(self._begins(lists))
+        atom, sid, low = np.repeat(np.arange(n), sizes)[new], lists.sid[new], lists.event[new]
+        high = lists.event[np.r_[new[1:], len(lists.event)] - 1] if len(new) else low
+        used = np.zeros((2, n), bool)
+        for side, atoms in zip(used, np.divmod(asked, n)):
+            side[atoms] = True
+        order = np.flatnonzero(used[1][atom])
+        order = order[np.argsort(high[order], kind="stable")]
+        right, high = atom[order], high[order]
+        order = np.flatnonzero(used[0][atom])
+        order = order[np.argsort(low[order], kind="stable")]
+        left, low, sid = atom[order], low[order], sid[order]
+        # times rise with sequences: what follows within the sequence lies in one run
+        begin = np.searchsorted(high, low, "right")
+        size = np.searchsorted(high, self.end[sid], "right") - begin
+        work = np.cumsum(size)
+        if not len(work) or 3 * work[-1] > int(sizes[asked % n].sum()) + 2000 * int(np.count_nonzero(used[0])):
+            return self.singly(lists, asked, False)
+        counts, table = np.zeros(len(asked), np.int64), n * n <= max(TABLE_PAIRS >> 8, min(TABLE_PAIRS, 4 * int(work[-1])))
+        tally = np.zeros(n * n if table else 0, np.int64)
+        i = 0
+        while i < len(work):
+            j = max(i + 1, int(np.searchsorted(work, (work[i - 1] if i else 0) + (PAIR_CHUNK >> 3), "right")))
+            keys = np.repeat(left[i:j] * n, size[i:j]) + right[_ranges(begin[i:j], size[i:j])]
+            if table:
+                tally += np.bincount(keys, minlength=len(tally))
+            else:
+                place = np.minimum(np.searchsorted(asked, keys), len(asked) - 1)
+                place, m = np.unique(place[asked[place] == keys], return_counts=True)
+                counts[place] += m
+            i = j
+        return tally[asked] if table else counts
+
+
+def _pattern_counter(shared, n: int):
+    """Counts of n candidates over each task's parts, by joins of id-lists class by class: (chunk, packed counts)."""
 
     def run(batches):
-        names, kids, wanted, live = shared.value
-        counts = np.zeros(len(wanted), np.int64)
+        names, classes = shared.value
+        counts = np.zeros(n, np.int64)
+
+        def count(part: _Part, name: str, lists: _Lists) -> None:
+            own = classes[name]
+            at = own.at
+            for asked, joined in ((own.asked_s, part.temporal), (own.asked_e, lambda *x: part.singly(*x, True))):
+                if len(asked):
+                    counts[at : at + len(asked)] += joined(lists, asked)
+                    at += len(asked)
+            for atom, child in own.below:
+                if lists.starts[atom] < lists.starts[atom + 1]:
+                    count(part, child, part.extended(lists, atom, classes[child].joins, classes[child].event))
+
         for row in _rows(batches):
             ev_sid, codes, starts, event = _lists(row, names)
-            lists = {("S", int(c)): event[i:j] for c, i, j in zip(codes, starts, starts[1:])}
-            first = np.full(int(ev_sid[-1]) + 1 if len(ev_sid) else 0, _NEVER, np.int32)
-            there = np.zeros(len(ev_sid), bool)
-            for (_, item), own in lists.items():
-                if str(item) in wanted:
-                    s = ev_sid[own]
-                    counts[wanted[str(item)]] += 1 + np.count_nonzero(s[1:] != s[:-1])
-            waiting = [(str(item), kind, own, lists) for (kind, item), own in lists.items() if str(item) in live]
-            while waiting:
-                pid, kind, left, atoms = waiting.pop()
-                at = ev_sid[left]
-                first[at[::-1]] = left[::-1]
-                there[left] = True
-                children, deeper = {}, []
-                for child, new, item in kids[pid]:
-                    right = atoms.get((kind if new == "E" else "S", item))
-                    if right is None:
-                        continue
-                    hit = right[there[right]] if new == "E" else right[right > first[ev_sid[right]]]
-                    if not len(hit):
-                        continue
-                    if child in wanted:
-                        s = ev_sid[hit]
-                        counts[wanted[child]] += 1 + np.count_nonzero(s[1:] != s[:-1])
-                    children[new, item] = hit
-                    if child in live:
-                        deeper.append((child, new, hit, children))
-                first[at] = _NEVER
-                there[left] = False
-                waiting += deeper
-        at = np.flatnonzero(counts)
-        yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(counts[at])], ["key", "n"])
+            # of the root's atoms, which may be fewer than the part's items
+            atoms = classes[""].item
+            place = np.searchsorted(codes, atoms)
+            held = np.r_[codes, -1][place] == atoms
+            low, high = np.r_[starts, 0][place], np.r_[starts[1:], 0, 0][place]
+            size = np.where(held, high - low, 0)
+            event = event[_ranges(low, size)]
+            count(_Part(ev_sid), "", _Lists(np.r_[0, np.cumsum(size)], event, ev_sid[event]))
+        chunks = [(i // COUNT_CHUNK, _blob(counts=counts[i : i + COUNT_CHUNK])) for i in range(0, n, COUNT_CHUNK) if counts[i : i + COUNT_CHUNK].any()]
+        yield pa.RecordBatch.from_arrays([pa.array([c for c, _ in chunks], pa.int32()), pa.array([b for _, b in chunks], pa.binary())], ["chunk", "blob"])
+
+    return run
+
+
+def _adder(least: int):
+    """Sums of a chunk's counts: (key, n) of those of at least that many, and all of them together as key -1."""
+
+    def run(table: pa.Table) -> pa.Table:
+        total = sum(_unblob(blob.as_buffer())["counts"].to_numpy() for blob in table["blob"])
+        kept = np.flatnonzero(total >= least)
+        keys = np.r_[-1, kept + table["chunk"][0].as_py() * COUNT_CHUNK]
+        return pa.table({"key": keys.astype(np.int64), "n": np.r_[total.sum(), total[kept]].astype(np.int64)})
 
     return run
 
@@ -376,26 +494,68 @@ def _deletions(pid: str) -> set[str]:
     return {">".join(",".join(x) for x in (*events[:i], [*e[:j], *e[j + 1 :]], *events[i + 1 :]) if x) for i, e in enumerate(events) for j in range(len(e))}
 
 
-def candidates(level: set[str], pairs: dict[str, set], prune: str) -> list[str]:
-    """Outcomes worth a join, as plans.levels.candidates finds them, of a level's patterns."""
-    classes: dict[str, list] = {}
-    for pid in level:
+def _classes(known) -> dict[str, _Class]:
+    """The classes of known patterns, with nothing asked of them."""
+    atoms: dict[str, list] = {"": []}
+    for pid in known:
         cls, kind, item = _atom(pid)
-        classes.setdefault(cls, []).append((pid, kind, item))
-    out = []
-    for atoms in classes.values():
-        for pid, kind, item in atoms:
-            for _, other_kind, other in atoms:
-                if kind == other_kind and item < other and (item, other) in pairs["SET"]:
-                    out.append(f"{pid},{other}")
-                if other_kind == "S" and (item, other) in pairs["SEQ"]:
-                    out.append(f"{pid}>{other}")
-    if prune == "none":
-        return out
-    if prune not in ("class", "full"):
+        atoms.setdefault(cls, []).append((kind == "E", item))
+    classes, places, none = {}, {}, np.zeros(0, np.int64)
+    for name in sorted(atoms, key=lambda c: len(_events(c)) + c.count(",") if c else 0):
+        atoms[name].sort()
+        places[name] = {atom: i for i, atom in enumerate(atoms[name])}
+        joins = np.zeros(0, np.int64)
+        if name:
+            above, kind, _ = _atom(name)
+            joins = np.array([places.get(above, {}).get((kind == "E" and event, item), -1) for event, item in atoms[name]], np.int64)
+        classes[name] = _Class(np.array([e for e, _ in atoms[name]], bool), np.array([i for _, i in atoms[name]], np.int64), joins, [], none, none, 0)
+    return classes
+
+
+def _child(name: str, own: _Class, left: int, right: int, event: bool) -> str:
+    """The pattern of a join of two atoms."""
+    above = f"{name}{',' if own.event[left] else '>'}{own.item[left]}" if name else str(own.item[left])
+    return f"{above}{',' if event else '>'}{own.item[right]}"
+
+
+def _frequent_pair(pairs: np.ndarray, n: int, first: np.ndarray, second: np.ndarray) -> np.ndarray:
+    """Which pairs of codes are among the sorted keys first * n + second."""
+    keys = first * n + second
+    place = np.minimum(np.searchsorted(pairs, keys), len(pairs) - 1)
+    return pairs[place] == keys if len(pairs) else np.zeros(len(keys), bool)
+
+
+def candidates(level: dict[str, int], classes: dict[str, _Class], pairs: dict[str, np.ndarray], n: int, prune: str) -> dict[str, _Class]:
+    """Outcomes worth a join, as plans.levels.candidates finds them, of the level's patterns, asked of their classes.
+
+    pairs: sorted keys of frequent pairs of the n items.
+    """
+    if prune not in ("none", "class", "full"):
         raise ValueError("prune is 'none', 'class' or 'full'")
     of = lambda pid: _events(pid)[0][0]
-    return [p for p in out if all(less in level for less in _deletions(p) if prune == "full" or of(less) == of(p))]
+    out, at = {}, 0
+    for name in {_above(pid): None for pid in level}:
+        own = classes[name]
+        m = len(own.item)
+        found: dict[bool, list] = {False: [], True: []}
+        for i in range(0, m, max(1, PAIR_CHUNK // m)):
+            keys = np.arange(i * m, min(i + max(1, PAIR_CHUNK // m), m) * m)
+            left, right = np.divmod(keys, m)
+            for event, kind in ((False, "SEQ"), (True, "SET")):
+                kept = (own.event[left] == own.event[right]) & (own.item[left] < own.item[right]) if event else ~own.event[right]
+                kept[kept] = _frequent_pair(pairs[kind], n, own.item[left[kept]], own.item[right[kept]])
+                found[event].append(keys[kept])
+        asked = {event: np.concatenate(x) for event, x in found.items()}
+        if prune != "none":
+            for event, keys in asked.items():
+                pids = [_child(name, own, *divmod(int(x), m), event) for x in keys]
+                kept = [all(less in level for less in _deletions(p) if prune == "full" or of(less) == of(p)) for p in pids]
+                asked[event] = keys[np.array(kept, bool)]
+        small = np.int32 if m * m <= _NEVER else np.int64
+        if len(asked[False]) + len(asked[True]):
+            out[name] = own._replace(asked_s=asked[False].astype(small), asked_e=asked[True].astype(small), at=at)
+            at += len(asked[False]) + len(asked[True])
+    return out
 
 
 def _totals(found: DataFrame, least: int = 1):
@@ -403,25 +563,60 @@ def _totals(found: DataFrame, least: int = 1):
     return rows["key"].to_pylist(), rows["n"].to_pylist()
 
 
+def _count(parts: DataFrame, names: list[str], classes: dict[str, _Class], asked: dict[str, _Class], n: int, least: int):
+    """(places, supports) of asked candidates of at least that support, in order, and the sum of all n supports."""
+    needed: dict[str, _Class] = {}
+    below: dict[str, list] = {name: [] for name in ("", *asked)}
+    waiting = list(below)
+    for name in waiting:
+        needed[name] = asked.get(name, classes[name])
+        if name:
+            above, kind, item = _atom(name)
+            if above not in below:
+                below[above] = []
+                waiting.append(above)
+            atoms = classes[above]
+            below[above].append((int(np.flatnonzero((atoms.event == (kind == "E")) & (atoms.item == item))[0]), name))
+    needed = {name: own._replace(below=below[name]) for name, own in needed.items()}
+    shared = parts.sparkSession.sparkContext.broadcast((pa.array(names, pa.large_string()), needed))
+    packed = parts.select("items", "blob").mapInArrow(_pattern_counter(shared, n), "chunk int, blob binary")
+    rows = packed.groupBy("chunk").applyInArrow(_adder(least), "key long, n long").toArrow()
+    keys, sums = rows["key"].to_numpy(), rows["n"].to_numpy()
+    order = np.argsort(keys, kind="stable")
+    order = order[keys[order] >= 0]
+    return keys[order], sums[order], int(sums[keys < 0].sum())
+
+
 def count_patterns(parts: DataFrame, names: list[str], known: list[str], wanted: list[str]) -> list[int]:
     """Support in these parts of each wanted pattern of codes; known holds the patterns above them and their class."""
-    kids: dict[str, list] = {}
-    for pid in {*known, *wanted}:
-        cls, kind, item = _atom(pid)
-        if cls:
-            kids.setdefault(cls, []).append((pid, kind, item))
-    live: set[str] = set()
-    for pid in wanted:
-        above = _above(pid)
-        while above and above not in live:
-            live.add(above)
-            above = _above(above)
-    index = {pid: i for i, pid in enumerate(wanted)}
-    shared = parts.sparkSession.sparkContext.broadcast((pa.array(names, pa.large_string()), kids, index, live))
-    counts = [0] * len(wanted)
-    for i, n in zip(*_totals(parts.select("items", "blob").mapInArrow(_pattern_counter(shared), "key long, n long"))):
-        counts[i] = n
-    return counts
+    classes, counts, at = _classes({*known, *wanted}), dict.fromkeys(wanted, 0), 0
+    if any(not _above(pid) for pid in wanted):
+        rows = parts.select(F.explode(F.arrays_zip("items", "supports")).alias("x")).groupBy(F.col("x.items").alias("item")).agg(F.sum("x.supports").alias("n"))
+        code = {name: str(i) for i, name in enumerate(names)}
+        counts |= {code[r["item"]]: r["n"] for r in rows.toLocalIterator() if code.get(r["item"]) in counts}
+    joins: dict[str, dict] = {}
+    for pid in counts:
+        left, kind, item = _atom(pid)
+        if not left:
+            continue
+        name, left_kind, left_item = _atom(left)
+        own = classes[name]
+        one = np.flatnonzero((own.event == (left_kind == "E")) & (own.item == left_item))
+        two = np.flatnonzero((own.event == (left_kind == "E" and kind == "E")) & (own.item == item))
+        if len(one) and len(two):
+            joins.setdefault(name, {})[kind == "E", int(one[0]) * len(own.item) + int(two[0])] = pid
+    asked, order = {}, []
+    for name, own in joins.items():
+        keys = sorted(own)
+        both = [np.array([k for event, k in keys if event == e], np.int64) for e in (False, True)]
+        asked[name] = classes[name]._replace(asked_s=both[0], asked_e=both[1], at=at)
+        at += len(keys)
+        order += [own[k] for k in keys]
+    if asked:
+        places, sums, _ = _count(parts, names, classes, asked, at, 1)
+        for i, n in zip(places.tolist(), sums.tolist()):
+            counts[order[i]] = n
+    return [counts[pid] for pid in wanted]
 
 
 def frequent_items(parts: DataFrame, min_sup: int):
@@ -449,11 +644,12 @@ def search(parts: DataFrame, min_sup: float | int, prune: str = "none", max_k: i
     n = len(names)
     shared = parts.sparkSession.sparkContext.broadcast((pa.array(names, pa.large_string()), supports, words))
     keys, counts = _totals(parts.select("items", "blob").mapInArrow(_pair_counter(shared, threshold), "key long, n long"), threshold)
-    pairs, level, k = {"SEQ": set(), "SET": set()}, {}, 2
+    level, k = {}, 2
     for key, count in zip(keys, counts):
         first, second = divmod(key // 2, n)
-        pairs["SET" if key % 2 else "SEQ"].add((first, second))
         level[f"{first}{',' if key % 2 else '>'}{second}"] = count
+    keys = np.sort(np.array(keys, np.int64))
+    pairs = {"SEQ": keys[keys % 2 == 0] // 2, "SET": keys[keys % 2 == 1] // 2}
     asked, rows = len(level), sum(level.values())
     while True:
         if report is not None:
@@ -463,10 +659,16 @@ def search(parts: DataFrame, min_sup: float | int, prune: str = "none", max_k: i
         found |= level
         if not level or (max_k is not None and k >= max_k):
             return found, names, sequences
-        wanted, k = candidates(set(level), pairs, prune), k + 1
-        counts = count_patterns(parts, names, list(found), wanted) if wanted else []
-        asked, rows = len(wanted), sum(counts)
-        level = {p: c for p, c in zip(wanted, counts) if c >= threshold}
+        classes, k = _classes(found), k + 1
+        wanted = candidates(level, classes, pairs, n, prune)
+        asked = sum(len(x.asked_s) + len(x.asked_e) for x in wanted.values())
+        places, counts, rows = _count(parts, names, classes, wanted, asked, threshold) if asked else ((), (), 0)
+        level, ends = {}, [(name, x, x.at + len(x.asked_s), x.at + len(x.asked_s) + len(x.asked_e)) for name, x in wanted.items()]
+        of = np.searchsorted([end for *_, end in ends], places, "right")
+        for i, place, count in zip(of, places, counts):
+            name, own, middle, _ = ends[i]
+            key = int(own.asked_e[place - middle] if place >= middle else own.asked_s[place - own.at])
+            level[_child(name, own, *divmod(key, len(own.item)), place >= middle)] = int(count)
 
 
 def spell(pid: str, names: list[str]) -> str:
