@@ -320,6 +320,7 @@ class _Class(NamedTuple):
 
     joins: the atom of the class above that gives each one's list, -1 if that is not known. below: (atom, its
     pattern) of classes needed further down. asked_s, asked_e: left * atoms + right, sorted; counted from at on.
+    The atoms themselves are counted from alone on, if that is not -1.
     """
 
     event: np.ndarray  # does the item join the last event?
@@ -329,6 +330,7 @@ class _Class(NamedTuple):
     asked_s: np.ndarray
     asked_e: np.ndarray
     at: int
+    alone: int = -1
 
 
 class _Lists(NamedTuple):
@@ -361,14 +363,14 @@ class _Part:
         self.there[at] = True
         size = np.where(right < 0, 0, lists.starts[right + 1] - lists.starts[right])
         place = _ranges(lists.starts[right], size)
-        e, s = lists.event[place], lists.sid[place]
-        kept = e > self.first[s]
-        if event.any():
+        e = lists.event[place]
+        kept = self.there[e] if event.all() else e > self.first[lists.sid[place]]
+        if event.any() and not event.all():
             kept = np.where(np.repeat(event, size), self.there[e], kept)
         self.first[in_sid] = _NEVER
         self.there[at] = False
-        held = np.r_[0, np.cumsum(kept)]
-        return _Lists(held[np.r_[0, np.cumsum(size)]], e[kept], s[kept])
+        kept = np.flatnonzero(kept)
+        return _Lists(np.searchsorted(kept, np.r_[0, np.cumsum(size)]), e[kept], lists.sid[place[kept]])
 
     @staticmethod
     def _begins(lists: _Lists) -> np.ndarray:
@@ -378,6 +380,9 @@ class _Part:
         new[lists.starts[:-1][np.diff(lists.starts) > 0]] = True
         return new
 
+    def supports(self, lists: _Lists) -> np.ndarray:
+        return np.diff(np.r_[0, np.cumsum(self._begins(lists))][lists.starts])
+
     def singly(self, lists: _Lists, asked: np.ndarray, event: bool) -> np.ndarray:
         """Supports of the asked joins, one left list after another."""
         n = len(lists.starts) - 1
@@ -386,8 +391,7 @@ class _Part:
         counts = np.zeros(len(asked), np.int64)
         for i in np.flatnonzero((np.diff(cuts) > 0) & (np.diff(lists.starts) > 0)):
             own = right[cuts[i] : cuts[i + 1]]
-            longer = self.extended(lists, i, own, np.full(len(own), event))
-            counts[cuts[i] : cuts[i + 1]] = np.diff(np.r_[0, np.cumsum(self._begins(longer))][longer.starts])
+            counts[cuts[i] : cuts[i + 1]] = self.supports(self.extended(lists, i, own, np.full(len(own), event)))
         return counts
 
     def temporal(self, lists: _Lists, asked: np.ndarray) -> np.ndarray:
@@ -437,6 +441,8 @@ def _pattern_counter(shared, n: int):
 
         def count(part: _Part, name: str, lists: _Lists) -> None:
             own = classes[name]
+            if own.alone >= 0:
+                counts[own.alone : own.alone + len(own.item)] += part.supports(lists)
             at = own.at
             for asked, joined in ((own.asked_s, part.temporal), (own.asked_e, lambda *x: part.singly(*x, True))):
                 if len(asked):
@@ -590,10 +596,6 @@ def _count(parts: DataFrame, names: list[str], classes: dict[str, _Class], asked
 def count_patterns(parts: DataFrame, names: list[str], known: list[str], wanted: list[str]) -> list[int]:
     """Support in these parts of each wanted pattern of codes; known holds the patterns above them and their class."""
     classes, counts, at = _classes({*known, *wanted}), dict.fromkeys(wanted, 0), 0
-    if any(not _above(pid) for pid in wanted):
-        rows = parts.select(F.explode(F.arrays_zip("items", "supports")).alias("x")).groupBy(F.col("x.items").alias("item")).agg(F.sum("x.supports").alias("n"))
-        code = {name: str(i) for i, name in enumerate(names)}
-        counts |= {code[r["item"]]: r["n"] for r in rows.toLocalIterator() if code.get(r["item"]) in counts}
     joins: dict[str, dict] = {}
     for pid in counts:
         left, kind, item = _atom(pid)
@@ -606,16 +608,23 @@ def count_patterns(parts: DataFrame, names: list[str], known: list[str], wanted:
         if len(one) and len(two):
             joins.setdefault(name, {})[kind == "E", int(one[0]) * len(own.item) + int(two[0])] = pid
     asked, order = {}, []
+    if any(not _above(pid) for pid in counts):
+        joins.setdefault("", {})
     for name, own in joins.items():
         keys = sorted(own)
         both = [np.array([k for event, k in keys if event == e], np.int64) for e in (False, True)]
         asked[name] = classes[name]._replace(asked_s=both[0], asked_e=both[1], at=at)
         at += len(keys)
         order += [own[k] for k in keys]
+    if "" in asked:
+        asked[""] = asked[""]._replace(alone=at)
+        order += map(str, classes[""].item)
+        at = len(order)
     if asked:
         places, sums, _ = _count(parts, names, classes, asked, at, 1)
         for i, n in zip(places.tolist(), sums.tolist()):
-            counts[order[i]] = n
+            if order[i] in counts:  # a single item may be known only
+                counts[order[i]] = n
     return [counts[pid] for pid in wanted]
 
 
